@@ -86,26 +86,26 @@ def moments(df: DataFrame, keys: list[str]) -> DataFrame:
     return df.groupBy(*keys).agg(*aggs)
 
 
-def with_cholesky(g: DataFrame) -> DataFrame:
-    """Replaces covariances by the rows of their Cholesky factor, l_<i>_<j>; the floors keep it positive definite."""
-    for i, a in enumerate(AXES):
-        for j, b in enumerate(AXES[: i + 1]):
-            left = F.col(f"c_{b}_{a}")
-            for k in range(j):
-                left = left - F.col(f"l_{i}_{k}") * F.col(f"l_{j}_{k}")
-            g = g.withColumn(f"l_{i}_{j}", F.sqrt(F.greatest(left, F.lit(1e-9))) if i == j else left / F.col(f"l_{j}_{j}"))
-    return g.drop(*(c for c in g.columns if c.startswith("c_")))
+def with_whitening(g: DataFrame) -> DataFrame:
+    """Replaces covariances by the rows of the inverse of their Cholesky factor, w_<i>_<j>; the floors keep it positive definite."""
+    n = len(AXES)
+    less = lambda i, j: sum((-(F.col(f"l_{i}_{k}") * F.col(f"l_{j}_{k}")) for k in range(j)), F.col(f"c_{AXES[j]}_{AXES[i]}"))
+    for j in range(n):  # column by column
+        g = g.withColumn(f"l_{j}_{j}", F.sqrt(F.greatest(less(j, j), F.lit(1e-9))))
+        g = g.withColumns({f"l_{i}_{j}": less(i, j) / F.col(f"l_{j}_{j}") for i in range(j + 1, n)})
+    part = lambda i, k, j: F.col(f"l_{i}_{k}") * F.col(f"w_{k}_{j}")
+    g = g.withColumns({f"w_{i}_{i}": 1 / F.col(f"l_{i}_{i}") for i in range(n)})
+    for d in range(1, n):  # diagonal by diagonal
+        g = g.withColumns({f"w_{j + d}_{j}": -sum((part(j + d, k, j) for k in range(j + 1, j + d)), part(j + d, j, j)) / F.col(f"l_{j + d}_{j + d}") for j in range(n - d)})
+    return g.drop(*(c for c in g.columns if c.startswith(("c_", "l_"))))
 
 
 def distance(df: DataFrame, out: str = "d2") -> DataFrame:
-    """Squared Mahalanobis distance by forward substitution against m_ and l_ columns, which it drops."""
-    for i, a in enumerate(AXES):
-        z = F.col(a) - F.col(f"m_{a}")
-        for k in range(i):
-            z = z - F.col(f"l_{i}_{k}") * F.col(f"_z{k}")
-        df = df.withColumn(f"_z{i}", z / F.col(f"l_{i}_{i}"))
-    total = sum((F.col(f"_z{i}") * F.col(f"_z{i}") for i in range(1, len(AXES))), F.col("_z0") * F.col("_z0"))
-    return df.withColumn(out, total).drop(*(f"_z{i}" for i in range(len(AXES))), *(c for c in df.columns if c.startswith(("m_", "l_"))))
+    """Squared Mahalanobis distance against m_ and w_ columns, which it drops."""
+    off = [F.col(a) - F.col(f"m_{a}") for a in AXES]
+    white = [sum((off[j] * F.col(f"w_{i}_{j}") for j in range(1, i + 1)), off[0] * F.col(f"w_{i}_0")) for i in range(len(AXES))]
+    total = sum((F.pow(z, 2) for z in white[1:]), F.pow(white[0], 2))
+    return df.withColumn(out, total).drop(*(c for c in df.columns if c.startswith(("m_", "w_"))))
 
 
 def _on(a: DataFrame, b: DataFrame, keys: list[str]) -> DataFrame:
@@ -118,7 +118,7 @@ def _on(a: DataFrame, b: DataFrame, keys: list[str]) -> DataFrame:
 
 
 def estimate(vectors: DataFrame, keys: list[str], scratch: Scratch, steps: int = STEPS) -> DataFrame:
-    """m_, l_ and n by group: minimum-covariance-determinant estimates of the rows of `vectors`."""
+    """m_, w_ and n by group: minimum-covariance-determinant estimates of the rows of `vectors`."""
     # Start: coordinate-wise medians, with spreads from the medians of absolute deviations.
     med = vectors.groupBy(*keys).agg(F.count(F.lit(1)).alias("n"), *(F.percentile_approx(a, 0.5, 1000).alias(f"m_{a}") for a in AXES))
     med = scratch.save(med, "medians")
@@ -127,24 +127,31 @@ def estimate(vectors: DataFrame, keys: list[str], scratch: Scratch, steps: int =
     for i, a in enumerate(AXES):
         for b in AXES[i:]:
             g = g.withColumn(f"c_{a}_{b}", F.pow(1.4826 * F.col(f"s_{a}"), 2) + F.lit(SPREAD[a] ** 2) if a == b else F.lit(0.0))
-    g = scratch.save(with_cholesky(g.drop(*(f"s_{a}" for a in AXES))), "start")
+    g = scratch.save(with_whitening(g.drop(*(f"s_{a}" for a in AXES))), "start")
+    vectors = vectors.select(*keys, *AXES)
     for k in range(steps):
         d = distance(_on(vectors, g.drop("n"), keys)).withColumn("cell", F.floor(F.log2(F.col("d2") + 1e-6) * GRID).cast("int"))
         cells = d.groupBy(*keys, "cell").agg(F.count(F.lit(1)).alias("k"))
-        up_to = Window.partitionBy(*keys).orderBy("cell") if keys else Window.orderBy("cell")  # grid cells, not documents
+        up_to = Window.partitionBy(*keys).orderBy("cell")  # grid cells, not documents
         cells = cells.withColumn("sum", F.sum("k").over(up_to)).withColumn("all", F.sum("k").over(Window.partitionBy(*keys)))
         bound = cells.where(F.col("sum") >= SUPPORT * F.col("all")).groupBy(*keys).agg(F.min("cell").alias("bound"))
         near = _on(d, scratch.save(bound, f"bound{k}"), keys).where("cell <= bound")
-        g = scratch.save(with_cholesky(moments(near, keys)), f"step{k}")
+        g = scratch.save(with_whitening(moments(near, keys)), f"step{k}")
     return g
 
 
 def fit(counted: DataFrame, scratch: Scratch) -> DataFrame:
-    """lang, source, m_, l_: the estimate each group is judged by, from documents that pass the base rules."""
+    """lang, source, m_, w_: the estimate each group is judged by, from documents that pass the base rules."""
     v = scratch.save(counted.where(~base_failed()).select("lang", "source", *(c.alias(k) for k, c in vector().items())), "vectors")
-    group, lang, whole = (estimate(v, keys, scratch) for keys in (["lang", "source"], ["lang"], []))
+    # Every vector counts for its group, its language and the whole, so one series of steps serves all three.
+    none = F.lit(None).cast("string")
+    triple = lambda k, a, b: F.struct(F.lit(k).alias("level"), a.alias("lang"), b.alias("source"))
+    levels = F.array(triple(0, F.col("lang"), F.col("source")), triple(1, F.col("lang"), none), triple(2, none, none))
+    keys = ["level", "lang", "source"]
+    every = estimate(v.select(F.explode(levels).alias("_g"), *AXES).select("_g.*", *AXES), keys, scratch)
+    group, lang, whole = (every.where(F.col("level") == k).drop("level", *out) for k, out in enumerate(((), ("source",), ("lang", "source"))))
     sizes = v.groupBy("lang", "source").agg(F.count(F.lit(1)).alias("n_group"))
-    params = [*(f"m_{a}" for a in AXES), *(f"l_{i}_{j}" for i in range(len(AXES)) for j in range(i + 1))]
+    params = [*(f"m_{a}" for a in AXES), *(f"w_{i}_{j}" for i in range(len(AXES)) for j in range(i + 1))]
     tag = lambda df, t: df.select(*(c for c in ("lang", "source") if c in df.columns), F.col("n").alias(f"{t}n"), *(F.col(p).alias(t + p) for p in params))
     g = _on(_on(_on(sizes, tag(group, "a"), ["lang", "source"]), tag(lang, "b"), ["lang"]), tag(whole, "c"), [])
     first = F.col("an") >= LEAST_ROWS * SUPPORT
@@ -171,9 +178,9 @@ def rate(docs: DataFrame) -> DataFrame:
 
 
 def keep_good(docs: DataFrame) -> DataFrame:
-    """docs without the rejected rows, with all their columns; the text is never shuffled."""
+    """docs without the rejected rows, with all their columns; written once with its counts, never shuffled."""
     scratch = Scratch(docs.sparkSession)
-    own = docs.select(F.struct(*docs.columns).alias("_row"), "text", "lang", "source")
-    counted = with_counts(own)
-    counts = scratch.save(counted.select("lang", "source", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "_upper", "_marks"), "counts")
-    return judge(counted, fit(counts, scratch)).where("kept").select("_row.*")
+    renamed = docs.select(*(F.col(c).alias(f"_own_{k}") for k, c in enumerate(docs.columns)), "text", "lang", "source")
+    counted = scratch.save(with_counts(renamed).drop("text"), "counted")
+    kept = judge(counted, fit(counted, scratch)).where("kept")
+    return kept.select(*(F.col(f"_own_{k}").alias(c) for k, c in enumerate(docs.columns)))
