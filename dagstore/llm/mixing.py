@@ -62,6 +62,8 @@ def fit_budget(lengths: np.ndarray, counts: np.ndarray, budget: int) -> np.ndarr
         return np.zeros(len(lengths), np.int64)
     if budget >= whole:
         return counts.copy()
+    if budget <= DP_WORDS:
+        return knapsack(lengths, counts, budget)
     # in whole numbers: the products fit Python's integers at any size
     taken = np.array([int(c) * budget // whole for c in counts], np.int64)
     left = budget - int((taken * lengths).sum())
