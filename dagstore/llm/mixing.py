@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..scratch import Scratch
-from .common import WORD
+from .common import WORD, small
 
 #: Hash buckets into which documents of one source and length are dealt, so that a hot class is ranked in many tasks.
 BUCKETS = 1024
@@ -34,7 +34,7 @@ def word_count(text: Column) -> Column:
 
 
 def source_targets(sizes: DataFrame, weights=(3.0, 1.0, 2.0), share: float = 1.5, cap: float = 2.0) -> DataFrame:
-    """(source, source_size) to (source, source_size, target); weights repeat over sources by code point, null last.
+    """(k, source, source_size) to the same and target; weights repeat over sources by code point, null last.
 
     The fixed point of capping and resharing is min(cap * size, level * weight) for one level, found
     in one pass over sources in the order of cap * size / weight.
@@ -51,7 +51,7 @@ def source_targets(sizes: DataFrame, weights=(3.0, 1.0, 2.0), share: float = 1.5
     fits = F.when(F.col("_level") * F.col("_w") <= F.col("_limit"), F.col("_level"))
     s = s.withColumn("_level", F.first(fits, ignorenulls=True).over(order.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)))
     target = F.least(F.col("_limit"), F.coalesce(F.col("_level") * F.col("_w"), F.col("_limit")))
-    return s.select("source", "source_size", target.alias("target"))
+    return s.select("k", "source", "source_size", target.alias("target"))
 
 
 def fit_budget(lengths: np.ndarray, counts: np.ndarray, budget: int) -> np.ndarray:
@@ -124,36 +124,37 @@ def _fit(pdf: pd.DataFrame) -> pd.DataFrame:
     size, target = int(pdf["source_size"].iloc[0]), float(pdf["target"].iloc[0])
     times = int(target // size) if size else 0
     extra = fit_budget(pdf["size"].to_numpy(), pdf["n"].to_numpy(), round(target - times * size)) if size else np.zeros(len(pdf), np.int64)
-    return pd.DataFrame({"source": pdf["source"], "size": pdf["size"], "times": times, "extra": extra})
-
-
-def _on(a: DataFrame, b: DataFrame, *keys: str) -> DataFrame:
-    """a with the other columns of b, where the keys agree; nulls agree with nulls."""
-    b = b.select(*(F.col(k).alias(f"_k_{k}") for k in keys), *(c for c in b.columns if c not in keys))
-    return a.join(b, [a[k].eqNullSafe(b[f"_k_{k}"]) for k in keys]).drop(*(f"_k_{k}" for k in keys))
+    return pd.DataFrame({"k": pdf["k"], "size": pdf["size"], "n": pdf["n"], "times": times, "extra": extra})
 
 
 def mix(docs: DataFrame, weights=(3.0, 1.0, 2.0), share: float = 1.5, cap: float = 2.0, seed: int = 17) -> DataFrame:
     """doc_id, source, size, source_size, target, copies (times the document is taken whole), taken (in words)."""
-    spark, scratch = docs.sparkSession, Scratch(docs.sparkSession)
-    d = docs.select("doc_id", F.col("source").cast("string").alias("source"), word_count(F.col("text")).alias("size"))
+    scratch = Scratch(docs.sparkSession)
+    source = F.col("source").cast("string")
+    # A key that is never null joins and groups like any other.
+    d = docs.select("doc_id", source.alias("source"), F.coalesce(F.concat(F.lit("="), source), F.lit("")).alias("k"), word_count(F.col("text")).alias("size"))
     d = scratch.save(d, "sizes")
-    histogram = scratch.save(d.groupBy("source", "size").agg(F.count(F.lit(1)).alias("n")), "histogram")
-    sizes = histogram.groupBy("source").agg(F.sum(F.col("size") * F.col("n")).cast("long").alias("source_size"))
-    targets = scratch.save(source_targets(sizes, weights, share, cap), "targets")
-    h = _on(histogram, targets, "source")
-    fitted = _on(h.groupBy("source").applyInPandas(_fit, "source string, size long, times long, extra long"), targets, "source")
-    fitted = scratch.save(fitted, "fitted")
-
-    key = F.xxhash64(F.lit(seed), F.col("doc_id"))
-    d = d.withColumn("h", key).withColumn("b", F.pmod(F.shiftright("h", 20), F.lit(BUCKETS)).cast("int"))
-    d = d.withColumn("r", F.row_number().over(Window.partitionBy("source", "size", "b").orderBy("h", "doc_id")))
+    histogram = scratch.save(d.groupBy("k", "source", "size").agg(F.count(F.lit(1)).alias("n")), "histogram")
+    sizes = histogram.groupBy("k", "source").agg(F.sum(F.col("size") * F.col("n")).cast("long").alias("source_size"))
+    targets = small(scratch.save(source_targets(sizes, weights, share, cap), "targets"))
+    h = histogram.join(targets.select("k", "source_size", "target"), "k")
+    fitted = h.groupBy("k").applyInPandas(_fit, "k string, size long, n long, times long, extra long")
+    fitted = scratch.save(fitted.join(targets.select("k", "source_size", "target"), "k"), "fitted")
+
+    d = d.join(small(fitted), ["k", "size"])
+    plain = d.where("extra = 0 or extra = n").withColumn("copies", F.col("times") + (F.col("extra") > 0).cast("long"))
+    # Only lengths of which some but not all documents are taken once more need an order.
+    part = d.where("extra > 0 and extra < n").withColumn("h", F.xxhash64(F.lit(seed), F.col("doc_id")))
+    part = part.withColumn("b", F.pmod(F.shiftright("h", 20), F.lit(BUCKETS)).cast("int"))
+    part = part.withColumn("r", F.row_number().over(Window.partitionBy("k", "size", "b").orderBy("h", "doc_id")))
     # Counts by bucket give where each bucket's ranks begin among all documents of its source and length.
-    c = d.groupBy("source", "size", "b").agg(F.max("r").alias("m"))
-    so_far = Window.partitionBy("source", "size").orderBy("b").rowsBetween(Window.unboundedPreceding, -1)
-    c = c.withColumn("start", F.coalesce(F.sum("m").over(so_far), F.lit(0)))
-    c = _on(c.drop("m"), fitted, "source", "size")
-    out = _on(d, c, "source", "size", "b")
-    copies = F.col("times") + (F.col("r") + F.col("start") <= F.col("extra")).cast("long")
-    copies = F.when(F.col("size") > 0, copies).otherwise(F.lit(0)).cast("long")
-    return out.select("doc_id", "source", "size", "source_size", "target", copies.alias("copies"), (copies * F.col("size")).alias("taken"))
+    c = part.groupBy("k", "size", "b").agg(F.max("r").alias("m"))
+    so_far = Window.partitionBy("k", "size").orderBy("b").rowsBetween(Window.unboundedPreceding, -1)
+    c = c.withColumn("start", F.coalesce(F.sum("m").over(so_far), F.lit(0))).drop("m")
+    part = part.join(c, ["k", "size", "b"]).withColumn("copies", F.col("times") + (F.col("r") + F.col("start") <= F.col("extra")).cast("long"))
+    out = plain.select(*_OUT).unionByName(part.select(*_OUT))
+    copies = F.when(F.col("size") > 0, F.col("copies")).otherwise(F.lit(0)).cast("long")
+    return out.withColumn("copies", copies).withColumn("taken", F.col("copies") * F.col("size"))
+
+
+_OUT = ("doc_id", "source", "size", "source_size", "target", "copies")
