@@ -46,24 +46,26 @@ def sent_whole(files: DataFrame) -> DataFrame:
     return files.groupBy(*KEYS).agg(F.sum("size").cast("long").alias("sent"))
 
 
-def absent_by_root(edge: DataFrame, root: DataFrame, index: DataFrame, scratch: Scratch, three_way: bool = False) -> tuple[DataFrame, DataFrame]:
+def absent_by_root(edge: DataFrame, root: DataFrame, index: DataFrame, scratch: Scratch, three_way: bool = False, label: list[str] | None = None) -> tuple[DataFrame, DataFrame]:
     """Compare by root: ask at the root, descend only where the store lacks the node or part of its graph.
 
-    index: hash, complete. Returns asked(hash, level) and sent(hash). With a three-way reply a node
-    that is present but incomplete is descended into without being sent again. The store is judged as
-    it was at the start, and a node is asked once.
+    root: hash; index: hash, complete; both with the columns of label, which tell uploads apart.
+    Returns asked(label, hash, level) and sent(label, hash). With a three-way reply a node that is
+    present but incomplete is descended into without being sent again. The store is judged as it was
+    at the start, and a node is asked once an upload.
     """
-    front = scratch.save(root.select("hash").distinct(), "front")
+    keys = [*(label or []), "hash"]
+    front = scratch.save(root.select(*keys).distinct(), "front")
     asked, sent = front.withColumn("level", F.lit(0)), None
-    known = index.select(F.col("hash").alias("_h"), "complete")
+    known = index.select(*keys, "complete").withColumn("have", F.lit(True))
     edge = edge.select(F.col("parent").alias("hash"), "child").distinct()
     for level in range(1, MOST_ROUNDS):
-        reply = scratch.save(front.join(known, F.col("hash") == F.col("_h"), "left").withColumn("have", F.col("_h").isNotNull()).select("hash", "have", F.coalesce("complete", F.lit(False)).alias("complete")), "reply")
+        reply = scratch.save(front.join(known, keys, "left").na.fill(False, ["have", "complete"]), "reply")
         negative = reply.where("not complete")
-        out = negative.where("not have").select("hash") if three_way else negative.select("hash")
+        out = negative.where("not have").select(*keys) if three_way else negative.select(*keys)
         sent = out if sent is None else sent.unionByName(out)
-        step = edge.join(negative.select("hash"), "hash").select(F.col("child").alias("hash")).distinct()
-        front = scratch.save(step.join(asked.select("hash"), "hash", "left_anti"), "front")
+        step = edge.join(negative.select(*keys), "hash").select(*(label or []), F.col("child").alias("hash")).distinct()
+        front = scratch.save(step.join(asked.select(*keys), keys, "left_anti"), "front")
         if not front.head(1):
             return asked, sent
         asked = asked.unionByName(front.withColumn("level", F.lit(level)))
@@ -132,9 +134,10 @@ def upload_log(held: DataFrame, root: DataFrame, sent: DataFrame) -> DataFrame:
     return log.withColumn("is_full", F.col("version") == F.min("version").over(Window.partitionBy("instance")))
 
 
-def retransmit(sent: DataFrame, received: DataFrame) -> DataFrame:
+def retransmit(sent: DataFrame, received: DataFrame, keys: list[str] | None = None) -> DataFrame:
     """Nodes to send again: those whose hash the receiver did not return."""
-    return sent.join(received.select("hash"), "hash", "left_anti")
+    on = [*(keys or []), "hash"]
+    return sent.join(received.select(*on), on, "left_anti")
 
 
 def restart(sent: DataFrame, order: list[Column], fraction: float) -> DataFrame:

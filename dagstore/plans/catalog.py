@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from ..functions import chunking, measures
 from ..functions.chunking import PROFILES, FixedBlocks, Lines, WholeFile, chunk
@@ -464,37 +465,36 @@ def u_by_hash(spark, sf):
     return sent(spark, sf).groupBy(*KEYS, "kind").agg(F.count(F.lit(1)).alias("n"), long(F.sum("n_bytes"), "bytes"))
 
 
-BY_ROOT = """v2 AS (SELECT root_hash AS hash FROM root WHERE instance = 1 AND version = 2), have AS MATERIALIZED (SELECT DISTINCT hash FROM held WHERE instance = 1 AND version = 1), e AS MATERIALIZED (SELECT DISTINCT parent, child FROM edge),
-walk AS (SELECT hash FROM v2 UNION SELECT e.child FROM walk w JOIN e ON e.parent = w.hash WHERE w.hash NOT IN (SELECT hash FROM have))"""
+BY_ROOT = """later AS (SELECT r.instance, r.version, r.root_hash AS hash FROM root r WHERE r.version > (SELECT min(x.version) FROM root x WHERE x.instance = r.instance)),
+have AS MATERIALIZED (SELECT instance, hash, min(version) AS first FROM held GROUP BY ALL), e AS MATERIALIZED (SELECT DISTINCT parent, child FROM edge),
+walk AS (SELECT instance, version, hash FROM later UNION SELECT w.instance, w.version, e.child FROM walk w JOIN have h ON h.instance = w.instance AND h.hash = w.hash AND h.first >= w.version JOIN e ON e.parent = w.hash)"""
 
 
-def one_upload(spark, sf):
+def later_uploads(spark, sf):
+    """Roots of all uploads but each instance's first, and what its store holds before each."""
     g = g1(spark, sf)
-    index = g.node.where("instance = 1 and version = 1").select("hash", F.lit(True).alias("complete")).distinct()
-    return g.root.where("instance = 1 and version = 2").select(F.col("root_hash").alias("hash")), index
+    root = g.root.withColumn("_f", F.min("version").over(Window.partitionBy("instance"))).where("version > _f").select(*KEYS, F.col("root_hash").alias("hash"))
+    first = g.node.groupBy("instance", "hash").agg(F.min("version").alias("first"))
+    index = first.join(root.select(*KEYS), "instance").where("first < version").select(*KEYS, "hash", F.lit(True).alias("complete"))
+    return root, index
 
 
-@query("u_by_root", w1_more(BY_ROOT, "SELECT hash, hash NOT IN (SELECT hash FROM have) AS sent FROM walk"))
+@query("u_by_root", w1_more(BY_ROOT, "SELECT w.instance, w.version, w.hash, h.first >= w.version AS sent FROM walk w JOIN have h USING (instance, hash)"))
 def u_by_root(spark, sf):
-    """Version 2 of instance 1 against a store that holds version 1: what is asked and what of it is sent."""
-    root, index = one_upload(spark, sf)
-    asked, out = protocol.absent_by_root(edge(spark, sf), root, index, Scratch(spark))
-    return asked.select("hash").join(out.withColumn("_s", F.lit(True)), "hash", "left").select(hex_of("hash").alias("hash"), F.coalesce("_s", F.lit(False)).alias("sent"))
+    """Every upload against the store that earlier ones left: what is asked and what of it is sent."""
+    root, index = later_uploads(spark, sf)
+    asked, out = protocol.absent_by_root(edge(spark, sf), root, index, Scratch(spark), label=KEYS)
+    return asked.drop("level").join(out.withColumn("_s", F.lit(True)), [*KEYS, "hash"], "left").select(*KEYS, hex_of("hash").alias("hash"), F.coalesce("_s", F.lit(False)).alias("sent"))
 
 
-INTERRUPTED = """v2 AS (SELECT root_hash AS hash FROM root WHERE instance = 1 AND version = 2), v1 AS MATERIALIZED (SELECT DISTINCT hash FROM held WHERE instance = 1 AND version = 1),
-part AS MATERIALIZED (SELECT DISTINCT hash FROM held WHERE instance = 1 AND version = 2 AND kind = 'dir' UNION SELECT hash FROM v1), e AS MATERIALIZED (SELECT DISTINCT parent, child FROM edge),
-walk AS (SELECT hash FROM v2 UNION SELECT e.child FROM walk w JOIN e ON e.parent = w.hash WHERE w.hash NOT IN (SELECT hash FROM v1))"""
-
-
-@query("u_by_root3", w1_more(INTERRUPTED, "SELECT hash FROM walk WHERE hash NOT IN (SELECT hash FROM part)"))
+@query("u_by_root3", w1_more(BY_ROOT + ", kinds AS (SELECT DISTINCT hash, kind FROM held)", "SELECT w.instance, w.version, w.hash FROM walk w JOIN have h USING (instance, hash) JOIN kinds k USING (hash) WHERE h.first >= w.version AND k.kind <> 'dir'"))
 def u_by_root3(spark, sf):
-    """The same after an interrupted upload left the directories: a three-way reply sends only what is absent."""
-    root, index = one_upload(spark, sf)
-    dirs = g1(spark, sf).node.where("instance = 1 and version = 2 and kind = 'dir'").select("hash", F.lit(False).alias("complete")).distinct()
-    index = index.unionByName(dirs.join(index.select("hash"), "hash", "left_anti"))
-    _, out = protocol.absent_by_root(edge(spark, sf), root, index, Scratch(spark), three_way=True)
-    return out.select(hex_of("hash").alias("hash"))
+    """The same after interrupted uploads left the directories: a three-way reply sends only what is absent."""
+    root, index = later_uploads(spark, sf)
+    dirs = g1(spark, sf).node.where("kind = 'dir'").select(*KEYS, "hash").distinct().join(root.select(*KEYS), KEYS, "left_semi").withColumn("complete", F.lit(False))
+    index = index.unionByName(dirs.join(index.select(*KEYS, "hash"), [*KEYS, "hash"], "left_anti"))
+    _, out = protocol.absent_by_root(edge(spark, sf), root, index, Scratch(spark), three_way=True, label=KEYS)
+    return out.select(*KEYS, hex_of("hash").alias("hash"))
 
 
 HYBRID = """, hit AS (SELECT a.instance, a.version, a.path, a.size, a.hash, a.cid, b.path IS NOT NULL AS hit FROM file_node a LEFT JOIN file_node b ON b.instance = a.instance AND b.version = a.version - 1 AND b.path = a.path AND b.stamp = a.stamp),
@@ -544,12 +544,12 @@ def u_zipped(spark, sf):
     return zipped(spark, sf)
 
 
-@query("u_retransmit", w1("SELECT hash FROM sent WHERE instance = 1 AND hash LIKE '%f'"))
+@query("u_retransmit", w1("SELECT instance, version, hash FROM sent WHERE hash LIKE '%f'"))
 def u_retransmit(spark, sf):
     """First round when the nodes whose hash ends in f were corrupted on the way: their returned hashes differ."""
-    s = sent(spark, sf).where("instance = 1")
-    got = s.select(F.when(F.substring(F.hex("hash"), -1, 1) == "F", F.concat(F.lit(b"\x01"), F.unhex(F.md5("hash")))).otherwise(F.col("hash")).alias("hash"))
-    return protocol.retransmit(s, got).select(hex_of("hash").alias("hash"))
+    s = sent(spark, sf)
+    back = F.when(F.substring(F.hex("hash"), -1, 1) == "F", F.concat(F.lit(b"\x01"), F.unhex(F.md5("hash")))).otherwise(F.col("hash"))
+    return protocol.retransmit(s, s.select(*KEYS, back.alias("hash")), KEYS).select(*KEYS, hex_of("hash").alias("hash"))
 
 
 @query("u_restart", w1("""SELECT instance, version, CASE WHEN r <= floor(n * 0.7) THEN 'before' ELSE 'after' END AS part, count(*) AS n, CAST(sum(n_bytes) AS BIGINT) AS bytes

@@ -104,12 +104,14 @@ def k_partial(spark, sf):
     return d.groupBy(*KEYS).agg(F.count(F.lit(1)).alias("n_roots"))
 
 
-@query("k_extract", sql.query(sql.versions(), select="SELECT version, path, md5(text) AS content FROM files WHERE instance = 4"))
+@query("k_extract", sql.query(sql.versions(), select="SELECT instance, version, path, md5(text) AS content FROM files"))
 def k_extract(spark, sf):
-    """Every version of instance 4 rebuilt from its root."""
+    """Every version of every instance rebuilt from its root."""
     g = g1(spark, sf)
-    out = store.extract(g.body, g.root.where("instance = 4").select("version", F.col("root_hash").alias("hash")), Scratch(spark))
-    return out.select("version", "path", F.md5("content").alias("content"))
+    roots = g.root.select(F.concat_ws(".", "instance", "version").alias("version"), F.col("root_hash").alias("hash"))
+    out = store.extract(g.body, roots, Scratch(spark))
+    part = lambda k: F.split_part("version", F.lit("."), F.lit(k)).cast("int")
+    return out.select(part(1).alias("instance"), part(2).alias("version"), "path", F.md5("content").alias("content"))
 
 
 @query("k_lazy", sql.query(sql.versions(), select="SELECT version, path, md5(text) AS content FROM files WHERE path LIKE '/en/src4/%'"))
@@ -491,8 +493,9 @@ def m_fig10(spark, sf):
 
 @query("m_bw_by_method")
 def m_bw_by_method(spark, sf):
-    d = duel(spark, sf, "w9").join(F.broadcast(linkmodel.links(spark)), "instance").where("instance = 5")
-    d = d.select("method", linkmodel.predict(F.col("bytes")).alias("upload_s"), (F.col("bytes") * 8 / 1024).alias("kbits"))
+    link = linkmodel.LINKS[4]  # all uploads over one link
+    seconds = F.lit(link[2]) + F.col("bytes") * 8 / 1024 / link[1]
+    d = duel(spark, sf, "w9").select("method", seconds.alias("upload_s"), (F.col("bytes") * 8 / 1024).alias("kbits"))
     b = measures.bandwidth(d, ["method"])
     return b.select("method", *(F.round(F.col(c), 4).alias(c) for c in ("kbit_s", "overhead_s", "r2")), "n")
 
