@@ -30,10 +30,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..scratch import Scratch
-from .common import crc_mod
+from .common import crc_mod, small
 
 #: Tokens after which a block is closed; bounds the memory of a task.
-BLOCK_TOKENS = 1_500_000
+BLOCK_TOKENS = 2_000_000
 #: Context-frequency buckets: seen never, once, twice, 3-4, 5-8, ... by doubling.
 N_BUCKETS = 24
 #: Cells of the grid on which held-out estimates are counted for expectation-maximisation, for each order.
@@ -51,16 +51,33 @@ def pair_key(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(32))
 
 
-def _pack(a: np.ndarray) -> bytes:
-    return zlib.compress(np.ascontiguousarray(a).tobytes(), 1)
+def _pack_planes(a: np.ndarray) -> bytes:
+    """Byte planes, so that the high bytes of small numbers vanish."""
+    return zlib.compress(np.ascontiguousarray(np.ascontiguousarray(a).view(np.uint8).reshape(-1, a.itemsize).T).tobytes(), 1)
 
 
-def _unpack(b: bytes, kind) -> np.ndarray:
-    return np.frombuffer(zlib.decompress(b), kind)
+def _unpack_planes(b: bytes, kind) -> np.ndarray:
+    raw = np.frombuffer(zlib.decompress(b), np.uint8).reshape(np.dtype(kind).itemsize, -1)
+    return np.ascontiguousarray(raw.T).view(kind).ravel()
 
 
-BLOCK_SCHEMA = "block string, doc_ids array<long>, held array<boolean>, dev array<boolean>, lens binary, ids binary, words binary, train_tokens long, train_docs long, dev_tokens long, dev_docs long"
-_BLOCK = pa.schema([("block", pa.string()), ("doc_ids", pa.list_(pa.int64())), ("held", pa.list_(pa.bool_())), ("dev", pa.list_(pa.bool_())), ("lens", pa.binary()), ("ids", pa.binary()), ("words", pa.binary()), *((c, pa.int64()) for c in ("train_tokens", "train_docs", "dev_tokens", "dev_docs"))])
+def _pack_sorted(a: np.ndarray) -> bytes:
+    return _pack_planes(np.diff(a, prepend=a.dtype.type(0)))
+
+
+def _unpack_sorted(b: bytes, kind) -> np.ndarray:
+    return np.cumsum(_unpack_planes(b, kind), dtype=kind)
+
+
+def ranges(keys: np.ndarray, n_ranges: int) -> tuple[np.ndarray, np.ndarray]:
+    """The order of keys, and where each range of equal width begins in it."""
+    at = np.argsort(keys)
+    part = (keys[at] >> np.uint64(32)) * np.uint64(n_ranges) >> np.uint64(32)
+    return at, np.searchsorted(part, np.arange(n_ranges + 1))
+
+
+BLOCK_SCHEMA = "block string, is_dev boolean, doc_ids array<long>, held array<boolean>, dev array<boolean>, lens binary, ids binary, words binary, train_tokens long, train_docs long, dev_tokens long, dev_docs long"
+_BLOCK = pa.schema([("block", pa.string()), ("is_dev", pa.bool_()), ("doc_ids", pa.list_(pa.int64())), ("held", pa.list_(pa.bool_())), ("dev", pa.list_(pa.bool_())), ("lens", pa.binary()), ("ids", pa.binary()), ("words", pa.binary()), *((c, pa.int64()) for c in ("train_tokens", "train_docs", "dev_tokens", "dev_docs"))])
 
 
 class _Packer:
@@ -88,20 +105,22 @@ class _Packer:
         words = np.array([END, *(xxhash.xxh3_64_intdigest(w) for w in list(self.ids)[1:])], np.uint64)
         lens, train, dev = np.array(self.lens, np.int64), ~np.array(self.held), np.array(self.dev)
         name = xxhash.xxh3_128_hexdigest(ids.tobytes() + words.tobytes() + lens.tobytes() + repr(self.docs).encode())
-        values = [name, self.docs, self.held, self.dev, _pack(lens.astype(np.uint32)), _pack(ids), words.tobytes(), *(int(x) for x in (lens[train].sum(), train.sum(), lens[dev].sum(), dev.sum()))]
+        values = [name, bool(self.dev[0]), self.docs, self.held, self.dev, _pack_planes(lens.astype(np.uint32)), _pack_planes(ids), words.tobytes(), *(int(x) for x in (lens[train].sum(), train.sum(), lens[dev].sum(), dev.sum()))]
         return pa.RecordBatch.from_arrays([pa.array([v], f.type) for v, f in zip(values, _BLOCK)], schema=_BLOCK)
 
 
 def _blocks(batches):
-    packer = _Packer()
+    """Held-out documents of the training part go to blocks of their own, so that learning weights reads these alone."""
+    packers = [_Packer(), _Packer()]
     for batch in batches:
         for doc_id, held, dev, text in zip(*(batch.column(c).to_pylist() for c in ("doc_id", "held", "dev")), batch.column("text").cast(pa.binary()).to_pylist()):
-            packer.add(doc_id, text or b"", held, dev)
-            if packer.size >= BLOCK_TOKENS:
-                yield packer.row()
-                packer = _Packer()
-    if packer.docs:
-        yield packer.row()
+            packers[dev].add(doc_id, text or b"", held, dev)
+            if packers[dev].size >= BLOCK_TOKENS:
+                yield packers[dev].row()
+                packers[dev] = _Packer()
+    for packer in packers:
+        if packer.docs:
+            yield packer.row()
 
 
 class Block:
@@ -110,8 +129,8 @@ class Block:
     def __init__(self, row: dict):
         self.name, self.docs = row["block"], row["doc_ids"]
         self.held, self.dev = np.array(row["held"], bool), np.array(row["dev"], bool)
-        self.lens = _unpack(row["lens"], np.uint32).astype(np.int64)
-        self.ids = _unpack(row["ids"], np.uint32).astype(np.int64)
+        self.lens = _unpack_planes(row["lens"], np.uint32).astype(np.int64)
+        self.ids = _unpack_planes(row["ids"], np.uint32).astype(np.int64)
         self.words = np.frombuffer(row["words"], np.uint64)
         self.starts = np.cumsum(self.lens) - self.lens
         self.n_words = len(self.words)
@@ -151,14 +170,12 @@ def _send(n_ranges: int):
             b = Block(row)
             codes, place = b.pairs()
             for order, keys, (c, d) in ((1, b.words, b.counts(b.ids, b.n_words)), (2, b.keys(codes), b.counts(place, len(codes)))):
-                at = np.argsort(keys)
+                at, cuts = ranges(keys, n_ranges)
                 keys, both = keys[at], np.stack([c[at], d[at]], 1).astype(np.uint32)
-                part = (keys >> np.uint64(32)) * np.uint64(n_ranges) >> np.uint64(32)
-                cuts = np.searchsorted(part, np.arange(n_ranges + 1))
                 for p in range(n_ranges):
                     lo, hi = cuts[p], cuts[p + 1]
                     if hi > lo:
-                        yield pa.RecordBatch.from_arrays([pa.array([v], f.type) for v, f in zip((p, b.name, order, keys[lo:hi].tobytes(), _pack(both[lo:hi])), schema)], schema=schema)
+                        yield pa.RecordBatch.from_arrays([pa.array([v], f.type) for v, f in zip((p, b.name, order, _pack_sorted(keys[lo:hi]), _pack_planes(both[lo:hi].ravel())), schema)], schema=schema)
 
     return run
 
@@ -166,41 +183,39 @@ def _send(n_ranges: int):
 def _total(pdf: pd.DataFrame) -> pd.DataFrame:
     """All blocks' keys of one range and order to the answers for each block, and a row with the number of words seen."""
     blocks = pdf["block"].tolist()
-    keys = [np.frombuffer(k, np.uint64) for k in pdf["keys"]]
-    counts = [_unpack(c, np.uint32).reshape(-1, 2).astype(np.int64) for c in pdf["counts"]]
+    keys = [_unpack_sorted(k, np.uint64) for k in pdf["keys"]]
+    counts = [_unpack_planes(c, np.uint32).reshape(-1, 2).astype(np.int64) for c in pdf["counts"]]
     every, place = np.unique(np.concatenate(keys), return_inverse=True)
     total = np.stack([np.bincount(place, np.concatenate([c[:, k] for c in counts]), len(every)).astype(np.int64) for k in (0, 1)], 1)
-    order, out, at = pdf["order"].iloc[0], [], 0
+    part, order, out, at = pdf["part"].iloc[0], pdf["order"].iloc[0], [], 0
     for name, k, c in zip(blocks, keys, counts):
         own = total[place[at : at + len(k)]]
         at += len(k)
         news = (own != c).any(1)  # else the block's own counts are all there are
         if news.any():
-            out.append((name, order, k[news].tobytes(), _pack(own[news]), None))
-    out.append((None, order, None, None, int((total[:, 0] > 0).sum())))
-    return pd.DataFrame(out, columns=["block", "order", "keys", "counts", "seen"]).astype({"seen": "Int64"})
+            out.append((name, part, order, _pack_sorted(np.flatnonzero(news)), _pack_planes(own[news].ravel()), None))
+    out.append((None, part, order, None, None, int((total[:, 0] > 0).sum())))
+    return pd.DataFrame(out, columns=["block", "part", "order", "places", "counts", "seen"]).astype({"seen": "Int64"})
 
 
-ANSWER_SCHEMA = "block string, order int, keys binary, counts binary, seen long"
+ANSWER_SCHEMA = "block string, part int, order int, places binary, counts binary, seen long"
 
 
 class Known:
     """Counts of a block's items over the whole corpus: its own, corrected by the answers."""
 
-    def __init__(self, block: Block, answers: pd.DataFrame):
+    def __init__(self, block: Block, answers: pd.DataFrame, n_ranges: int):
         self.b = block
         self.codes, self.place = block.pairs()
-        self.uni = self._fill(block.words, np.stack(block.counts(block.ids, block.n_words), 1), answers[answers["order"] == 1])
-        self.bi = self._fill(block.keys(self.codes), np.stack(block.counts(self.place, len(self.codes)), 1), answers[answers["order"] == 2])
+        self.uni = self._fill(block.words, np.stack(block.counts(block.ids, block.n_words), 1), answers[answers["order"] == 1], n_ranges)
+        self.bi = self._fill(block.keys(self.codes), np.stack(block.counts(self.place, len(self.codes)), 1), answers[answers["order"] == 2], n_ranges)
 
     @staticmethod
-    def _fill(keys: np.ndarray, own: np.ndarray, answers: pd.DataFrame) -> np.ndarray:
-        if len(answers):
-            k = np.concatenate([np.frombuffer(x, np.uint64) for x in answers["keys"]])
-            c = np.concatenate([_unpack(x, np.int64).reshape(-1, 2) for x in answers["counts"]])
-            order = np.argsort(keys)
-            at = order[np.searchsorted(keys, k, sorter=order)]
-            own[at] = c
+    def _fill(keys: np.ndarray, own: np.ndarray, answers: pd.DataFrame, n_ranges: int) -> np.ndarray:
+        """An answer names keys by their places among those that the block sent to its range."""
+        at, cuts = ranges(keys, n_ranges)
+        for part, places, counts in zip(answers["part"], answers["places"], answers["counts"]):
+            own[at[cuts[part] + _unpack_sorted(places, np.int64)]] = _unpack_planes(counts, np.int64).reshape(-1, 2)
         return own
 
     def estimates(self, g: dict, held_out: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -228,7 +243,7 @@ def _held_out(g: dict):
     def run(_, rows: pd.DataFrame, answers: pd.DataFrame) -> pd.DataFrame:
         out = []
         for row in rows.drop_duplicates("block").to_dict("records"):
-            k = Known(Block(row), answers)
+            k = Known(Block(row), answers, g["n_ranges"])
             _, dev = k.b.counts(k.place, len(k.codes))
             dev = dev * len(rows)
             f2, f1, seen = k.estimates(g, True)
@@ -270,7 +285,7 @@ def _scores(g: dict, weights: np.ndarray):
     def run(_, rows: pd.DataFrame, answers: pd.DataFrame) -> pd.DataFrame:
         out = []
         for row in rows.to_dict("records"):
-            k = Known(Block(row), answers)
+            k = Known(Block(row), answers, g["n_ranges"])
             f2, f1, seen = k.estimates(g, False)
             w = weights[bucket(seen)]
             pair = np.log10(w[:, 0] * f2 + w[:, 1] * f1 + w[:, 2] / (g["n_words"] + 1))
@@ -299,11 +314,14 @@ def score(docs: DataFrame, modulus: int = 7, residue: int = 2) -> DataFrame:
     g = blocks.agg(*(F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in ("train_tokens", "train_docs", "dev_tokens", "dev_docs")), F.sum(F.octet_length("ids")).alias("bytes"), F.count(F.lit(1)).alias("blocks")).first().asDict()
     # A range for some MB of packed tokens, so that a reducer's share stays the same at any size.
     n_ranges = max(8, int((g["bytes"] or 0) >> 21))
+    g["n_ranges"] = n_ranges
     sent = blocks.mapInArrow(_send(n_ranges), "part int, block string, order int, keys binary, counts binary")
     answers = scratch.save(sent.groupBy("part", "order").applyInPandas(_total, ANSWER_SCHEMA), "answers")
     g["n_words"] = answers.where(F.col("order") == 1).agg(F.coalesce(F.sum("seen"), F.lit(0))).first()[0]
     told = answers.where(F.col("block").isNotNull())
-    cells = blocks.where(F.exists("dev", lambda x: x)).groupBy("block").cogroup(told.groupBy("block")).applyInPandas(_held_out(g), "cell long, n double, s2 double, s1 double")
+    dev = blocks.where("is_dev")
+    dev_told = told.join(small(dev.select("block").distinct(), 200_000), "block", "left_semi")
+    cells = dev.groupBy("block").cogroup(dev_told.groupBy("block")).applyInPandas(_held_out(g), "cell long, n double, s2 double, s1 double")
     cells = cells.groupBy("cell").agg(*(F.sum(c).alias(c) for c in ("n", "s2", "s1")))  # at most N_BUCKETS * CELLS * CELLS rows
     weights = learn_weights(cells.toPandas(), g["n_words"])
     out = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
