@@ -144,7 +144,7 @@ def restart(sent: DataFrame, order: list[Column], fraction: float) -> DataFrame:
     """(instance, version, part, n, bytes): what goes before and after a crash when `fraction` of the nodes are through."""
     by = Window.partitionBy(*KEYS).orderBy(*order)
     n = F.count(F.lit(1)).over(Window.partitionBy(*KEYS))
-    part = F.when(F.row_number().over(by) <= F.floor(n * fraction), "before").otherwise("after")
+    part = F.when(F.row_number().over(by) <= F.floor(F.round(n * fraction, 6)), "before").otherwise("after")
     return sent.withColumn("part", part).groupBy(*KEYS, "part").agg(F.count(F.lit(1)).alias("n"), F.sum("n_bytes").cast("long").alias("bytes"))
 
 

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import gc
 import shutil
 import tempfile
 import uuid
@@ -24,13 +25,22 @@ def shared_dir(spark: SparkSession) -> str:
     return _own[app]
 
 
+def remove(spark: SparkSession, path: str) -> None:
+    p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)  # noqa: SLF001
+    p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)  # noqa: SLF001
+
+
 class Scratch:
     """Tables that outlive lost executors: each is written once as Parquet and read back, which also cuts lineage."""
 
+    #: Folders made so far by this process, oldest first.
+    roots: list[str] = []
+
     def __init__(self, spark: SparkSession):
         self.spark = spark
         self.root = f"{shared_dir(spark)}/work-{uuid.uuid4().hex}"
         self.n = 0
+        Scratch.roots.append(self.root)
 
     def save(self, df: DataFrame, name: str = "t") -> DataFrame:
         self.n += 1
@@ -40,10 +50,13 @@ class Scratch:
         back._scratch_path = path  # noqa: SLF001
         return back
 
+    def sweep(self) -> None:
+        """Lets Spark delete the shuffle files of finished jobs now rather than when the driver next collects garbage."""
+        gc.collect()
+        self.spark.sparkContext._jvm.System.gc()  # noqa: SLF001
+
     def drop(self, df: DataFrame) -> None:
         """Remove a table that no later plan reads."""
         path = getattr(df, "_scratch_path", None)
         if path:
-            jvm = self.spark.sparkContext._jvm  # noqa: SLF001
-            p = jvm.org.apache.hadoop.fs.Path(path)
-            p.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)  # noqa: SLF001
+            remove(self.spark, path)
