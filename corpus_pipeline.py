@@ -6,11 +6,13 @@ document in the mix: doc_id, n_tokens, ids_sha256, decoded_sha256.
 
 from __future__ import annotations
 
+from functools import wraps
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from dagstore.llm import bpe, common, jaccard_join, mixing, outliers, queries, toxicity
-from dagstore.scratch import Scratch
+from dagstore.scratch import Scratch, remove
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -40,12 +42,32 @@ def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return bpe.encode(docs, queries.tokenizer_path(), keep_ids=False)
 
 
+_left: list[str] = []  # folders of intermediate tables that stages of this process have left
+
+
+def _tidy(stage):
+    """The stage, after removing what earlier stages left and its input does not read: that input was written anew."""
+
+    @wraps(stage)
+    def run_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+        read = docs.inputFiles() if _left else []
+        for root in [r for r in _left if not any(r.rsplit("/", 1)[1] in f for f in read)]:
+            remove(spark, root)
+            _left.remove(root)
+        before = len(Scratch.roots)
+        out = stage(spark, docs, sf_dir)
+        _left.extend(Scratch.roots[before:])
+        return out
+
+    return run_stage
+
+
 STAGES = [
-    ("toxicity", drop_toxic),
-    ("quality rules", keep_good_quality),
-    ("n-gram Jaccard join", one_of_near_duplicates),
-    ("mixing sources to target weights", mix_sources),
-    ("BPE encoding and decoding", encode),
+    ("toxicity", _tidy(drop_toxic)),
+    ("quality rules", _tidy(keep_good_quality)),
+    ("n-gram Jaccard join", _tidy(one_of_near_duplicates)),
+    ("mixing sources to target weights", _tidy(mix_sources)),
+    ("BPE encoding and decoding", _tidy(encode)),
 ]
 
 #: Training, robust estimates and seeded mixing have no SQL form; tests hold the stages against brute force.
