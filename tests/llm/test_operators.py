@@ -310,7 +310,7 @@ def test_signatures_lose_no_pair():
 
     r = random.Random(2)
     for _ in range(400):
-        n = r.randrange(1, 60)
+        n = r.randrange(1, 150) if r.random() < 0.8 else r.randrange(300, 450)
         a = set(r.sample(range(500), n))
         b = set(a)
         for _ in range(r.randrange(0, max(1, n // 6) + 1)):
@@ -318,8 +318,10 @@ def test_signatures_lose_no_pair():
             b.add(r.randrange(500))
         if not b or 100 * len(a & b) < 85 * len(a | b):
             continue
-        sig = [set(jaccard_join.signatures(x, x % np.uint64(3) > 0, 85).tolist()) for x in (np.array(sorted(s), np.uint64) for s in (a, b))]
-        assert sig[0] & sig[1]
+        got = [jaccard_join.signatures(x, x % np.uint64(3) > 0, 85) for x in (np.array(sorted(s), np.uint64) for s in (a, b))]
+        at = [dict(zip(s.tolist(), p.tolist())) for s, p in got]
+        need = jaccard_join.overlap_of(len(a), len(b), 85)
+        assert any(at[0][s] <= len(a) - need and at[1][s] <= len(b) - need for s in at[0].keys() & at[1].keys())
 
 
 # urls
