@@ -7,11 +7,16 @@ two, for which the prefix is extended: with `GROUPS` hash groups of frequent tok
 that holds `GROUPS + 1` common tokens, two of these always fall in one group. Sets too small to have
 that many common tokens add their single tokens.
 
+A signature also tells how many tokens of each set lie before it. If it is the first that two sets
+have in common, none of these is shared, so each set must be left with enough tokens for the overlap
+that a link asks for; other pairs are no candidates of this signature. The smaller set of a candidate
+is then left with enough for a partner of its own size: only such light members need be pivots.
+
 Links are wanted up to components. Sets with equal tokens are one class before anything else. In
-every signature's list the class with the fewest rare tokens is the pivot; all others are verified
+every signature's list the light class with the fewest rare tokens is the pivot; all others are verified
 against it and linked classes merge. Only members of a list that still lie in different components
-meet more pivots, in rounds of growing number, until each list has one component or every pair of
-its members has been met. No list is ever gathered in one task, and nothing is capped.
+meet more pivots, in rounds of growing number, until each list has one component or all its light
+members have been pivots. No list is ever gathered in one task, and nothing is capped.
 
 Defined results: a null, empty or blank text has an empty set and links with nothing; fewer words
 than a shingle make one token; repeated rows (equal doc_id) give repeated results; a null doc_id
@@ -22,6 +27,7 @@ are ignored.
 from __future__ import annotations
 
 import zlib
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -35,9 +41,11 @@ from .common import small
 from .components import connected_components
 
 GROUPS = 4
-#: The sketch of token frequencies has a power of two of cells, near the number of documents, within these bounds.
-CELLS = (1 << 16, 1 << 22)
-CHUNK = 1 << 12
+#: Tokens from which a set's frequent tokens are combined within groups only.
+SHORT = 256
+#: The sketch of token frequencies has a power of two of cells, some 64 for a document, within these bounds.
+CELLS = (1 << 16, 1 << 24)
+CHUNK = 1 << 14
 #: A cell counts as frequent at this multiple of the mean cell, and at this count at least.
 FREQUENT, FREQUENT_LEAST = 4, 24
 
@@ -50,27 +58,61 @@ def _mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(29))
 
 
+class _Hashes(dict):
+    """Words to 64-bit hashes, each made once."""
+
+    def __missing__(self, word: bytes) -> int:
+        h = self[word] = xxhash.xxh3_64_intdigest(word)
+        return h
+
+
 class Shingler:
     """Whole texts to sorted sets of 64-bit shingle hashes; words are hashed once for as long as memory allows."""
 
     def __init__(self, width: int):
-        self.width, self.known = width, {}
-
-    def __call__(self, text: bytes | None) -> np.ndarray:
-        words = (text or b"").lower().split()
-        if not words:
-            return np.zeros(0, np.uint64)
-        known = self.known
-        if len(known) > 1_000_000:
-            known.clear()
-        new = [w for w in set(words) if w not in known]
-        known.update(zip(new, map(xxhash.xxh3_64_intdigest, new)))
-        h = np.array([known[w] for w in words], np.uint64)
-        n = min(self.width, len(h))
-        out = h[: len(h) - n + 1].copy()
-        for j in range(1, n):
-            out = _mix(out * _K + h[j : len(h) - n + 1 + j])
-        return np.unique(_mix(out + np.uint64(n)))
+        self.width, self.known = width, _Hashes()
+
+    def __call__(self, texts: list[bytes | None]) -> list[np.ndarray]:
+        """Sets of many texts; their words are hashed and combined in one array."""
+        if len(self.known) > 300_000:
+            self.known.clear()
+        hashed, find = [], self.known.__getitem__
+        for t in texts:
+            words = (t or b"").lower().split()
+            hashed.append(np.fromiter(map(find, words), np.uint64, len(words)))
+        sizes = [len(h) for h in hashed]
+        h = np.concatenate(hashed) if hashed else np.zeros(0, np.uint64)
+        w = self.width
+        rolled = h[: max(0, len(h) - w + 1)].copy()
+        for k in range(1, w):
+            rolled = _mix(rolled * _K + h[k : len(h) - w + 1 + k])
+        rolled = _mix(rolled + np.uint64(w))
+        out, at = [], 0
+        for n, own in zip(sizes, hashed):
+            if n >= w:
+                s = np.sort(rolled[at : at + n - w + 1])
+                out.append(s[np.append(True, s[1:] != s[:-1])])
+            elif n:
+                x = own[:1].copy()
+                for k in range(1, n):
+                    x = _mix(x * _K + own[k : k + 1])
+                out.append(_mix(x + np.uint64(n)))
+            else:
+                out.append(np.zeros(0, np.uint64))
+            at += n
+        return out
+
+
+def in_pieces(texts: list[bytes | None], most: int = 4_000_000) -> Iterator[tuple[int, list[bytes | None]]]:
+    """Consecutive texts of about `most` bytes together, with the place of the first."""
+    lo = 0
+    while lo < len(texts):
+        hi, size = lo, 0
+        while hi < len(texts) and (hi == lo or size < most):
+            size += len(texts[hi] or b"")
+            hi += 1
+        yield lo, texts[lo:hi]
+        lo = hi
 
 
 def least_overlap(n: np.ndarray | int, percent: int):
@@ -78,6 +120,11 @@ def least_overlap(n: np.ndarray | int, percent: int):
     return (n * percent + 99) // 100
 
 
+def signed(h: int) -> int:
+    """An unsigned 64-bit number as the long of the same bits."""
+    return h - (1 << 64) if h >> 63 else h
+
+
 def _profile(width: int, cells: int):
     """Documents to (doc_id, n, key, ...) rows, and at the end the task's part of the frequency sketch in chunks."""
     schema = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("key", pa.int64()), ("check", pa.int64()), ("chunk", pa.int32()), ("cells", pa.binary())])
@@ -86,13 +133,14 @@ def _profile(width: int, cells: int):
         make, sketch, shift = Shingler(width), np.zeros(cells, np.uint32), np.uint64(64 - cells.bit_length() + 1)
         for batch in batches:
             ns, keys, checks = [], [], []
-            for text in batch.column("text").cast(pa.binary()).to_pylist():
-                s = make(text)
-                raw = s.tobytes()
-                ns.append(len(s))
-                keys.append(np.uint64(xxhash.xxh3_64_intdigest(raw)).astype(np.int64))
-                checks.append(np.uint64(xxhash.xxh3_64_intdigest(raw, 1)).astype(np.int64))
-                np.add.at(sketch, (s >> shift).astype(np.int64), 1)
+            for _, texts in in_pieces(batch.column("text").cast(pa.binary()).to_pylist()):
+                sets = make(texts)
+                for s in sets:
+                    raw = s.tobytes()
+                    ns.append(len(s))
+                    keys.append(signed(xxhash.xxh3_64_intdigest(raw)))
+                    checks.append(signed(xxhash.xxh3_64_intdigest(raw, 1)))
+                np.add.at(sketch, (np.concatenate(sets) >> shift).astype(np.int64), 1)
             k = len(ns)
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(ns, pa.int64()), pa.array(keys, pa.int64()), pa.array(checks, pa.int64()), pa.nulls(k, pa.int32()), pa.nulls(k, pa.binary())], schema=schema)
         size = min(CHUNK, cells)
@@ -127,55 +175,76 @@ def frequency_bits(chunks: DataFrame, cells: int) -> bytes:
     return np.packbits(total >= max(FREQUENT_LEAST, FREQUENT * total.mean())).tobytes()
 
 
-def signatures(tokens: np.ndarray, frequent: np.ndarray, percent: int) -> np.ndarray:
-    """Signatures of one set; any two sets that link have one in common."""
+def overlap_of(n, m, percent: int):
+    """Tokens that two linking sets of n and m tokens share at least."""
+    return (percent * (n + m) + 99 + percent) // (100 + percent)
+
+
+def signatures(tokens: np.ndarray, frequent: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray]:
+    """Signatures of one set, and for each how many unshared tokens lie before it at least, if it is the
+    first that a pair has in common; any two sets that link have such a one.
+
+    Sets below SHORT tokens combine all frequent tokens of a prefix that holds two common ones, sets
+    from the size of their partners on use GROUPS hash groups; those in between do both.
+    """
     n = len(tokens)
     most = least_overlap(n, percent)
     order = np.lexsort((tokens, frequent))
-    prefix = order[: n - most + GROUPS + 1]
-    rare, often = tokens[prefix[~frequent[prefix]]], tokens[prefix[frequent[prefix]]]
-    out = [rare]
-    if most <= GROUPS:  # too few common tokens are certain: single ones count as well
-        out.append(often)
-    group = _mix(often) % np.uint64(GROUPS)
-    for g in range(GROUPS):
-        t = np.sort(often[group == np.uint64(g)])
-        if len(t) > 1:
-            i, j = np.triu_indices(len(t), 1)
-            out.append(_mix(t[i] * _K + t[j] + np.uint64(1)))
-    return np.concatenate(out)
+    sigs, before = [], []
+    for groups in [1] * (n < SHORT) + [GROUPS] * (n * 100 >= SHORT * percent):
+        prefix = order[: n - most + groups + 1]
+        place, is_often = np.arange(len(prefix)), frequent[prefix]
+        sigs.append(tokens[prefix[~is_often]])
+        before.append(place[~is_often])
+        often, at = tokens[prefix[is_often]], np.maximum(place[is_often] - (groups - 1), 0)
+        if most <= groups:  # too few common tokens are certain: single ones count as well
+            sigs.append(often)
+            before.append(at)
+        group = _mix(often) % np.uint64(groups)
+        for g in range(groups):
+            own = group == np.uint64(g)
+            t, p = often[own], at[own]  # ascending by hash, as frequent tokens of the order are
+            if len(t) > 1:
+                i, j = np.triu_indices(len(t), 1)
+                sigs.append(_mix(t[i] * _K + t[j] + np.uint64(groups)))
+                before.append(p[i])
+    out, first = np.unique(np.concatenate(sigs), return_index=True)
+    return out, np.concatenate(before)[first]
 
 
 def _signatures(width: int, percent: int, cells: int, bits):
-    """Documents to (sig, key, n, rare): a row for each signature; rare counts a set's rare tokens."""
-    schema = pa.schema([("sig", pa.int64()), ("key", pa.int64()), ("n", pa.int32()), ("rare", pa.int32())])
+    """Documents to (sig, key, np): a row for each signature.
+
+    np packs the set's size (31 bits), its rare tokens and the tokens before the signature (16 bits
+    each, larger ones cut: the former only ranks pivots, the latter stays a lower bound).
+    """
+    schema = pa.schema([("sig", pa.int64()), ("key", pa.int64()), ("np", pa.int64())])
 
     def run(batches):
         make, shift = Shingler(width), np.uint64(64 - cells.bit_length() + 1)
         often = np.unpackbits(np.frombuffer(bits.value, np.uint8)).astype(bool)
 
-        def rows(sigs, keys, ns, rares):
-            sizes = [len(s) for s in sigs]
-            cols = [np.concatenate(sigs).view(np.int64), *(np.repeat(np.array(x), sizes) for x in (keys, ns, rares))]
-            return pa.RecordBatch.from_arrays([pa.array(c.astype(t)) for c, t in zip(cols, (np.int64, np.int64, np.int32, np.int32))], schema=schema)
+        def rows(sigs, packed, keys):
+            key = np.repeat(np.array(keys, np.int64), [len(x) for x in sigs])
+            return pa.RecordBatch.from_arrays([pa.array(np.concatenate(sigs).view(np.int64)), pa.array(key), pa.array(np.concatenate(packed))], schema=schema)
 
-        sigs, keys, ns, rares, size = [], [], [], [], 0
+        sigs, packed, keys, size = [], [], [], 0
         for batch in batches:
-            for text in batch.column("text").cast(pa.binary()).to_pylist():
-                s = make(text)
-                if not len(s):
-                    continue
-                f = often[(s >> shift).astype(np.int64)]
-                sigs.append(signatures(s, f, percent))
-                keys.append(np.uint64(xxhash.xxh3_64_intdigest(s.tobytes())).astype(np.int64))
-                ns.append(len(s))
-                rares.append(int((~f).sum()))
-                size += len(sigs[-1])
-                if size > 200_000:
-                    yield rows(sigs, keys, ns, rares)
-                    sigs, keys, ns, rares, size = [], [], [], [], 0
+            for _, texts in in_pieces(batch.column("text").cast(pa.binary()).to_pylist()):
+                for s in make(texts):
+                    if not len(s):
+                        continue
+                    f = often[(s >> shift).astype(np.int64)]
+                    got, before = signatures(s, f, percent)
+                    sigs.append(got)
+                    packed.append((len(s) << 32) + (min(int((~f).sum()), 0xFFFF) << 16) + np.minimum(before, 0xFFFF).astype(np.int64))
+                    keys.append(signed(xxhash.xxh3_64_intdigest(s.tobytes())))
+                    size += len(got)
+                    if size > 200_000:
+                        yield rows(sigs, packed, keys)
+                        sigs, packed, keys, size = [], [], [], 0
         if sigs:
-            yield rows(sigs, keys, ns, rares)
+            yield rows(sigs, packed, keys)
 
     return run
 
@@ -184,9 +253,10 @@ def _sets(width: int):
     def run(batches):
         make = Shingler(width)
         for batch in batches:
-            sets = [make(t) for t in batch.column("text").cast(pa.binary()).to_pylist()]
-            keys = [np.uint64(xxhash.xxh3_64_intdigest(s.tobytes())).astype(np.int64) for s in sets]
-            yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array([s.tobytes() for s in sets], pa.binary())], ["key", "tokens"])
+            for _, texts in in_pieces(batch.column("text").cast(pa.binary()).to_pylist()):
+                sets = make(texts)
+                keys = [signed(xxhash.xxh3_64_intdigest(s.tobytes())) for s in sets]
+                yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array([s.tobytes() for s in sets], pa.binary())], ["key", "tokens"])
 
     return run
 
@@ -208,14 +278,14 @@ def _verify(percent: int):
 
 
 def link(docs: DataFrame, width: int = 4, percent: int = 85) -> DataFrame:
-    """doc_id, n_shingles, component_id, n_links: links between classes of different sets that were verified and hold.
+    """doc_id, n_shingles, component_id, n_verified: links to other classes that were verified; more may follow from the component.
 
     Two documents link when 100 * |intersection| >= percent * |union| of their shingle sets.
     """
     spark, scratch = docs.sparkSession, Scratch(docs.sparkSession)
     d = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     n_docs = d.count()
-    cells = min(max(1 << max(1, n_docs).bit_length(), CELLS[0]), CELLS[1])
+    cells = min(max(1 << max(1, 64 * n_docs).bit_length(), CELLS[0]), CELLS[1])
     seen = scratch.save(d.mapInArrow(_profile(width, cells), "doc_id long, n long, key long, check long, chunk int, cells binary"), "profile")
     profile = seen.where("chunk is null").select("doc_id", "n", "key", "check")
     bits = spark.sparkContext.broadcast(frequency_bits(seen.where("chunk is not null"), cells))  # at most CELLS[1] / 8 bytes
@@ -224,22 +294,41 @@ def link(docs: DataFrame, width: int = 4, percent: int = 85) -> DataFrame:
     if classes.where("c0 <> c1").limit(1).count():
         raise ArithmeticError("two different sets have one 64-bit key; hash with another seed")
 
-    sigs = d.mapInArrow(_signatures(width, percent, cells, bits), "sig long, key long, n int, rare int")
+    sigs = scratch.save(d.mapInArrow(_signatures(width, percent, cells, bits), "sig long, key long, np long"), "signatures")
     lists = sigs.groupBy("sig").agg(F.min("key").alias("k0"), F.max("key").alias("k1")).where("k0 <> k1").select(F.col("sig").alias("_s"))
-    sigs = scratch.save(sigs.join(lists, F.col("sig") == F.col("_s"), "left_semi").distinct(), "lists")
-
-    wanted = sigs.select("key").distinct().join(classes.select("key", "rep"), "key").select(F.col("rep").alias("_r"))
-    chosen = small(scratch.save(wanted, "wanted"))
-    sets = d.join(chosen, F.col("doc_id") == F.col("_r"), "left_semi").mapInArrow(_sets(width), "key long, tokens binary")
-    sets = scratch.save(sets.dropDuplicates(["key"]), "sets")
+    every = sigs
+    sigs = sigs.join(lists, F.col("sig") == F.col("_s"), "left_semi").distinct()
+    part = lambda bits, mask: F.shiftright("np", bits).bitwiseAND(F.lit(mask)).cast("int")
+    sigs = sigs.select("sig", "key", part(32, 0x7FFFFFFF).alias("n"), part(16, 0xFFFF).alias("rare"), part(0, 0xFFFF).alias("place"))
+    own = F.floor((percent * 2 * F.col("n") + 99 + percent) / (100 + percent))
+    sigs = scratch.save(sigs.withColumn("light", F.col("n") - F.col("place") >= own), "lists")
+
+    scratch.drop(every)
+    scratch.sweep()
+    rep_of = classes.select("key", F.col("rep").alias("_r"))
+    have = spark.createDataFrame([], "key long, tokens binary")
 
     def verified(pairs: DataFrame, name: str) -> DataFrame:
-        """Pairs of classes (a, b) that link. The less frequent side is joined first, its tokens travel with it."""
-        p = pairs.join(sets.select(F.col("key").alias("b"), F.col("tokens").alias("tb")), "b")
-        p = p.join(sets.select(F.col("key").alias("a"), F.col("tokens").alias("ta")), "a")
-        return scratch.save(p.select("a", "b", "ta", "tb").mapInArrow(_verify(percent), "a long, b long"), name)
-
-    fits = (F.least("n", "pn") * 100 >= F.greatest("n", "pn") * percent)
+        """Pairs of classes (a, b) that link. Only texts that occur in pairs are read again for their tokens, each once."""
+        nonlocal have
+        asked = pairs.select(F.col("a").alias("key")).unionByName(pairs.select(F.col("b").alias("key"))).distinct()
+        asked = asked.join(have.select("key"), "key", "left_anti").join(rep_of, "key").select("_r")
+        asked = small(scratch.save(asked, "asked"))
+        new = d.join(asked, F.col("doc_id") == F.col("_r"), "left_semi").mapInArrow(_sets(width), "key long, tokens binary")
+        have = have.unionByName(scratch.save(new, "sets"))
+
+        def side(key: str, tokens: str) -> DataFrame:
+            """Tokens of the classes on one side of the pairs; others are left out before anything is shuffled."""
+            these = small(pairs.select(F.col(key).alias("key")).distinct())
+            return have.join(these, "key", "left_semi").select(F.col("key").alias(key), F.col("tokens").alias(tokens))
+
+        p = pairs.join(side("b", "tb"), "b").join(side("a", "ta"), "a")
+        found = scratch.save(p.select("a", "b", "ta", "tb").mapInArrow(_verify(percent), "a long, b long").distinct(), name)
+        scratch.sweep()
+        return found
+
+    overlap = F.floor((percent * (F.col("n") + F.col("pn")) + 99 + percent) / (100 + percent))
+    fits = (F.col("n") - F.col("place") >= overlap) & (F.col("pn") - F.col("pplace") >= overlap)
     none = spark.createDataFrame([], "a long, b long")
     links, met, pivots = none, none, 1
     open_lists = sigs.withColumn("comp", F.col("key"))
@@ -248,29 +337,30 @@ def link(docs: DataFrame, width: int = 4, percent: int = 85) -> DataFrame:
         round_no += 1
         # The filter on the rank lets Spark limit every list before the shuffle, so a long one is no task of its own.
         top = Window.partitionBy("sig").orderBy("rare", F.col("n").desc(), "key")
-        best = open_lists.withColumn("_o", F.row_number().over(top)).where(F.col("_o") <= pivots)
-        best = best.select(F.col("sig").alias("_s"), F.col("key").alias("pk"), F.col("n").alias("pn"), F.col("comp").alias("pc"))
-        pairs = open_lists.join(best, F.col("sig") == F.col("_s")).where((F.col("comp") != F.col("pc")) & fits)
+        best = open_lists.where("light").withColumn("_o", F.row_number().over(top)).where(F.col("_o") <= pivots)
+        best = best.select(F.col("sig").alias("_s"), F.col("key").alias("pk"), F.col("n").alias("pn"), F.col("place").alias("pplace"), F.col("comp").alias("pc"))
+        pairs = open_lists.join(best, (F.col("sig") == F.col("_s")) & (F.col("comp") != F.col("pc")) & fits)
         pairs = pairs.select(F.least("pk", "key").alias("a"), F.greatest("pk", "key").alias("b")).distinct()
         pairs = scratch.save(pairs.join(met, ["a", "b"], "left_anti"), f"pairs{round_no}")
         met = met.unionByName(pairs)
         found = verified(pairs, f"links{round_no}")
         links = links.unionByName(found)
-        comp = connected_components(links, scratch)
+        if round_no == 1 or found.head(1):
+            comp = connected_components(links, scratch)
         open_lists = sigs.join(small(comp), "key", "left").withColumn("comp", F.coalesce("comp", "key"))
-        sizes = open_lists.groupBy("sig").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1"), F.count(F.lit(1)).alias("size"))
+        sizes = open_lists.groupBy("sig").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1"), F.sum(F.col("light").cast("int")).alias("size"))
         sizes = sizes.where((F.col("c0") != F.col("c1")) & (F.col("size") > pivots)).select(F.col("sig").alias("_s"))
         open_lists = scratch.save(open_lists.join(sizes, F.col("sig") == F.col("_s"), "left_semi"), f"open{round_no}")
         if not open_lists.head(1):
             break
         pivots *= 16
 
-    both = links.select(F.col("a").alias("key")).unionByName(links.select(F.col("b").alias("key"))).groupBy("key").agg(F.count(F.lit(1)).alias("n_links"))
+    ends = links.select(F.col("a").alias("key")).unionByName(links.select(F.col("b").alias("key"))).groupBy("key").agg(F.count(F.lit(1)).alias("n_verified"))
     rep = classes.select("key", "rep")
-    comp = comp.join(rep, "key").withColumn("component_id", F.min("rep").over(Window.partitionBy("comp"))).select("key", "component_id").join(both, "key", "left")
-    rep = rep.join(comp, "key", "left").select("key", F.coalesce("component_id", "rep").alias("component_id"), F.coalesce("n_links", F.lit(0)).alias("n_links"))
+    comp = comp.join(rep, "key").withColumn("component_id", F.min("rep").over(Window.partitionBy("comp"))).select("key", "component_id").join(ends, "key", "left")
+    rep = rep.join(comp, "key", "left").select("key", F.coalesce("component_id", "rep").alias("component_id"), F.coalesce("n_verified", F.lit(0)).alias("n_verified"))
     out = profile.join(rep, "key", "left")
     return out.select(
         "doc_id", F.col("n").alias("n_shingles"),
-        F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"), F.coalesce("n_links", F.lit(0)).alias("n_links"),
+        F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"), F.coalesce("n_verified", F.lit(0)).alias("n_verified"),
     )
