@@ -22,6 +22,7 @@ import sys
 import tempfile
 import unicodedata
 from collections import Counter
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -29,10 +30,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 #: Words that the lexicon holds at most; others are merged, with the same result.
-LEXICON_WORDS = 1 << 17
+LEXICON_WORDS = 80_000
 
 # Unicode White_Space.
-SPACES = "\x09-\x0d\x20\x85\xa0  -     　"
+SPACES = "\x09-\x0d\x20\x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
 
 
 def _ranges(major: str) -> str:
@@ -80,6 +81,7 @@ class Vocabulary:
         self.ids: dict[str, int] = model["vocab"]
         self.special = {t["content"]: t["id"] for t in spec["added_tokens"]}
         self.names = {i: t for t, i in self.ids.items()} | {i: t for t, i in self.special.items()}
+        self.written = {t: str(i) for t, i in self.ids.items()}
         self.end = model["end_of_word_suffix"]
         pairs = (tuple(m.split(" ")) if isinstance(m, str) else tuple(m) for m in model["merges"])
         self.ranks = {p: k for k, p in enumerate(pairs)}
@@ -92,17 +94,29 @@ class Vocabulary:
             return cls(json.load(f))
 
     def merge(self, word: str) -> list[int]:
+        """Ids of a word by exact merging."""
+        return [self.ids[t] for t in self.tokens(word)]
+
+    def tokens(self, word: str) -> list[str]:
         """Exact merging: always the pair of lowest rank, leftmost first; a heap keeps long words near-linear."""
         parts: list[str | None] = [self.symbols[b] for b in word.encode("utf-8", "surrogatepass")]
         parts[-1] += self.end
         ranks = self.ranks
         if len(parts) < 48:
-            while len(parts) > 1:
-                best, at = min((ranks.get(p, 1 << 30), i) for i, p in enumerate(zip(parts, parts[1:])))
-                if best == 1 << 30:
+            never = 1 << 30
+            near = [ranks.get(p, never) for p in zip(parts, parts[1:])]
+            while near:
+                best = min(near)
+                if best == never:
                     break
+                at = near.index(best)
                 parts[at : at + 2] = [parts[at] + parts[at + 1]]
-            return [self.ids[p] for p in parts]
+                del near[at]
+                if at:
+                    near[at - 1] = ranks.get((parts[at - 1], parts[at]), never)
+                if at < len(near):
+                    near[at] = ranks.get((parts[at], parts[at + 1]), never)
+            return parts
         after, before = list(range(1, len(parts) + 1)), list(range(-1, len(parts) - 1))
         heap = [(ranks[p], i, p) for i, p in enumerate(zip(parts, parts[1:])) if p in ranks]
         heapq.heapify(heap)
@@ -120,7 +134,7 @@ class Vocabulary:
                 right = after[left] if left >= 0 else len(parts)
                 if right < len(parts) and (q := (parts[left], parts[right])) in ranks:
                     heapq.heappush(heap, (ranks[q], left, q))
-        return [self.ids[p] for p in parts if p is not None]
+        return [p for p in parts if p is not None]
 
 
 class Lexicon:
@@ -178,9 +192,9 @@ class Lexicon:
                 passed += below[t]
         ids = [entries[w] for _, w in words]
         return cls({
-            "arcs": np.array(keys, np.int64), "targets": np.array(targets, np.int64), "outputs": np.array(outputs, np.int64),
+            "arcs": np.array(keys, np.int32 if len(states) < 1 << 23 else np.int64), "targets": np.array(targets, np.int32), "outputs": np.array(outputs, np.int32),
             "final": np.array([states[k][0] for k in order], np.int8),
-            "offsets": np.cumsum([0, *map(len, ids)]).astype(np.int64), "ids": np.array([i for x in ids for i in x], np.int64),
+            "offsets": np.cumsum([0, *map(len, ids)]).astype(np.int32), "ids": np.array([i for x in ids for i in x], np.int32),
         })
 
     def dump(self) -> bytes:
@@ -216,7 +230,7 @@ class Lexicon:
             live = live[sizes[live] > step]
             if not len(live):
                 break
-            key = state[live] * 256 + text[starts[live] + step]
+            key = (state[live] * 256 + text[starts[live] + step]).astype(self.arcs.dtype)
             arc = np.searchsorted(self.arcs, key)
             arc[arc == len(self.arcs)] = 0
             found = self.arcs[arc] == key
@@ -233,20 +247,34 @@ def _texts(batch: pa.RecordBatch, name: str) -> list[str]:
     return ["" if t is None else t for t in batch.column(name).to_pylist()]
 
 
+def pieces(text: str) -> list[str]:
+    """A text cut at white space, which no word crosses."""
+    if _CONTROL.search(text):  # split() also cuts at these, which are no white space here
+        return [x for x in _SPACE.split(text) if x]
+    return text.split()
+
+
+_CONTROL = re.compile("[\x1c-\x1f]")
+_SPACE = re.compile(f"[{SPACES}]+")
+
+
 def _counter(pattern: str):
     def run(batches):
         find, total = re.compile(pattern).findall, Counter()
 
         def rows():
-            out = pa.RecordBatch.from_arrays([pa.array(list(total), pa.string()), pa.array(list(total.values()), pa.int64())], ["word", "n"])
+            words = Counter()
+            for piece, n in total.items():
+                for w in find(normal(piece)):
+                    words[w] += n
             total.clear()
-            return out
+            return pa.RecordBatch.from_arrays([pa.array(list(words), pa.string()), pa.array(list(words.values()), pa.int64())], ["word", "n"])
 
-        for batch in batches:
+        for batch in _slices(batches):
             for text in _texts(batch, "text"):
-                total.update(find(normal(text)))
-            if len(total) > 500_000:
-                yield rows()
+                total.update(pieces(text))
+                if len(total) > 200_000:
+                    yield rows()
         if total:
             yield rows()
 
@@ -260,24 +288,36 @@ def frequent_words(docs: DataFrame, limit: int = LEXICON_WORDS) -> list[str]:
     return [r.word for r in top.select("word").toLocalIterator()]
 
 
-class _Encoder(dict):
-    """Word to (ids, tokens) as joined text. Filled from the lexicon and by merging; emptied when it grows."""
+class _Encoder:
+    """Pieces of text to (ids, tokens) as joined text. Filled from the lexicon and by merging; emptied when it grows."""
 
-    def __init__(self, vocabulary: Vocabulary, lexicon: Lexicon | None):
-        super().__init__()
-        self.vocabulary, self.lexicon, self.tokens = vocabulary, lexicon, {}
+    def __init__(self, vocabulary: Vocabulary, lexicon: Lexicon | None, pattern: str):
+        self.vocabulary, self.lexicon, self.find = vocabulary, lexicon, re.compile(pattern).findall
+        self.ids: dict[str, str] = {}
+        self.tokens: dict[str, str] = {}
 
-    def prepare(self, words: set[str]) -> None:
-        if len(self) > 400_000:
-            self.clear()
+    def prepare(self, wanted: set[str]) -> None:
+        """Afterwards every wanted piece is known."""
+        if len(self.ids) > 300_000:
+            self.ids.clear()
             self.tokens.clear()
-        new = [w for w in words if w not in self]
-        place = self.lexicon.look_up([w.encode("utf-8", "surrogatepass") for w in new]) if self.lexicon else [-1] * len(new)
-        name, merge = self.vocabulary.names, self.vocabulary.merge
-        for w, p in zip(new, place):
-            ids = self.lexicon.ids[self.lexicon.offsets[p] : self.lexicon.offsets[p + 1]].tolist() if p >= 0 else merge(w)
-            self[w] = " ".join(map(str, ids))
-            self.tokens[w] = " ".join([name[i] for i in ids])
+        find, name, number, merge = self.find, self.vocabulary.names, self.vocabulary.written, self.vocabulary.tokens
+        new = {p: find(normal(p)) for p in wanted if p not in self.ids}
+        words = list({w for ws in new.values() for w in ws})
+        place = self.lexicon.look_up([w.encode("utf-8", "surrogatepass") for w in words]).tolist() if self.lexicon else [-1] * len(words)
+        ids_of, tokens_of = {}, {}
+        ids_at, begins = (self.lexicon.ids, self.lexicon.offsets) if self.lexicon else (None, None)
+        for w, p in zip(words, place):
+            parts = [name[i] for i in ids_at[begins[p] : begins[p + 1]].tolist()] if p >= 0 else merge(w)
+            if len(parts) == 1:
+                ids_of[w], tokens_of[w] = number[parts[0]], parts[0]
+            else:
+                ids_of[w], tokens_of[w] = " ".join([number[t] for t in parts]), " ".join(parts)
+        for p, ws in new.items():
+            if len(ws) == 1:
+                self.ids[p], self.tokens[p] = ids_of[ws[0]], tokens_of[ws[0]]
+            else:
+                self.ids[p], self.tokens[p] = " ".join([ids_of[w] for w in ws]), " ".join([tokens_of[w] for w in ws])
 
 
 _open: dict[str, Vocabulary | Lexicon] = {}
@@ -295,6 +335,16 @@ def _mapped(data: bytes, name: str) -> Lexicon:
     return _open[name]
 
 
+#: Rows that are held as Python strings at once.
+ROWS = 256
+
+
+def _slices(batches) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        for lo in range(0, batch.num_rows, ROWS):
+            yield batch.slice(lo, ROWS)
+
+
 def _encoder(vocabulary_json, lexicon_bytes, pattern: str, keep_ids: bool):
     """For mapInArrow; the first two arguments are broadcasts."""
     digest = hashlib.sha256
@@ -302,15 +352,12 @@ def _encoder(vocabulary_json, lexicon_bytes, pattern: str, keep_ids: bool):
     def run(batches):
         vocabulary = Vocabulary(json.loads(vocabulary_json.value))
         data = lexicon_bytes.value
-        encoder = _Encoder(vocabulary, _mapped(data, digest(data).hexdigest()[:16]) if data else None)
-        find, cut = re.compile(pattern).findall, vocabulary.split_special.split
-        special = {t: (str(i), t) for t, i in vocabulary.special.items()}
-        for batch in batches:
-            texts, parts = _texts(batch, "text"), []
-            for t in texts:
-                parts.append([(p, None) if p in special else (None, find(normal(p))) for p in cut(t) if p] if "<|" in t else [(None, find(normal(t)))])
-            encoder.prepare({w for doc in parts for _, ws in doc if ws for w in ws})
+        encoder = _Encoder(vocabulary, _mapped(data, digest(data).hexdigest()[:16]) if data else None, pattern)
+        cut, special = vocabulary.split_special.split, {t: (str(i), t) for t, i in vocabulary.special.items()}
+        for batch in _slices(batches):
             n, ids_out, ids_sha, text_sha = [], [], [], []
+            parts = [[(p, None) if p in special else (None, pieces(p)) for p in cut(t) if p] if "<|" in t else [(None, pieces(t))] for t in _texts(batch, "text")]
+            encoder.prepare({w for doc in parts for _, ws in doc if ws for w in ws})
             for doc in parts:
                 ids, tokens = [], []
                 for mark, ws in doc:
@@ -318,7 +365,7 @@ def _encoder(vocabulary_json, lexicon_bytes, pattern: str, keep_ids: bool):
                         ids.append(special[mark][0])
                         tokens.append(special[mark][1])
                     elif ws:
-                        ids.append(" ".join(map(encoder.__getitem__, ws)))
+                        ids.append(" ".join(map(encoder.ids.__getitem__, ws)))
                         tokens.append(" ".join(map(encoder.tokens.__getitem__, ws)))
                 joined = " ".join(ids)
                 n.append(joined.count(" ") + 1 if joined else 0)
