@@ -27,8 +27,8 @@ STEPS = 3
 LEAST_ROWS = 50
 #: Statistics of the vector; each has a floor on its spread, in its own units, since most clean texts agree exactly in some.
 SPREAD = {"x_len": 0.25, "x_sym": 0.06, "x_dup": 0.08, "x_rep": 0.10, "x_upper": 0.06, "x_mark": 0.08}
-#: Squared distance that a clean text hardly reaches: far beyond the 0.9999 quantile of chi-square with 6 degrees (27.9), as texts have heavier tails.
-CUT = 60.0
+#: Squared distance that a clean text hardly reaches: chi-square with 6 degrees exceeds it in 1.6 of 100,000 cases (0.9999 quantile: 27.9; 0.99998: 31.5). The floors allow for heavier tails.
+CUT = 32.0
 #: Squared distances are counted on a grid of this many cells for each doubling, to find exact quantiles of cells.
 GRID = 16
 

@@ -246,6 +246,14 @@ def test_quality_verdicts(spark):
     assert sum(good) >= 0.97 * len(good) and sum(bad) <= 0.6 * len(bad)
 
 
+def test_quality_cut_rejects_labelled_junk(spark):
+    d = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    labels = {r.doc_id: r.quality for r in spark.read.parquet("/root/testdata/sf0.01/labels.parquet").collect()}
+    got = [r for r in rows(outliers.rate(d)) if r["doc_id"] in labels and not r["base_failed"]]
+    good, bad = [r["kept"] for r in got if labels[r["doc_id"]] == 1], [r["kept"] for r in got if labels[r["doc_id"]] == 0]
+    assert sum(good) >= 0.99 * len(good) and sum(bad) <= 0.05 * len(bad)
+
+
 def test_robust_estimate_resists_outliers(spark):
     import numpy as np
 
