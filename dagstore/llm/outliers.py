@@ -2,9 +2,10 @@
 
 Every text gives counts, and these a vector of transformed statistics. For each language and
 source, location and scatter are estimated on the half of the documents that lie closest together:
-from robust starting values, C-steps alternate a Mahalanobis distance with a new mean and
-covariance of the closest `SUPPORT` share. A document is rejected if its distance from its group's
-estimate is above the cut. Groups of fewer than `LEAST_ROWS` documents take their language's
+from several fixed starting values, C-steps alternate a Mahalanobis distance with a new mean and
+covariance of the closest half, until the determinant stops falling; the smallest one of all starts
+counts. So up to almost half of a group may be junk, copies or not. A document is rejected if its
+distance from its group's estimate is above the cut. Groups of fewer than `LEAST_ROWS` documents take their language's
 estimate, and languages that small the one for all. All of it is DataFrame code; the group tables
 that are joined back are aggregates, and are broadcast only after their size was checked.
 
@@ -22,15 +23,19 @@ from pyspark.sql.window import Window
 from ..scratch import Scratch
 from .common import positions, small, words
 
-SUPPORT = 0.75
-STEPS = 3
 LEAST_ROWS = 50
+#: A start ends when a C-step lowers the logarithm of the determinant by less than this.
+FALL = 1e-3
+#: Starts: coordinate-wise medians with spreads from absolute deviations, and each of these quantiles with the floors as spread.
+QUARTILES = (0.25, 0.5, 0.75)
 #: Statistics of the vector; each has a floor on its spread, in its own units, since most clean texts agree exactly in some.
 SPREAD = {"x_len": 0.25, "x_sym": 0.06, "x_dup": 0.08, "x_rep": 0.10, "x_upper": 0.06, "x_mark": 0.08}
 #: Squared distance that a clean text hardly reaches: chi-square with 6 degrees exceeds it in 1.6 of 100,000 cases (0.9999 quantile: 27.9; 0.99998: 31.5). The floors allow for heavier tails.
 CUT = 32.0
-#: Squared distances are counted on a grid of this many cells for each doubling, to find exact quantiles of cells.
-GRID = 16
+#: Squared distances are counted on a grid of this many cells for each doubling; of the cell in which the half ends, each document counts with a fraction.
+GRID = 64
+#: What makes the covariance of the closest half of normal vectors consistent: 0.5 / P(chi-square with 8 degrees <= median of that with 6).
+CONSISTENT = 1.785
 
 
 def with_counts(docs: DataFrame) -> DataFrame:
@@ -77,13 +82,14 @@ AXES = tuple(SPREAD)
 
 
 def moments(df: DataFrame, keys: list[str]) -> DataFrame:
-    """Mean and covariance of each group as m_<axis> and c_<axis>_<axis>, floors added on the diagonal."""
-    aggs = [F.count(F.lit(1)).alias("n"), *(F.avg(a).alias(f"m_{a}") for a in AXES)]
-    for i, a in enumerate(AXES):
-        for b in AXES[i:]:
-            c = F.coalesce(F.covar_pop(a, b), F.lit(0.0))
-            aggs.append((c + F.lit(SPREAD[a] ** 2) if a == b else c).alias(f"c_{a}_{b}"))
-    return df.groupBy(*keys).agg(*aggs)
+    """Mean and consistent covariance of each group's rows weighted by `_u`, as m_<axis> and c_<axis>_<axis>, floors added on the diagonal."""
+    u = F.col("_u")
+    aggs = [F.sum(u).alias("_n"), *(F.sum(u * F.col(a)).alias(f"m_{a}") for a in AXES)]
+    pairs = [(a, b) for i, a in enumerate(AXES) for b in AXES[i:]]
+    g = df.groupBy(*keys).agg(*aggs, *(F.sum(u * F.col(a) * F.col(b)).alias(f"c_{a}_{b}") for a, b in pairs))
+    g = g.withColumns({f"m_{a}": F.col(f"m_{a}") / F.col("_n") for a in AXES})
+    c = {(a, b): F.lit(CONSISTENT) * (F.col(f"c_{a}_{b}") / F.col("_n") - F.col(f"m_{a}") * F.col(f"m_{b}")) for a, b in pairs}
+    return g.withColumns({f"c_{a}_{b}": F.greatest(x, F.lit(0.0)) + F.lit(SPREAD[a] ** 2) if a == b else x for (a, b), x in c.items()}).drop("_n")
 
 
 def with_whitening(g: DataFrame) -> DataFrame:
@@ -117,27 +123,53 @@ def _on(a: DataFrame, b: DataFrame, keys: list[str]) -> DataFrame:
     return a.join(small(b), [a[k].eqNullSafe(b[f"_k_{k}"]) for k in keys], "left").drop(*(f"_k_{k}" for k in keys))
 
 
-def estimate(vectors: DataFrame, keys: list[str], scratch: Scratch, steps: int = STEPS) -> DataFrame:
-    """m_, w_ and n by group: minimum-covariance-determinant estimates of the rows of `vectors`."""
-    # Start: coordinate-wise medians, with spreads from the medians of absolute deviations.
-    med = vectors.groupBy(*keys).agg(F.count(F.lit(1)).alias("n"), *(F.percentile_approx(a, 0.5, 1000).alias(f"m_{a}") for a in AXES))
-    med = scratch.save(med, "medians")
-    dev = _on(vectors, med, keys).groupBy(*keys).agg(*(F.percentile_approx(F.abs(F.col(a) - F.col(f"m_{a}")), 0.5, 1000).alias(f"s_{a}") for a in AXES))
-    g = _on(med, dev, keys)
+def _starts(vectors: DataFrame, keys: list[str], scratch: Scratch) -> DataFrame:
+    """start, m_ and w_ by group: where C-steps begin."""
+    quartiles = [F.percentile_approx(a, list(QUARTILES), 1000).alias(f"q_{a}") for a in AXES]
+    q = scratch.save(vectors.groupBy(*keys).agg(*quartiles), "quartiles")
+    off = [F.percentile_approx(F.abs(F.col(a) - F.col(f"q_{a}")[1]), 0.5, 1000).alias(f"s_{a}") for a in AXES]
+    g = _on(q, _on(vectors, q, keys).groupBy(*keys).agg(*off), keys)
+    g = g.withColumn("start", F.explode(F.array(*map(F.lit, range(1 + len(QUARTILES))))))
+    first = F.col("start") == 0
     for i, a in enumerate(AXES):
+        g = g.withColumn(f"m_{a}", F.when(first, F.col(f"q_{a}")[1]).otherwise(F.element_at(f"q_{a}", F.greatest(F.col("start"), F.lit(1)))))
         for b in AXES[i:]:
-            g = g.withColumn(f"c_{a}_{b}", F.pow(1.4826 * F.col(f"s_{a}"), 2) + F.lit(SPREAD[a] ** 2) if a == b else F.lit(0.0))
-    g = scratch.save(with_whitening(g.drop(*(f"s_{a}" for a in AXES))), "start")
+            g = g.withColumn(f"c_{a}_{b}", F.when(first, F.pow(1.4826 * F.col(f"s_{a}"), 2)).otherwise(0.0) + F.lit(SPREAD[a] ** 2) if a == b else F.lit(0.0))
+    return scratch.save(with_whitening(g.drop(*(f"{x}_{a}" for a in AXES for x in "qs"))), "starts")
+
+
+def estimate(vectors: DataFrame, keys: list[str], scratch: Scratch) -> DataFrame:
+    """m_, w_ and n (all rows) by group: minimum-covariance-determinant estimates of the rows of `vectors`."""
     vectors = vectors.select(*keys, *AXES)
-    for k in range(steps):
-        d = distance(_on(vectors, g.drop("n"), keys)).withColumn("cell", F.floor(F.log2(F.col("d2") + 1e-6) * GRID).cast("int"))
-        cells = d.groupBy(*keys, "cell").agg(F.count(F.lit(1)).alias("k"))
-        up_to = Window.partitionBy(*keys).orderBy("cell")  # grid cells, not documents
-        cells = cells.withColumn("sum", F.sum("k").over(up_to)).withColumn("all", F.sum("k").over(Window.partitionBy(*keys)))
-        bound = cells.where(F.col("sum") >= SUPPORT * F.col("all")).groupBy(*keys).agg(F.min("cell").alias("bound"))
-        near = _on(d, scratch.save(bound, f"bound{k}"), keys).where("cell <= bound")
-        g = scratch.save(with_whitening(moments(near, keys)), f"step{k}")
-    return g
+    sizes = vectors.groupBy(*keys).agg(F.count(F.lit(1)).alias("n"))
+    g = _starts(vectors, keys, scratch).withColumn("_was", F.lit(float("inf")))
+    by, states = [*keys, "start"], []
+    while True:
+        active = small(g.select(*(F.col(k).alias(f"_k_{k}") for k in keys), *(c for c in g.columns if c not in (*keys, "_was", "_det"))))
+        d = vectors.join(active, [vectors[k].eqNullSafe(active[f"_k_{k}"]) for k in keys]).drop(*(f"_k_{k}" for k in keys))
+        d = distance(d).withColumn("cell", F.floor(F.log2(F.col("d2") + 1e-6) * GRID).cast("int"))
+        cells = d.groupBy(*by, "cell").agg(F.count(F.lit(1)).alias("k"))
+        up_to = Window.partitionBy(*by).orderBy("cell")  # grid cells, not documents
+        half = F.floor((F.sum("k").over(Window.partitionBy(*by)) + len(AXES) + 1) / 2)
+        cells = cells.withColumn("sum", F.sum("k").over(up_to)).withColumn("half", half)
+        # The cell in which the half ends, and the share of it that still belongs to the half; groups too small for that count whole.
+        last = cells.where(F.col("sum") >= F.col("half"))
+        bound = last.groupBy(*by).agg(F.min(F.struct("cell", ((F.col("half") - F.col("sum") + F.col("k")) / F.col("k")).alias("part"))).alias("_b")).select(*by, "_b.*")
+        bound = scratch.save(bound.withColumnRenamed("cell", "bound"), "bound")
+        near = _on(d, bound, by).withColumn("_u", F.when(F.col("bound").isNull() | (F.col("cell") < F.col("bound")), 1.0).when(F.col("cell") == F.col("bound"), F.col("part")))
+        step = with_whitening(moments(near.where("_u > 0"), by))
+        step = step.withColumn("_det", sum((-2 * F.log(f"w_{i}_{i}") for i in range(len(AXES))), F.lit(0.0)))
+        step = scratch.save(_on(step, g.select(*by, "_was"), by), "step")
+        states.append(step.drop("_was"))
+        g = scratch.save(step.where(F.col("_det") < F.col("_was") - FALL).drop("_was").withColumn("_was", F.col("_det")), "falling")
+        if not g.head(1):
+            break
+    every = states[0]
+    for s in states[1:]:
+        every = every.unionByName(s)
+    params = [c for c in every.columns if c.startswith(("m_", "w_"))]
+    best = every.groupBy(*keys).agg(F.min_by(F.struct(*params), F.struct("_det", "start")).alias("_best")).select(*keys, "_best.*")
+    return scratch.save(_on(best, sizes, keys), "estimates")
 
 
 def fit(counted: DataFrame, scratch: Scratch) -> DataFrame:
@@ -154,8 +186,8 @@ def fit(counted: DataFrame, scratch: Scratch) -> DataFrame:
     params = [*(f"m_{a}" for a in AXES), *(f"w_{i}_{j}" for i in range(len(AXES)) for j in range(i + 1))]
     tag = lambda df, t: df.select(*(c for c in ("lang", "source") if c in df.columns), F.col("n").alias(f"{t}n"), *(F.col(p).alias(t + p) for p in params))
     g = _on(_on(_on(sizes, tag(group, "a"), ["lang", "source"]), tag(lang, "b"), ["lang"]), tag(whole, "c"), [])
-    first = F.col("an") >= LEAST_ROWS * SUPPORT
-    second = F.col("bn") >= LEAST_ROWS * SUPPORT
+    first = F.col("an") >= LEAST_ROWS
+    second = F.col("bn") >= LEAST_ROWS
     pick = lambda p: F.when(first, F.col("a" + p)).when(second, F.col("b" + p)).otherwise(F.col("c" + p)).alias(p)
     return scratch.save(g.select("lang", "source", *map(pick, params)), "params")
 

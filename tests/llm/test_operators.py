@@ -267,6 +267,23 @@ def test_robust_estimate_resists_outliers(spark):
     assert all(abs(g[f"m_{a}"]) < 0.1 for a in outliers.AXES)
 
 
+def test_robust_estimate_resists_copies_of_junk(spark):
+    import numpy as np
+
+    from dagstore.scratch import Scratch
+
+    r, data = np.random.default_rng(4), []
+    for k, share in enumerate((0.3, 0.38, 0.45)):
+        x = r.normal(0, 0.04, (600, len(outliers.AXES)))
+        x[: int(600 * share)] = 0.4  # all alike: "***" after every word, say
+        data += [("en", f"s{k}", i < int(600 * share), *map(float, v)) for i, v in enumerate(x)]
+    df = spark.createDataFrame(data, "lang string, source string, junk boolean, " + ", ".join(f"{a} double" for a in outliers.AXES))
+    g = outliers.estimate(df, ["lang", "source"], Scratch(spark)).drop("n")
+    got = outliers.distance(df.join(F.broadcast(g), ["lang", "source"])).groupBy("junk").agg(F.min("d2"), F.max("d2")).collect()
+    low, high = {x[0]: x[1] for x in got}, {x[0]: x[2] for x in got}
+    assert low[True] > outliers.CUT > high[False]
+
+
 # similarity join
 
 
