@@ -25,8 +25,11 @@ def keep_good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def one_of_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of linked or equal documents the one with the smallest doc_id stays; texts without words all stay."""
-    linked = Scratch(spark).save(jaccard_join.link(docs), "linked")
+    """Of each group of linked or equal documents the one with the smallest doc_id stays; texts without words all stay.
+
+    Documents link from a Jaccard similarity of 0.8 of their five-word shingles on; 4 and 0.85 are the contract of op7 alone.
+    """
+    linked = Scratch(spark).save(jaccard_join.link(docs, width=5, percent=80), "linked")
     gone = linked.where((F.col("n_shingles") > 0) & (F.col("doc_id") != F.col("component_id"))).select(F.col("doc_id").alias("_gone"))
     return docs.join(common.small(gone), F.col("doc_id") == F.col("_gone"), "left_anti")
 

@@ -54,6 +54,16 @@ def test_dedup_stage(stages):
     assert ids(stages[3]) == Counter(want) and not any(i >= 900000 for i in want if i - 900000 in dict(rows))
 
 
+def test_dedup_stage_takes_five_words_and_a_similarity_of_80_percent(spark, sf):
+    rows = []
+    for k in range(12):  # 200 words with 4 spread replacements: 176/216 of five words, 181/213 of four
+        w = [f"w{k}x{i}" for i in range(200)]
+        rows += [(2 * k, " ".join(w)), (2 * k + 1, " ".join(f"new{i}" if i in (40, 80, 120, 160) else x for i, x in enumerate(w)))]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    want = {c for _, _, c in brute_components(rows, width=5, percent=80)}
+    assert len(want) == 12 and ids(corpus_pipeline.one_of_near_duplicates(spark, docs, sf)) == Counter(want)
+
+
 def test_mix_stage(stages):
     want = {r.doc_id: r.copies for r in mixing.mix(stages[3]).where("copies > 0").select("doc_id", "copies").collect()}
     assert ids(stages[4]) == Counter(want)
