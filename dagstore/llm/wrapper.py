@@ -1,11 +1,11 @@
 """HTML extraction by wrapper induction.
 
 Pages of one host are parsed into DOM trees, in which runs of equal siblings are one repeated node.
-A bounded sample of each host's pages is aligned by simple tree matching; nodes that align and
-carry the same text in nearly all of them become the host's template, nodes whose text varies
-become slots. A page's content is the text of its slots within the main region, without blocks
-that the template holds and without elements that never are content (menus, forms, scripts,
-notices, adverts, comments). Hosts with too few pages to align have an empty template.
+A bounded sample of each host's different pages is aligned by simple tree matching; blocks that
+align and carry the same text in some of them are proposed, and those that nearly all different
+pages of the host hold at that path become its template. A page's content is the text of the
+other blocks within the main region, without elements that never are content (menus, forms,
+scripts, notices, adverts, comments). Hosts with too few different pages have an empty template.
 
 Defined results: a null or empty html gives an empty text; a null url, or one without a host,
 belongs to the host ``; broken markup is repaired as browsers do for paragraphs and list items;
@@ -26,14 +26,15 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ..scratch import Scratch
 from .url_reputation import with_host
 
-#: Pages of a host that are aligned; a bound on what one task gathers of a host.
-SAMPLE = 8
-#: Pages that must align before a template is trusted, and the share of them that must agree on a constant node.
+#: Different pages of a host that are aligned to propose blocks; a bound on what one task gathers of a host.
+SAMPLE = 8  # two of these propose a block: one that 80 % of the pages hold is missed less than once in 10,000
+#: Different pages that a host must have before a template is trusted, and the share of all of them that must hold a constant block.
 LEAST_PAGES = 4
 AGREE = 0.8
-#: Levels of a tree that take part in alignment (not in extraction).
+#: Levels of a tree that are aligned; blocks below count as blocks of the node on that level.
 DEEPEST = 80
 #: Hosts up to which templates are broadcast (some kB each); beyond, pages are salted and joined by shuffle.
 BROADCAST_HOSTS = 10_000
@@ -44,6 +45,7 @@ VOID = frozenset("area base br col embed hr img input link meta param source tra
 RAW = frozenset("script style textarea title noscript iframe template".split())
 BLOCK = frozenset("address article aside blockquote body center dd details dialog div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hr html li main nav ol p pre section table tbody td tfoot th thead tr ul".split())
 NEVER = frozenset("script style noscript template iframe svg canvas object nav footer aside form button select option input textarea label dialog head title menu".split())
+HEADINGS = frozenset(("h1", "h2", "h3"))
 CLOSES_P = BLOCK - {"body", "html"}
 # Words in class, id or role that mark what is not content.
 MARKS = re.compile(
@@ -119,23 +121,16 @@ def parse(text: str) -> Node:
     return root
 
 
-def squeeze(text: str) -> str:
-    return " ".join(text.split())
+def below(path: str, node: Node) -> str:
+    return path if node.tag == "html" else f"{path}/{node.kind}"
 
 
-def headings(node: Node) -> list[Node]:
-    found, todo = [], [node]
-    while todo:
-        n = todo.pop()
-        if n.tag in ("h1", "h2", "h3"):
-            found.append(n)
-        elif not n.skip:
-            todo.extend(c for c in reversed(n.children) if isinstance(c, Node))
-    return found
+def squeeze(text: str) -> str:
+    return " ".join(text.split())
 
 
-def blocks(node: Node) -> list[tuple[str, str]]:
-    """(path, text) of every block of a tree in page order, without elements that never are content.
+def blocks(node: Node, at: str = "") -> list[tuple[str, str]]:
+    """(path, text) of every block of a tree below path `at` in page order, without elements that never are content.
 
     Of a header inside a main region only the headings count; other headers are left out.
     """
@@ -149,11 +144,12 @@ def blocks(node: Node) -> list[tuple[str, str]]:
             if text:
                 out.append((path, text))
 
-    todo: list = [(node, "", 0)]  # an own stack: broken pages nest deeply
+    todo: list = [(node, at, False, False)]  # an own stack: broken pages nest deeply
     while todo:
-        item, path, leaving = todo.pop()
+        item, path, leaving, only = todo.pop()
         if isinstance(item, str):
-            line.append(item)
+            if not only:
+                line.append(item)
         elif leaving:
             flush(path)
         elif not item.skip:
@@ -163,30 +159,36 @@ def blocks(node: Node) -> list[tuple[str, str]]:
             here = path
             if item.tag in BLOCK:
                 flush(path)
-                here = f"{path}/{item.kind}"
-                todo.append((item, here, 1))
+                here = below(path, item)
+                todo.append((item, here, True, False))
             elif item.tag == "img":
                 continue
-            for child in reversed((headings(item) if node.main else []) if item.top else item.children):
-                todo.append((child, here, 0))
-    flush("")
+            only = (only or item.top) and item.tag not in HEADINGS
+            for child in reversed(item.children if node.main or not item.top else []):
+                todo.append((child, here, False, only))
+    flush(at)
     return out
 
 
-def region(root: Node) -> list[Node]:
-    """The main regions of a page: outermost article or main elements, else the whole body."""
-    found, todo = [], [root]
+def region(root: Node) -> list[tuple[Node, str]]:
+    """The main regions of a page with the paths they lie in: outermost article or main elements, else the whole body."""
+    found, todo = [], [(root, "")]
     while todo:
-        node = todo.pop()
+        node, path = todo.pop()
         if node.main and not node.skip:
-            found.append(node)
+            found.append((node, path))
         elif not node.skip:
-            todo.extend(c for c in reversed(node.children) if isinstance(c, Node))
-    return found or [root]
+            here = below(path, node) if node.tag in BLOCK else path
+            todo.extend((c, here) for c in reversed(node.children) if isinstance(c, Node))
+    return found or [(root, "")]
+
+
+def content(page: str) -> list[tuple[str, str]]:
+    return [b for node, path in region(parse(page)) for b in blocks(node, path)]
 
 
 class Shape:
-    """A tree for alignment: block elements only, runs of equal siblings collapsed, texts of a node gathered."""
+    """A tree for alignment: block elements only, runs of equal siblings collapsed, (path, text) of a node's blocks gathered."""
 
     __slots__ = ("kind", "texts", "children", "path")
 
@@ -196,23 +198,29 @@ class Shape:
 
 def shape(root: Node) -> Shape:
     top = Shape("html", "")
+    at: dict[str, list[Shape]] = {"": [top]}
     todo = deque([(root, top, 0)])
     while todo:
         node, into, depth = todo.popleft()
-        if depth > DEEPEST:
-            continue
         for child in node.children:
-            if isinstance(child, str):
-                if child.strip():
-                    into.texts.append(squeeze(child))
-            elif child.tag in BLOCK:
+            if isinstance(child, str) or child.skip:
+                continue
+            if child.tag in BLOCK and depth < DEEPEST:
                 last = into.children[-1] if into.children else None
                 if last is None or last.kind != child.kind:
                     last = Shape(child.kind, f"{into.path}/{child.kind}")
                     into.children.append(last)
+                    at.setdefault(last.path, []).append(last)
                 todo.append((child, last, depth + 1))
-            elif child.tag not in RAW:
-                todo.append((child, into, depth + 1))
+            elif depth < DEEPEST:
+                todo.append((child, into, depth))
+    for node, path in region(root):
+        for b in blocks(node, path):
+            place = b[0]
+            while place not in at:
+                place = place.rpartition("/")[0]
+            for x in at[place]:
+                x.texts.append(b)
     return top
 
 
@@ -240,80 +248,107 @@ def match(a: Shape, b: Shape, pairs: list | None = None) -> int:
     return score[m][n] + 1
 
 
-def induce(pages: list[str]) -> dict[str, list[str]]:
-    """Template of a host: texts that nearly all of its sampled pages hold at an aligned place, by path."""
+def induce(pages: list[str]) -> list[tuple[str, str]]:
+    """Blocks (path, text) that may be template: those that two or more of the pages hold at aligned nodes."""
     shapes = [shape(parse(p)) for p in pages]
     if len(shapes) < LEAST_PAGES:
-        return {}
-    seed = sorted(shapes, key=lambda s: (-sum(match(s, t) for t in shapes), str(s.texts)))[0]
-    agree: dict[int, list[frozenset]] = {}
-    node_of: dict[int, Shape] = {}
-    for s in shapes:
-        pairs: list = []
-        match(seed, s, pairs)
-        for x, y in pairs:
-            agree.setdefault(id(x), []).append(frozenset(y.texts))
-            node_of[id(x)] = x
-    out: dict[str, list[str]] = {}
-    for k, sets in agree.items():
-        common = [t for t in {t for s in sets for t in s} if sum(t in s for s in sets) >= AGREE * len(shapes)]
-        if common:
-            out.setdefault(node_of[k].path, []).extend(sorted(common))
-    return out
-
-
-def extract(page: str, template: dict[str, list[str]]) -> str:
-    """Main text of a page: blocks joined by an empty line."""
+        return []
+    out: set[tuple[str, str]] = set()
+    for k, seed in enumerate(shapes):
+        for s in shapes[k + 1 :]:
+            pairs: list = []
+            match(seed, s, pairs)
+            for x, y in pairs:
+                out |= set(x.texts) & set(y.texts)
+    return sorted(out)
+
+
+def extract(page: str, template: frozenset[tuple[str, str]]) -> str:
+    """Main text of a page: blocks joined by an empty line, without those that the template holds at their path."""
     if not page:
         return ""
-    constant = {t for texts in template.values() for t in texts}
-    found = [t for node in region(parse(page)) for _, t in blocks(node)]
-    varying = [t for t in found if t not in constant]
-    return "\n\n".join(varying or found)  # a host whose pages all repeat one article still has that article
+    found = content(page)
+    constant = {t for _, t in template}
+    varying = [b for b in found if b[1] not in constant]
+    return "\n\n".join(t for _, t in varying or found)  # a host whose pages all repeat one article still has that article
 
 
 def _induce(pdf: pd.DataFrame) -> pd.DataFrame:
-    pages = [p for _, p in sorted(zip(pdf["h"], pdf["html"]))][:SAMPLE]
+    pages = [p for _, p in sorted(zip(pdf["h"], pdf["html"]))]
     return pd.DataFrame({"host": [pdf["host"].iloc[0]], "template": [json.dumps(induce(pages), ensure_ascii=False)]})
 
 
+class _Parsed(dict):
+    """Templates in JSON to lists of (path, text)."""
+
+    def __missing__(self, raw: str) -> list[tuple[str, str]]:
+        if len(self) > 2000:
+            self.clear()
+        got = self[raw] = [tuple(x) for x in json.loads(raw)] if raw else []
+        return got
+
+
+def _find(batches):
+    """Which of its host's proposed blocks each page holds, by their places in the proposal."""
+    parsed = _Parsed()
+    for batch in batches:
+        found = []
+        for page, t in zip(batch.column("html").to_pylist(), batch.column("template").to_pylist()):
+            held = set(content(page))
+            found.append([k for k, b in enumerate(parsed[t]) if b in held])
+        yield pa.RecordBatch.from_arrays([batch.column("host"), batch.column("h"), pa.array(found, pa.list_(pa.int32()))], ["host", "h", "found"])
+
+
+def _with_template(d: DataFrame, t: DataFrame, how: str) -> DataFrame:
+    """d with the template of its host."""
+    t = t.withColumnRenamed("host", "_h")
+    if t.limit(BROADCAST_HOSTS + 1).count() <= BROADCAST_HOSTS:
+        return d.join(F.broadcast(t), F.col("host") == F.col("_h"), how)
+    d = d.withColumn("_salt", F.pmod(F.xxhash64("html"), F.lit(SALT)))
+    t = t.withColumn("_s", F.explode(F.sequence(F.lit(0), F.lit(SALT - 1))))
+    return d.join(t, (F.col("host") == F.col("_h")) & (F.col("_salt") == F.col("_s")), how)
+
+
 def templates(pages: DataFrame, seed: int = 3) -> DataFrame:
-    """host, template (JSON): from about SAMPLE pages of each host, chosen by hash so that no host is ranked in one task."""
-    p = with_host(pages.select("page_id", "url", "html").where(F.length("html") > 0)).select("host", "html", F.xxhash64(F.lit(seed), "page_id").alias("h"))
-    counts = with_host(pages.where(F.length("html") > 0).select("url")).groupBy("host").agg(F.count(F.lit(1)).alias("n"))
-    counts = counts.where(F.col("n") >= LEAST_PAGES).withColumnRenamed("host", "_h")
+    """host, template (JSON list of [path, text]): proposed by about SAMPLE different pages of each host, accepted by the share of all its different pages.
+
+    The sample is chosen by hash, so no host is ranked in one task; equal pages count once.
+    """
+    scratch = Scratch(pages.sparkSession)
+    p = with_host(pages.select("url", "html").where(F.length("html") > 0)).select("host", "html", F.xxhash64(F.lit(seed), "html").alias("h"))
+    counts = scratch.save(p.select("host", "h").distinct().groupBy("host").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= LEAST_PAGES), "counts")
+    known = counts.withColumnRenamed("host", "_h")
     share = F.lit(3.0 * SAMPLE) / F.col("n")
-    if counts.limit(BROADCAST_HOSTS * 20 + 1).count() <= BROADCAST_HOSTS * 20:
-        counts = F.broadcast(counts)
-    picked = p.join(counts, F.col("host") == F.col("_h")).where(F.pmod(F.col("h"), F.lit(1 << 20)) / F.lit(float(1 << 20)) < share)
+    if known.limit(BROADCAST_HOSTS * 20 + 1).count() <= BROADCAST_HOSTS * 20:
+        known = F.broadcast(known)
+    picked = p.join(known, F.col("host") == F.col("_h")).where(F.pmod(F.col("h"), F.lit(1 << 20)) / F.lit(float(1 << 20)) < share)
+    picked = picked.groupBy("host", "h").agg(F.first("html").alias("html"))
     first = Window.partitionBy("host").orderBy("h")  # some dozen rows of each host
     picked = picked.withColumn("_r", F.row_number().over(first)).where(F.col("_r") <= SAMPLE).select("host", "h", "html")
-    return picked.groupBy("host").applyInPandas(_induce, "host string, template string")
+    proposed = scratch.save(picked.groupBy("host").applyInPandas(_induce, "host string, template string").where("template <> '[]'"), "proposed")
+
+    held = _with_template(p, proposed, "inner").select("host", "h", "html", "template").mapInArrow(_find, "host string, h long, found array<int>")
+    held = held.groupBy("host", "h").agg(F.first("found").alias("found")).select("host", F.explode("found").alias("k"))
+    held = held.groupBy("host", "k").agg(F.count(F.lit(1)).alias("m")).join(counts, "host").where(F.col("m") >= F.lit(AGREE) * F.col("n"))
+    held = held.groupBy("host").agg(F.array_sort(F.collect_list("k")).alias("ks"))
+    each = F.from_json("template", "array<array<string>>")
+    accepted = held.join(proposed, "host").select("host", F.to_json(F.transform("ks", lambda k: each[k])).alias("template"))
+    return scratch.save(accepted, "templates")
 
 
 def _extract(batches):
-    parsed: dict[str, dict] = {"": {}}
+    parsed, last, template = _Parsed(), None, frozenset()
     for batch in batches:
         texts = []
         for page, t in zip(batch.column("html").to_pylist(), batch.column("template").to_pylist()):
-            t = t or ""
-            if t not in parsed:
-                if len(parsed) > 2000:
-                    parsed.clear()
-                parsed[t] = json.loads(t) if t else {}
-            texts.append(extract(page or "", parsed[t]))
+            if t != last:
+                last, template = t, frozenset(parsed[t or ""])
+            texts.append(extract(page or "", template))
         yield pa.RecordBatch.from_arrays([batch.column("page_id"), batch.column("url"), pa.array(texts, pa.string()), pa.array(map(len, texts), pa.int64())], ["page_id", "url", "text", "n_chars"])
 
 
 def extract_pages(pages: DataFrame) -> DataFrame:
     """page_id, url, text, n_chars for every page."""
-    t = templates(pages).withColumnRenamed("host", "_h").where("template <> '{}'")
-    d = with_host(pages.select("page_id", "url", "html"))
-    if t.limit(BROADCAST_HOSTS + 1).count() <= BROADCAST_HOSTS:
-        d = d.join(F.broadcast(t), F.col("host") == F.col("_h"), "left")
-    else:
-        d = d.withColumn("_salt", F.pmod(F.xxhash64("page_id"), F.lit(SALT)))
-        t = t.withColumn("_s", F.explode(F.sequence(F.lit(0), F.lit(SALT - 1))))
-        d = d.join(t, (F.col("host") == F.col("_h")) & (F.col("_salt") == F.col("_s")), "left")
+    d = _with_template(with_host(pages.select("page_id", "url", "html")), templates(pages), "left")
     id_type = pages.schema["page_id"].dataType.simpleString()
     return d.select("page_id", "url", "html", "template").mapInArrow(_extract, f"page_id {id_type}, url string, text string, n_chars long")

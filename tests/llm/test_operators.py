@@ -419,6 +419,15 @@ def test_wrapper_on_given_pages(spark, sf):
         assert r["text"] == "\n\n".join(b for b in want if b)
 
 
+def test_wrapper_counts_all_pages(spark):
+    often = lambda k, share: k % 100 < share
+    page = lambda k: f"<body><article><p>own {k}</p>{'<p>shared</p>' * often(k, 60)}{'<p>boiler</p>' * often(k, 85)}</article></body>"
+    pages = [(100 * h + k, f"http://h{h}.org/{k}", page(k)) for h in range(40) for k in range(100)]
+    for r in rows(wrapper.extract_pages(spark.createDataFrame(pages, "page_id long, url string, html string"))):
+        k = r["page_id"] % 100
+        assert r["text"] == f"own {k}" + "\n\nshared" * often(k, 60)
+
+
 def test_simple_tree_matching():
     a, b = (wrapper.shape(wrapper.parse(x)) for x in ("<div><p>a</p><ul><li>x</ul><p>b</p></div>", "<div><p>c</p><p>d</p></div>"))
     assert wrapper.match(a, b) == 3 and wrapper.match(a, a) == 6  # html, div, p, ul, li, p
