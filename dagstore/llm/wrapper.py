@@ -268,8 +268,7 @@ def extract(page: str, template: frozenset[tuple[str, str]]) -> str:
     if not page:
         return ""
     found = content(page)
-    constant = {t for _, t in template}
-    varying = [b for b in found if b[1] not in constant]
+    varying = [b for b in found if b not in template]
     return "\n\n".join(t for _, t in varying or found)  # a host whose pages all repeat one article still has that article
 
 

@@ -428,6 +428,13 @@ def test_wrapper_counts_all_pages(spark):
         assert r["text"] == f"own {k}" + "\n\nshared" * often(k, 60)
 
 
+def test_wrapper_removes_texts_only_at_their_path(spark):
+    page = "<body><ul><li>News</li><li>Home</li></ul><article><h2>{0}</h2><p>own {1}</p><p>Follow</p></article></body>"
+    pages = [(k, f"http://h.org/{k}", page.format("News" if k == 3 else "Follow" if k == 4 else f"head {k}", k)) for k in range(9)]
+    got = {r["page_id"]: r["text"] for r in rows(wrapper.extract_pages(spark.createDataFrame(pages, "page_id long, url string, html string")))}
+    assert got == {k: f"{'News' if k == 3 else 'Follow' if k == 4 else f'head {k}'}\n\nown {k}" for k in range(9)}
+
+
 def test_simple_tree_matching():
     a, b = (wrapper.shape(wrapper.parse(x)) for x in ("<div><p>a</p><ul><li>x</ul><p>b</p></div>", "<div><p>c</p><p>d</p></div>"))
     assert wrapper.match(a, b) == 3 and wrapper.match(a, a) == 6  # html, div, p, ul, li, p
