@@ -24,20 +24,28 @@ def keep_good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
     return outliers.keep_good(docs)
 
 
+def _with_row(spark: SparkSession, docs: DataFrame) -> DataFrame:
+    """docs with a number for each row in `_row`, written once, so that it stays the same: doc_ids may repeat or be null."""
+    return Scratch(spark).save(docs.withColumn("_row", F.monotonically_increasing_id()), "rows")
+
+
 def one_of_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of linked or equal documents the one with the smallest doc_id stays; texts without words all stay.
+    """Of each group of linked or equal documents the one with the smallest doc_id (null last) stays, and one row of it; texts without words all stay.
 
     Documents link from a Jaccard similarity of 0.8 of their five-word shingles on; 4 and 0.85 are the contract of op7 alone.
     """
-    linked = Scratch(spark).save(jaccard_join.link(docs, width=5, percent=80), "linked")
-    gone = linked.where((F.col("n_shingles") > 0) & (F.col("doc_id") != F.col("component_id"))).select(F.col("doc_id").alias("_gone"))
-    return docs.join(common.small(gone), F.col("doc_id") == F.col("_gone"), "left_anti")
+    own = _with_row(spark, docs)
+    linked = Scratch(spark).save(jaccard_join.link(own, width=5, percent=80, row="_row").where("n_shingles > 0"), "linked")
+    first = linked.groupBy("component").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row")).alias("_f")).select(F.col("_f.row").alias("_first"))
+    gone = linked.join(common.small(first), F.col("row") == F.col("_first"), "left_anti").select(F.col("row").alias("_gone"))
+    return own.join(common.small(gone), F.col("_row") == F.col("_gone"), "left_anti").select(*docs.columns)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents as often as the mix takes them: not at all, once or twice."""
-    copies = Scratch(spark).save(mixing.mix(docs).where("copies > 0").select(F.col("doc_id").alias("_id"), "copies").distinct(), "copies")
-    d = docs.join(common.small(copies), F.col("doc_id").eqNullSafe(F.col("_id")))
+    own = _with_row(spark, docs)
+    copies = Scratch(spark).save(mixing.mix(own, row="_row").where("copies > 0").select(F.col("_row").alias("_r"), "copies"), "copies")
+    d = own.join(common.small(copies), F.col("_row") == F.col("_r"))
     return d.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int")))).select(*docs.columns)
 
 

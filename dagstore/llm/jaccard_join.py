@@ -127,7 +127,7 @@ def signed(h: int) -> int:
 
 def _profile(width: int, cells: int):
     """Documents to (doc_id, n, key, ...) rows, and at the end the task's part of the frequency sketch in chunks."""
-    schema = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("key", pa.int64()), ("check", pa.int64()), ("chunk", pa.int32()), ("cells", pa.binary())])
+    schema = pa.schema([("doc_id", pa.int64()), ("row", pa.int64()), ("n", pa.int64()), ("key", pa.int64()), ("check", pa.int64()), ("chunk", pa.int32()), ("cells", pa.binary())])
 
     def run(batches):
         make, sketch, shift = Shingler(width), np.zeros(cells, np.uint32), np.uint64(64 - cells.bit_length() + 1)
@@ -142,12 +142,12 @@ def _profile(width: int, cells: int):
                     checks.append(signed(xxhash.xxh3_64_intdigest(raw, 1)))
                 np.add.at(sketch, (np.concatenate(sets) >> shift).astype(np.int64), 1)
             k = len(ns)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(ns, pa.int64()), pa.array(keys, pa.int64()), pa.array(checks, pa.int64()), pa.nulls(k, pa.int32()), pa.nulls(k, pa.binary())], schema=schema)
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("row"), pa.array(ns, pa.int64()), pa.array(keys, pa.int64()), pa.array(checks, pa.int64()), pa.nulls(k, pa.int32()), pa.nulls(k, pa.binary())], schema=schema)
         size = min(CHUNK, cells)
         for c in range(cells // size):
             part = sketch[c * size : (c + 1) * size]
             if part.any():
-                yield pa.RecordBatch.from_arrays([pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.array([c], pa.int32()), pa.array([zlib.compress(part.tobytes(), 1)], pa.binary())], schema=schema)
+                yield pa.RecordBatch.from_arrays([pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.array([c], pa.int32()), pa.array([zlib.compress(part.tobytes(), 1)], pa.binary())], schema=schema)
 
     return run
 
@@ -277,17 +277,18 @@ def _verify(percent: int):
     return run
 
 
-def link(docs: DataFrame, width: int = 4, percent: int = 85) -> DataFrame:
+def link(docs: DataFrame, width: int = 4, percent: int = 85, row: str | None = None) -> DataFrame:
     """doc_id, n_shingles, component_id, n_verified: links to other classes that were verified; more may follow from the component.
 
-    Two documents link when 100 * |intersection| >= percent * |union| of their shingle sets.
+    Given the name of a column with a long for each row, also that column as `row` and `component`, a key of the
+    component that is never null where there are shingles. Two documents link when 100 * |intersection| >= percent * |union| of their shingle sets.
     """
     spark, scratch = docs.sparkSession, Scratch(docs.sparkSession)
-    d = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    d = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", (F.col(row) if row else F.lit(None)).cast("long").alias("row"))
     n_docs = d.count()
     cells = min(max(1 << max(1, 64 * n_docs).bit_length(), CELLS[0]), CELLS[1])
-    seen = scratch.save(d.mapInArrow(_profile(width, cells), "doc_id long, n long, key long, check long, chunk int, cells binary"), "profile")
-    profile = seen.where("chunk is null").select("doc_id", "n", "key", "check")
+    seen = scratch.save(d.mapInArrow(_profile(width, cells), "doc_id long, row long, n long, key long, check long, chunk int, cells binary"), "profile")
+    profile = seen.where("chunk is null").select("doc_id", "row", "n", "key", "check")
     bits = spark.sparkContext.broadcast(frequency_bits(seen.where("chunk is not null"), cells))  # at most CELLS[1] / 8 bytes
     classes = profile.where("n > 0").groupBy("key").agg(F.min("doc_id").alias("rep"), F.min("check").alias("c0"), F.max("check").alias("c1"), F.first("n").alias("n"))
     classes = scratch.save(classes, "classes")
@@ -312,9 +313,14 @@ def link(docs: DataFrame, width: int = 4, percent: int = 85) -> DataFrame:
         """Pairs of classes (a, b) that link. Only texts that occur in pairs are read again for their tokens, each once."""
         nonlocal have
         asked = pairs.select(F.col("a").alias("key")).unionByName(pairs.select(F.col("b").alias("key"))).distinct()
-        asked = asked.join(have.select("key"), "key", "left_anti").join(rep_of, "key").select("_r")
+        asked = asked.join(have.select("key"), "key", "left_anti").join(rep_of, "key")
         asked = small(scratch.save(asked, "asked"))
+        # A class is read by its smallest doc_id; those without any doc_id are found among the texts without one, by key.
         new = d.join(asked, F.col("doc_id") == F.col("_r"), "left_semi").mapInArrow(_sets(width), "key long, tokens binary")
+        lost = asked.where("_r is null").select("key")
+        if lost.head(1):
+            nameless = d.where("doc_id is null").mapInArrow(_sets(width), "key long, tokens binary").join(lost, "key", "left_semi").dropDuplicates(["key"])
+            new = new.unionByName(nameless)
         have = have.unionByName(scratch.save(new, "sets"))
 
         def side(key: str, tokens: str) -> DataFrame:
@@ -357,10 +363,11 @@ def link(docs: DataFrame, width: int = 4, percent: int = 85) -> DataFrame:
 
     ends = links.select(F.col("a").alias("key")).unionByName(links.select(F.col("b").alias("key"))).groupBy("key").agg(F.count(F.lit(1)).alias("n_verified"))
     rep = classes.select("key", "rep")
-    comp = comp.join(rep, "key").withColumn("component_id", F.min("rep").over(Window.partitionBy("comp"))).select("key", "component_id").join(ends, "key", "left")
-    rep = rep.join(comp, "key", "left").select("key", F.coalesce("component_id", "rep").alias("component_id"), F.coalesce("n_verified", F.lit(0)).alias("n_verified"))
+    comp = comp.join(rep, "key").withColumn("component_id", F.min("rep").over(Window.partitionBy("comp"))).select("key", "comp", "component_id").join(ends, "key", "left")
+    rep = rep.join(comp, "key", "left").select("key", F.coalesce("comp", "key").alias("component"), F.coalesce("component_id", "rep").alias("component_id"), F.coalesce("n_verified", F.lit(0)).alias("n_verified"))
     out = profile.join(rep, "key", "left")
     return out.select(
         "doc_id", F.col("n").alias("n_shingles"),
         F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"), F.coalesce("n_verified", F.lit(0)).alias("n_verified"),
+        *(("row", "component") if row else ()),
     )

@@ -127,12 +127,13 @@ def _fit(pdf: pd.DataFrame) -> pd.DataFrame:
     return pd.DataFrame({"k": pdf["k"], "size": pdf["size"], "n": pdf["n"], "times": times, "extra": extra})
 
 
-def mix(docs: DataFrame, weights=(3.0, 1.0, 2.0), share: float = 1.5, cap: float = 2.0, seed: int = 17) -> DataFrame:
-    """doc_id, source, size, source_size, target, copies (times the document is taken whole), taken (in words)."""
+def mix(docs: DataFrame, weights=(3.0, 1.0, 2.0), share: float = 1.5, cap: float = 2.0, seed: int = 17, row: str | None = None) -> DataFrame:
+    """The column named `row` if any, which tells equal doc_ids apart, doc_id, source, size, source_size, target, copies (times the document is taken whole), taken (in words)."""
     scratch = Scratch(docs.sparkSession)
     source = F.col("source").cast("string")
     # A key that is never null joins and groups like any other.
-    d = docs.select("doc_id", source.alias("source"), F.coalesce(F.concat(F.lit("="), source), F.lit("")).alias("k"), word_count(F.col("text")).alias("size"))
+    own = [row] if row else []
+    d = docs.select("doc_id", *own, source.alias("source"), F.coalesce(F.concat(F.lit("="), source), F.lit("")).alias("k"), word_count(F.col("text")).alias("size"))
     d = scratch.save(d, "sizes")
     histogram = scratch.save(d.groupBy("k", "source", "size").agg(F.count(F.lit(1)).alias("n")), "histogram")
     sizes = histogram.groupBy("k", "source").agg(F.sum(F.col("size") * F.col("n")).cast("long").alias("source_size"))
@@ -146,13 +147,13 @@ def mix(docs: DataFrame, weights=(3.0, 1.0, 2.0), share: float = 1.5, cap: float
     # Only lengths of which some but not all documents are taken once more need an order.
     part = d.where("extra > 0 and extra < n").withColumn("h", F.xxhash64(F.lit(seed), F.col("doc_id")))
     part = part.withColumn("b", F.pmod(F.shiftright("h", 20), F.lit(BUCKETS)).cast("int"))
-    part = part.withColumn("r", F.row_number().over(Window.partitionBy("k", "size", "b").orderBy("h", "doc_id")))
+    part = part.withColumn("r", F.row_number().over(Window.partitionBy("k", "size", "b").orderBy("h", "doc_id", *own)))
     # Counts by bucket give where each bucket's ranks begin among all documents of its source and length.
     c = part.groupBy("k", "size", "b").agg(F.max("r").alias("m"))
     so_far = Window.partitionBy("k", "size").orderBy("b").rowsBetween(Window.unboundedPreceding, -1)
     c = c.withColumn("start", F.coalesce(F.sum("m").over(so_far), F.lit(0))).drop("m")
     part = part.join(c, ["k", "size", "b"]).withColumn("copies", F.col("times") + (F.col("r") + F.col("start") <= F.col("extra")).cast("long"))
-    out = plain.select(*_OUT).unionByName(part.select(*_OUT))
+    out = plain.select(*own, *_OUT).unionByName(part.select(*own, *_OUT))
     copies = F.when(F.col("size") > 0, F.col("copies")).otherwise(F.lit(0)).cast("long")
     return out.withColumn("copies", copies).withColumn("taken", F.col("copies") * F.col("size"))
 

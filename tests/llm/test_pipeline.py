@@ -64,6 +64,18 @@ def test_dedup_stage_takes_five_words_and_a_similarity_of_80_percent(spark, sf):
     assert len(want) == 12 and ids(corpus_pipeline.one_of_near_duplicates(spark, docs, sf)) == Counter(want)
 
 
+def test_stages_decide_by_row(spark, sf):
+    a, b, c = (" ".join(f"{x}{i}" for i in range(60)) for x in "abc")
+    rows = [(1, a), (1, a), (None, a), (None, b), (None, b + " more"), (2, c), (None, c), (3, None), (3, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = Counter((r.doc_id, (r.text or " ")[0]) for r in corpus_pipeline.one_of_near_duplicates(spark, docs, sf).collect())
+    assert got == Counter({(1, "a"): 1, (None, "b"): 1, (2, "c"): 1, (3, " "): 2})
+    # One source of 7 words in repeated ids: the budget of 1.5 times its size is met by rows, not by ids.
+    docs = spark.createDataFrame([(1, "x " * 3, "s"), (1, "x " * 4, "s")], "doc_id long, text string, source string")
+    want = sum(r.copies for r in mixing.mix(docs).collect())
+    assert want == 3 and corpus_pipeline.mix_sources(spark, docs, sf).count() == want
+
+
 def test_mix_stage(stages):
     want = {r.doc_id: r.copies for r in mixing.mix(stages[3]).where("copies > 0").select("doc_id", "copies").collect()}
     assert ids(stages[4]) == Counter(want)
