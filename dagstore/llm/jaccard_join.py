@@ -12,11 +12,16 @@ have in common, none of these is shared, so each set must be left with enough to
 that a link asks for; other pairs are no candidates of this signature. The smaller set of a candidate
 is then left with enough for a partner of its own size: only such light members need be pivots.
 
-Links are wanted up to components. Sets with equal tokens are one class before anything else. In
-every signature's list the light class with the fewest rare tokens is the pivot; all others are verified
-against it and linked classes merge. Only members of a list that still lie in different components
-meet more pivots, in rounds of growing number, until each list has one component or all its light
-members have been pivots. No list is ever gathered in one task, and nothing is capped.
+Links are wanted up to components. Texts with equal words are one class before anything else: token
+frequencies are counted and signatures made for one text of each class. In every signature's list the
+light class with the fewest rare tokens is the pivot; all others are verified against it and linked
+classes merge. Only members of a list that still lie in different components meet more pivots, in
+rounds of growing number, until each list has one component or all its light members have been pivots.
+Nothing is capped, and a long list is split among tasks by partial aggregates and adaptive joins.
+
+Before a pair's tokens are read, the parity bitmaps of its sets are compared: every bit in which they
+differ takes a token that only one set has, so a pair with more such bits than a link leaves room for
+is none. Tokens of the others go through one shuffle, to their pivot's, in slices of bounded size.
 
 Defined results: a null, empty or blank text has an empty set and links with nothing; fewer words
 than a shingle make one token; repeated rows (equal doc_id) give repeated results; a null doc_id
@@ -31,6 +36,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -43,11 +49,13 @@ from .components import connected_components
 GROUPS = 4
 #: Tokens from which a set's frequent tokens are combined within groups only.
 SHORT = 256
-#: The sketch of token frequencies has a power of two of cells, some 64 for a document, within these bounds.
+#: The sketch of token frequencies has a power of two of cells, some 16 for a document, within these bounds.
 CELLS = (1 << 16, 1 << 24)
 CHUNK = 1 << 14
 #: A cell counts as frequent at this multiple of the mean cell, and at this count at least.
-FREQUENT, FREQUENT_LEAST = 4, 24
+FREQUENT, FREQUENT_LEAST = 4, 256
+#: Members of a pivot that are verified in one slice.
+SLICE = 2000
 
 _K = np.uint64(0x9E3779B97F4A7C15)
 
@@ -125,29 +133,56 @@ def signed(h: int) -> int:
     return h - (1 << 64) if h >> 63 else h
 
 
-def _profile(width: int, cells: int):
-    """Documents to (doc_id, n, key, ...) rows, and at the end the task's part of the frequency sketch in chunks."""
-    schema = pa.schema([("doc_id", pa.int64()), ("row", pa.int64()), ("n", pa.int64()), ("key", pa.int64()), ("check", pa.int64()), ("chunk", pa.int32()), ("cells", pa.binary())])
+def class_key(text: bytes | None, clash: frozenset[int], bits: int = 64) -> tuple[int | None, int]:
+    """Key of a text's words and a second hash of them; None without words. Keys found to be of different words get other ones."""
+    words = b" ".join((text or b"").lower().split())
+    if not words:
+        return None, 0
+    key = signed(xxhash.xxh3_64_intdigest(words) >> (64 - bits))
+    return signed(xxhash.xxh3_64_intdigest(words, 2)) if key in clash else key, signed(xxhash.xxh3_64_intdigest(words, 1))
+
+
+def _classes(clash: frozenset[int], bits: int):
+    """Documents to (doc_id, row, key, check)."""
+
+    def run(batches):
+        for batch in batches:
+            pairs = [class_key(t, clash, bits) for t in batch.column("text").cast(pa.binary()).to_pylist()]
+            keys, checks = pa.array([k for k, _ in pairs], pa.int64()), pa.array([c for _, c in pairs], pa.int64())
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("row"), keys, checks], ["doc_id", "row", "key", "check"])
+
+    return run
+
+
+def parity(tokens: np.ndarray) -> bytes:
+    """Bitmap of a power of two of bits, as many as tokens at least: whether an odd number of tokens falls on each."""
+    n = max(64, 1 << max(0, len(tokens) - 1).bit_length())
+    return np.packbits(np.bincount((tokens & np.uint64(n - 1)).astype(np.int64), minlength=n).astype(np.uint8) & 1, bitorder="little").tobytes()
+
+
+def _profile(width: int, cells: int, clash: frozenset[int], bits: int):
+    """Documents to (key, n, bitmap) rows, and at the end the task's part of the frequency sketch in chunks."""
+    schema = pa.schema([("key", pa.int64()), ("n", pa.int64()), ("bitmap", pa.binary()), ("chunk", pa.int32()), ("cells", pa.binary())])
 
     def run(batches):
         make, sketch, shift = Shingler(width), np.zeros(cells, np.uint32), np.uint64(64 - cells.bit_length() + 1)
         for batch in batches:
-            ns, keys, checks = [], [], []
+            keys, ns, maps = [], [], []
             for _, texts in in_pieces(batch.column("text").cast(pa.binary()).to_pylist()):
                 sets = make(texts)
-                for s in sets:
-                    raw = s.tobytes()
-                    ns.append(len(s))
-                    keys.append(signed(xxhash.xxh3_64_intdigest(raw)))
-                    checks.append(signed(xxhash.xxh3_64_intdigest(raw, 1)))
+                for t, s in zip(texts, sets):
+                    if len(s):
+                        keys.append(class_key(t, clash, bits)[0])
+                        ns.append(len(s))
+                        maps.append(parity(s))
                 np.add.at(sketch, (np.concatenate(sets) >> shift).astype(np.int64), 1)
             k = len(ns)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("row"), pa.array(ns, pa.int64()), pa.array(keys, pa.int64()), pa.array(checks, pa.int64()), pa.nulls(k, pa.int32()), pa.nulls(k, pa.binary())], schema=schema)
+            yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array(ns, pa.int64()), pa.array(maps, pa.binary()), pa.nulls(k, pa.int32()), pa.nulls(k, pa.binary())], schema=schema)
         size = min(CHUNK, cells)
         for c in range(cells // size):
             part = sketch[c * size : (c + 1) * size]
             if part.any():
-                yield pa.RecordBatch.from_arrays([pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.array([c], pa.int32()), pa.array([zlib.compress(part.tobytes(), 1)], pa.binary())], schema=schema)
+                yield pa.RecordBatch.from_arrays([pa.nulls(1, pa.int64()), pa.nulls(1, pa.int64()), pa.nulls(1, pa.binary()), pa.array([c], pa.int32()), pa.array([zlib.compress(part.tobytes(), 1)], pa.binary())], schema=schema)
 
     return run
 
@@ -212,7 +247,7 @@ def signatures(tokens: np.ndarray, frequent: np.ndarray, percent: int) -> tuple[
     return out, np.concatenate(before)[first]
 
 
-def _signatures(width: int, percent: int, cells: int, bits):
+def _signatures(width: int, percent: int, cells: int, often_bits, clash: frozenset[int], bits: int):
     """Documents to (sig, key, np): a row for each signature.
 
     np packs the set's size (31 bits), its rare tokens and the tokens before the signature (16 bits
@@ -222,7 +257,7 @@ def _signatures(width: int, percent: int, cells: int, bits):
 
     def run(batches):
         make, shift = Shingler(width), np.uint64(64 - cells.bit_length() + 1)
-        often = np.unpackbits(np.frombuffer(bits.value, np.uint8)).astype(bool)
+        often = np.unpackbits(np.frombuffer(often_bits.value, np.uint8)).astype(bool)
 
         def rows(sigs, packed, keys):
             key = np.repeat(np.array(keys, np.int64), [len(x) for x in sigs])
@@ -231,14 +266,14 @@ def _signatures(width: int, percent: int, cells: int, bits):
         sigs, packed, keys, size = [], [], [], 0
         for batch in batches:
             for _, texts in in_pieces(batch.column("text").cast(pa.binary()).to_pylist()):
-                for s in make(texts):
+                for t, s in zip(texts, make(texts)):
                     if not len(s):
                         continue
                     f = often[(s >> shift).astype(np.int64)]
                     got, before = signatures(s, f, percent)
                     sigs.append(got)
                     packed.append((len(s) << 32) + (min(int((~f).sum()), 0xFFFF) << 16) + np.minimum(before, 0xFFFF).astype(np.int64))
-                    keys.append(signed(xxhash.xxh3_64_intdigest(s.tobytes())))
+                    keys.append(class_key(t, clash, bits)[0])
                     size += len(got)
                     if size > 200_000:
                         yield rows(sigs, packed, keys)
@@ -249,89 +284,163 @@ def _signatures(width: int, percent: int, cells: int, bits):
     return run
 
 
-def _sets(width: int):
+def _words_of(column: pa.Array, pick: np.ndarray) -> np.ndarray:
+    """The picked binary values, all of one size, as a row of 64-bit words each."""
+    taken = column.take(pa.array(pick))
+    return np.frombuffer(b"".join(taken.to_pylist()), np.uint64).reshape(len(pick), -1)
+
+
+def _may_link(percent: int):
+    """Pairs with sizes and bitmaps to the pairs whose bitmaps allow a link."""
+
+    def run(batches):
+        for batch in batches:
+            na, nb = (batch.column(c).to_numpy() for c in ("na", "nb"))
+            room = na + nb - 2 * overlap_of(na, nb, percent)
+            sizes = np.stack([np.array(pc.binary_length(batch.column(c))) for c in ("ba", "bb")], 1)
+            ok = np.zeros(len(na), bool)
+            for la, lb in np.unique(sizes, axis=0):
+                pick = np.flatnonzero((sizes[:, 0] == la) & (sizes[:, 1] == lb))
+                a, b = _words_of(batch.column("ba"), pick), _words_of(batch.column("bb"), pick)
+                while a.shape[1] != b.shape[1]:  # the larger bitmap is folded: its upper half falls on its lower one
+                    if a.shape[1] > b.shape[1]:
+                        a = a[:, : a.shape[1] // 2] ^ a[:, a.shape[1] // 2 :]
+                    else:
+                        b = b[:, : b.shape[1] // 2] ^ b[:, b.shape[1] // 2 :]
+                ok[pick] = np.bitwise_count(a ^ b).sum(1, dtype=np.int64) <= room[pick]
+            mask = pa.array(ok, pa.bool_())
+            yield pa.RecordBatch.from_arrays([batch.column("a").filter(mask), batch.column("b").filter(mask)], ["a", "b"])
+
+    return run
+
+
+_SENT = pa.schema([("at", pa.int64()), ("slice", pa.int32()), ("head", pa.bool_()), ("key", pa.int64()), ("tokens", pa.binary())])
+
+
+def _keyed(clash: frozenset[int], bits: int):
+    """Texts to (key, text)."""
+
+    def run(batches):
+        for batch in batches:
+            keys = [class_key(t, clash, bits)[0] for t in batch.column("text").cast(pa.binary()).to_pylist()]
+            yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), batch.column("text").cast(pa.string())], ["key", "text"])
+
+    return run
+
+
+def _tokens(width: int, clash: frozenset[int], bits: int):
+    """Texts that are asked for, to their tokens; a text of other words than the asked class gives nothing."""
+
     def run(batches):
         make = Shingler(width)
         for batch in batches:
-            for _, texts in in_pieces(batch.column("text").cast(pa.binary()).to_pylist()):
-                sets = make(texts)
-                keys = [signed(xxhash.xxh3_64_intdigest(s.tobytes())) for s in sets]
-                yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), pa.array([s.tobytes() for s in sets], pa.binary())], ["key", "tokens"])
+            asked, lo = batch.column("key").to_pylist(), 0
+            texts = batch.column("text").cast(pa.binary()).to_pylist()
+            for lo, piece in in_pieces(texts):
+                known: dict[bytes, tuple[int | None, bytes]] = {}
+                new = list(dict.fromkeys(t for t in piece if t))
+                for t, s in zip(new, make(new)):
+                    known[t] = (class_key(t, clash, bits)[0], s.tobytes())
+                pick = [i for i, t in enumerate(piece) if t and known[t][0] == asked[lo + i]]
+                whole = batch.slice(lo, len(piece)).take(pa.array(pick, pa.int32()))
+                yield pa.RecordBatch.from_arrays([*(whole.column(c) for c in ("at", "slice", "head", "key")), pa.array([known[piece[i]][1] for i in pick], pa.binary())], schema=_SENT)
 
     return run
 
 
 def _verify(percent: int):
+    """Slices in order, each pivot before its members, to the pairs that link."""
+
     def run(batches):
+        at, pivot = None, None
         for batch in batches:
-            ok, last, raw = [], None, None
-            for a, b in zip(batch.column("ta").to_pylist(), batch.column("tb").to_pylist()):
-                if a is not raw and a != raw:
-                    last, raw = np.frombuffer(a, np.uint64), a
-                y = np.frombuffer(b, np.uint64)
-                both = len(np.intersect1d(last, y, assume_unique=True))
-                ok.append(100 * both >= percent * (len(last) + len(y) - both))
-            mask = pa.array(ok, pa.bool_())
-            yield pa.RecordBatch.from_arrays([batch.column("a").filter(mask), batch.column("b").filter(mask)], ["a", "b"])
+            a, b = [], []
+            for where, head, key, raw in zip(*(batch.column(c).to_pylist() for c in ("at", "head", "key", "tokens"))):
+                tokens = np.frombuffer(raw, np.uint64)
+                if head:
+                    at, pivot = where, tokens
+                elif at == where:
+                    both = len(np.intersect1d(pivot, tokens, assume_unique=True))
+                    if 100 * both >= percent * (len(pivot) + len(tokens) - both):
+                        a.append(where)
+                        b.append(key)
+            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
 
     return run
 
 
-def link(docs: DataFrame, width: int = 4, percent: int = 85, row: str | None = None) -> DataFrame:
+def link(docs: DataFrame, width: int = 4, percent: int = 85, row: str | None = None, bits: int = 64) -> DataFrame:
     """doc_id, n_shingles, component_id, n_verified: links to other classes that were verified; more may follow from the component.
 
     Given the name of a column with a long for each row, also that column as `row` and `component`, a key of the
-    component that is never null where there are shingles. Two documents link when 100 * |intersection| >= percent * |union| of their shingle sets.
+    component that is never null where there are shingles. Two documents link when 100 * |intersection| >= percent * |union| of their
+    shingle sets. `bits` is the width of class keys; keys that different words share are replaced, whatever it is.
     """
     spark, scratch = docs.sparkSession, Scratch(docs.sparkSession)
     d = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", (F.col(row) if row else F.lit(None)).cast("long").alias("row"))
-    n_docs = d.count()
-    cells = min(max(1 << max(1, 64 * n_docs).bit_length(), CELLS[0]), CELLS[1])
-    seen = scratch.save(d.mapInArrow(_profile(width, cells), "doc_id long, row long, n long, key long, check long, chunk int, cells binary"), "profile")
-    profile = seen.where("chunk is null").select("doc_id", "row", "n", "key", "check")
-    bits = spark.sparkContext.broadcast(frequency_bits(seen.where("chunk is not null"), cells))  # at most CELLS[1] / 8 bytes
-    classes = profile.where("n > 0").groupBy("key").agg(F.min("doc_id").alias("rep"), F.min("check").alias("c0"), F.max("check").alias("c1"), F.first("n").alias("n"))
-    classes = scratch.save(classes, "classes")
-    if classes.where("c0 <> c1").limit(1).count():
-        raise ArithmeticError("two different sets have one 64-bit key; hash with another seed")
-
-    sigs = scratch.save(d.mapInArrow(_signatures(width, percent, cells, bits), "sig long, key long, np long"), "signatures")
-    lists = sigs.groupBy("sig").agg(F.min("key").alias("k0"), F.max("key").alias("k1")).where("k0 <> k1").select(F.col("sig").alias("_s"))
-    every = sigs
-    sigs = sigs.join(lists, F.col("sig") == F.col("_s"), "left_semi").distinct()
-    part = lambda bits, mask: F.shiftright("np", bits).bitwiseAND(F.lit(mask)).cast("int")
+    clash: frozenset[int] = frozenset()
+    while True:
+        profile = scratch.save(d.mapInArrow(_classes(clash, bits), "doc_id long, row long, key long, check long"), "classes_of")
+        classes = profile.where("key is not null").groupBy("key").agg(F.min("doc_id").alias("rep"), F.min("check").alias("c0"), F.max("check").alias("c1"), F.count(F.lit(1)).alias("copies"))
+        classes = scratch.save(classes, "classes")
+        # With 64 bits some three keys clash among 10^10 classes, so the driver gets a handful.
+        again = {r.key for r in classes.where("c0 <> c1").select("key").toLocalIterator()}
+        if not again:
+            break
+        if again & clash:
+            raise ArithmeticError("texts of different words agree in two 64-bit hashes")
+        clash |= again
+    n_classes = classes.count()
+    # One text of each class goes on; ids of copies are left out where no class needs them.
+    copies = profile.join(small(classes.where("copies > 1").select("key", "rep")), "key").where("doc_id <> rep").select("doc_id").distinct()
+    copies = scratch.save(copies.join(classes.select(F.col("rep").alias("doc_id")), "doc_id", "left_anti"), "copies")
+    texts = d.select("doc_id", "text").join(small(copies), "doc_id", "left_anti")
+
+    cells = min(max(1 << max(1, 16 * n_classes).bit_length(), CELLS[0]), CELLS[1])
+    seen = scratch.save(texts.mapInArrow(_profile(width, cells, clash, bits), "key long, n long, bitmap binary, chunk int, cells binary"), "profile")
+    sized = scratch.save(seen.where("chunk is null").groupBy("key").agg(F.first("n").alias("n"), F.first("bitmap").alias("bitmap")), "sized")
+    often = spark.sparkContext.broadcast(frequency_bits(seen.where("chunk is not null"), cells))  # at most CELLS[1] / 8 bytes
+    scratch.drop(seen)
+
+    every = scratch.save(texts.mapInArrow(_signatures(width, percent, cells, often, clash, bits), "sig long, key long, np long"), "signatures")
+    shared = every.groupBy("sig").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select(F.col("sig").alias("_s"))
+    sigs = every.join(shared, F.col("sig") == F.col("_s"), "left_semi")
+    part = lambda low, mask: F.shiftright("np", low).bitwiseAND(F.lit(mask)).cast("int")
     sigs = sigs.select("sig", "key", part(32, 0x7FFFFFFF).alias("n"), part(16, 0xFFFF).alias("rare"), part(0, 0xFFFF).alias("place"))
     own = F.floor((percent * 2 * F.col("n") + 99 + percent) / (100 + percent))
     sigs = scratch.save(sigs.withColumn("light", F.col("n") - F.col("place") >= own), "lists")
-
     scratch.drop(every)
-    scratch.sweep()
+
     rep_of = classes.select("key", F.col("rep").alias("_r"))
-    have = spark.createDataFrame([], "key long, tokens binary")
+    asked_schema = "at long, slice int, head boolean, key long, tokens binary"
+
+    def allowed(pairs: DataFrame, name: str) -> DataFrame:
+        """The pairs whose bitmaps leave a link possible."""
+        side = lambda key, n, b: sized.select(F.col("key").alias(key), F.col("n").alias(n), F.col("bitmap").alias(b))
+        p = pairs.join(side("b", "nb", "bb"), "b").join(side("a", "na", "ba"), "a")
+        return scratch.save(p.select("a", "b", "na", "nb", "ba", "bb").mapInArrow(_may_link(percent), "a long, b long"), name)
 
     def verified(pairs: DataFrame, name: str) -> DataFrame:
-        """Pairs of classes (a, b) that link. Only texts that occur in pairs are read again for their tokens, each once."""
-        nonlocal have
-        asked = pairs.select(F.col("a").alias("key")).unionByName(pairs.select(F.col("b").alias("key"))).distinct()
-        asked = asked.join(have.select("key"), "key", "left_anti").join(rep_of, "key")
-        asked = small(scratch.save(asked, "asked"))
+        """Pairs of classes (a, b) that link; the one in fewer pairs goes to the other, in slices, each with the other's tokens."""
+        if not pairs.head(1):
+            return none
+        degree = pairs.select(F.col("a").alias("k")).unionByName(pairs.select(F.col("b").alias("k"))).groupBy("k").agg(F.count(F.lit(1)).alias("n"))
+        p = pairs.join(degree.toDF("a", "na"), "a").join(degree.toDF("b", "nb"), "b")
+        first = F.col("na") >= F.col("nb")
+        p = scratch.save(p.select(F.when(first, F.col("a")).otherwise(F.col("b")).alias("a"), F.when(first, F.col("b")).otherwise(F.col("a")).alias("b")), "turned")
+        slices = p.groupBy("a").agg(F.ceil(F.count(F.lit(1)) / SLICE).cast("int").alias("slices"))
+        members = p.join(slices, "a").select(F.col("a").alias("at"), F.pmod(F.xxhash64("b"), F.col("slices")).cast("int").alias("slice"), F.lit(False).alias("head"), F.col("b").alias("key"))
+        heads = slices.select(F.col("a").alias("at"), F.explode(F.sequence(F.lit(0), F.col("slices") - 1)).alias("slice"), F.lit(True).alias("head"), F.col("a").alias("key"))
+        asked = scratch.save(members.unionByName(heads).join(rep_of, "key"), "asked")
         # A class is read by its smallest doc_id; those without any doc_id are found among the texts without one, by key.
-        new = d.join(asked, F.col("doc_id") == F.col("_r"), "left_semi").mapInArrow(_sets(width), "key long, tokens binary")
-        lost = asked.where("_r is null").select("key")
+        sent = texts.join(small(asked.where("_r is not null")), F.col("doc_id") == F.col("_r")).select("at", "slice", "head", "key", "text").mapInArrow(_tokens(width, clash, bits), asked_schema)
+        lost = asked.where("_r is null")
         if lost.head(1):
-            nameless = d.where("doc_id is null").mapInArrow(_sets(width), "key long, tokens binary").join(lost, "key", "left_semi").dropDuplicates(["key"])
-            new = new.unionByName(nameless)
-        have = have.unionByName(scratch.save(new, "sets"))
-
-        def side(key: str, tokens: str) -> DataFrame:
-            """Tokens of the classes on one side of the pairs; others are left out before anything is shuffled."""
-            these = small(pairs.select(F.col(key).alias("key")).distinct())
-            return have.join(these, "key", "left_semi").select(F.col("key").alias(key), F.col("tokens").alias(tokens))
-
-        p = pairs.join(side("b", "tb"), "b").join(side("a", "ta"), "a")
-        found = scratch.save(p.select("a", "b", "ta", "tb").mapInArrow(_verify(percent), "a long, b long").distinct(), name)
-        scratch.sweep()
-        return found
+            nameless = texts.where("doc_id is null").mapInArrow(_keyed(clash, bits), "key long, text string").dropDuplicates(["key"])
+            sent = sent.unionByName(nameless.join(lost, "key").select("at", "slice", "head", "key", "text").mapInArrow(_tokens(width, clash, bits), asked_schema))
+        met = sent.repartition("at", "slice").sortWithinPartitions("at", "slice", F.col("head").desc())
+        found = met.mapInArrow(_verify(percent), "a long, b long").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+        return scratch.save(found.distinct(), name)
 
     overlap = F.floor((percent * (F.col("n") + F.col("pn")) + 99 + percent) / (100 + percent))
     fits = (F.col("n") - F.col("place") >= overlap) & (F.col("pn") - F.col("pplace") >= overlap)
@@ -349,7 +458,7 @@ def link(docs: DataFrame, width: int = 4, percent: int = 85, row: str | None = N
         pairs = pairs.select(F.least("pk", "key").alias("a"), F.greatest("pk", "key").alias("b")).distinct()
         pairs = scratch.save(pairs.join(met, ["a", "b"], "left_anti"), f"pairs{round_no}")
         met = met.unionByName(pairs)
-        found = verified(pairs, f"links{round_no}")
+        found = verified(allowed(pairs, f"near{round_no}"), f"links{round_no}")
         links = links.unionByName(found)
         if round_no == 1 or found.head(1):
             comp = connected_components(links, scratch)
@@ -362,12 +471,11 @@ def link(docs: DataFrame, width: int = 4, percent: int = 85, row: str | None = N
         pivots *= 16
 
     ends = links.select(F.col("a").alias("key")).unionByName(links.select(F.col("b").alias("key"))).groupBy("key").agg(F.count(F.lit(1)).alias("n_verified"))
-    rep = classes.select("key", "rep")
-    comp = comp.join(rep, "key").withColumn("component_id", F.min("rep").over(Window.partitionBy("comp"))).select("key", "comp", "component_id").join(ends, "key", "left")
-    rep = rep.join(comp, "key", "left").select("key", F.coalesce("comp", "key").alias("component"), F.coalesce("component_id", "rep").alias("component_id"), F.coalesce("n_verified", F.lit(0)).alias("n_verified"))
-    out = profile.join(rep, "key", "left")
-    return out.select(
-        "doc_id", F.col("n").alias("n_shingles"),
-        F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"), F.coalesce("n_verified", F.lit(0)).alias("n_verified"),
-        *(("row", "component") if row else ()),
-    )
+    rep = classes.select("key", "rep").join(sized.select("key", "n"), "key").join(comp, "key", "left").withColumn("component", F.coalesce("comp", "key"))
+    rep = scratch.save(rep.join(ends, "key", "left").select("key", "rep", "n", "component", F.coalesce("n_verified", F.lit(0)).alias("n_verified")), "reps")
+    least = rep.groupBy("component").agg(F.min("rep").alias("component_id"))
+    out = profile.where("key is not null").join(rep.join(least, "component").drop("rep"), "key")
+    kept = (F.col("row"), F.col("component")) if row else ()
+    out = out.select("doc_id", F.col("n").alias("n_shingles"), "component_id", "n_verified", *kept)
+    blank = profile.where("key is null").select("doc_id", F.lit(0).cast("long").alias("n_shingles"), F.col("doc_id").alias("component_id"), F.lit(0).cast("long").alias("n_verified"), *((F.col("row"), F.lit(None).cast("long").alias("component")) if row else ()))
+    return out.unionByName(blank)

@@ -7,6 +7,7 @@ import re
 import zlib
 from collections import Counter, defaultdict
 
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -328,6 +329,43 @@ def test_jaccard_join(spark, docs, odd):
     assert not jaccard_join.link(docs.limit(0)).collect()
 
 
+def test_jaccard_join_of_frequent_tokens_and_clashing_keys(spark, docs, monkeypatch):
+    """Tokens count as frequent from 6 occurrences, classes have keys of 8 bits, slices have 3 members: the same components."""
+    import random
+
+    r = random.Random(7)
+    vocab = [f"w{k}" for k in range(50)]
+    passage, made = [r.choice(vocab) for _ in range(60)], []
+    for k in range(60):
+        w = list(passage) + [r.choice(vocab) for _ in range(r.choice((0, 2, 5, 30)))]
+        w[r.randrange(len(w))] = r.choice(vocab)
+        made.append((k, " ".join(w), "en", "s"))
+    made += [(500 + k, made[k % 7][1].upper() + " ", "en", "s") for k in range(20)] + [(900 + k, f"only {k}", "en", "s") for k in range(400)]
+    crafted = spark.createDataFrame(made, "doc_id long, text string, lang string, source string")
+    monkeypatch.setattr(jaccard_join, "FREQUENT_LEAST", 6)
+    monkeypatch.setattr(jaccard_join, "FREQUENT", 0)
+    monkeypatch.setattr(jaccard_join, "SLICE", 3)
+    got = Counter((x["doc_id"], x["n_shingles"], x["component_id"]) for x in rows(jaccard_join.link(crafted, bits=8)))
+    assert got == brute_components(made)
+
+
+def test_bitmaps_prune_no_link():
+    import random
+
+    import numpy as np
+
+    r = random.Random(3)
+    for _ in range(300):
+        n = r.randrange(1, 400)
+        a = {r.getrandbits(64) for _ in range(n)}
+        b = set(r.sample(sorted(a), n - r.randrange(0, n // 8 + 1))) | {r.getrandbits(64) for _ in range(r.randrange(0, n // 8 + 1))}
+        if 100 * len(a & b) < 85 * len(a | b):
+            continue
+        x, y = (np.array(sorted(s), np.uint64) for s in (a, b))
+        row = pa.RecordBatch.from_pylist([{"a": 1, "b": 2, "na": len(a), "nb": len(b), "ba": jaccard_join.parity(x), "bb": jaccard_join.parity(y)}])
+        assert next(jaccard_join._may_link(85)(iter([row]))).num_rows == 1
+
+
 def test_signatures_lose_no_pair():
     import random
 
