@@ -21,6 +21,10 @@ class Flat:
 class EveryN:
     n: int = 241
 
+    def __post_init__(self):
+        if self.n < 2:
+            raise ValueError("groups of one entry never shorten a list")
+
 
 @dataclass(frozen=True)
 class Landmark:
@@ -29,6 +33,10 @@ class Landmark:
     k: int = 241
     threshold: int = 2
 
+    def __post_init__(self):
+        if self.threshold < 2:
+            raise ValueError("a list of one entry is as short as lists get")
+
 
 def landmark_value(h: str | Column) -> Column:
     """The low 60 bits of a hash."""
@@ -54,12 +62,13 @@ def one_level(level: DataFrame, how) -> DataFrame:
     return g.withColumn("hash", node_hash("list", F.col("children"), None))
 
 
-def build_lists(chunks: DataFrame, how, scratch: Scratch, most_levels: int = 12) -> tuple[DataFrame, DataFrame]:
+def build_lists(chunks: DataFrame, how, scratch: Scratch) -> tuple[DataFrame, DataFrame]:
     """chunks(file_id, ordinal, hash) to list nodes (file_id, level, ordinal, hash, children) and tops (file_id, children).
 
     tops has what a file's metadata node points to: the last list node, the only chunk, or with Flat
     all chunks. Files of fewer than two chunks get no list. Only files that are still long go on to
-    the next level, so later rounds are small.
+    the next level, so later rounds are small; every level shortens each list that is left, so the
+    loop ends, and no file leaves it without a top.
     """
     spark = chunks.sparkSession
     kind = chunks.schema["file_id"].dataType.simpleString()
@@ -74,7 +83,7 @@ def build_lists(chunks: DataFrame, how, scratch: Scratch, most_levels: int = 12)
         done = sized.where(F.col("n") < threshold).groupBy("file_id").agg(ordered)
         tops = done if tops is None else tops.unionByName(done)
         rest = sized.where(F.col("n") >= threshold).drop("n")
-        if level == most_levels or (level and not at.head(1)):
+        if level and not at.head(1):
             return lists, tops
         level += 1
         made = scratch.save(one_level(rest, how), f"level{level}")
