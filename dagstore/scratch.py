@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import atexit
-import gc
 import shutil
 import tempfile
 import uuid
@@ -50,11 +49,6 @@ class Scratch:
         back._scratch_path = path  # noqa: SLF001
         return back
 
-    def sweep(self) -> None:
-        """Lets Spark delete the shuffle files of finished jobs now rather than when the driver next collects garbage."""
-        gc.collect()
-        self.spark.sparkContext._jvm.System.gc()  # noqa: SLF001
-
     def drop(self, df: DataFrame) -> None:
         """Remove a table that no later plan reads."""
         path = getattr(df, "_scratch_path", None)
