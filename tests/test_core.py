@@ -203,6 +203,14 @@ def test_lists_end_and_rebuild(spark, scratch):
             assert lists.where("file_id = 1").count() == 0
 
 
+def test_lists_of_many_levels_keep_every_file(spark, scratch):
+    c = spark.range(5000).select(F.lit(1).alias("file_id"), F.col("id").cast("int").alias("ordinal"), node_hash("chunk", None, F.col("id").cast("string").cast("binary")).alias("hash"))
+    c = c.unionByName(c.where("ordinal < 3000").withColumn("file_id", F.lit(2)))
+    lists, tops = build_lists(c, EveryN(2), scratch)
+    assert {r.file_id: len(r.children) for r in tops.collect()} == {1: 1, 2: 1}
+    assert lists.agg(F.max("level")).first()[0] == 13
+
+
 def test_ten_megabyte_example(spark):
     r = measures.change_overhead(spark.createDataFrame([(10_000_000,)], "file_bytes long")).first()
     assert (r.n_chunks, r.level1, r.level2, r.flat_list) == (2500, 11, 1, 42500)
@@ -251,13 +259,61 @@ def test_store_round_trip_delete_compact(spark, tiny, scratch, tmp_path):
     assert got == {1: TINY, 2: NEXT}
     lazy = store.extract(st.data, tiny.root.select("version", F.col("root_hash").alias("hash")), scratch, "/a/")
     assert {r.path for r in lazy.collect()} == {"/a/x.txt", "/a/y.txt"}
-    st.delete(1, 1)
+    assert st.delete("instance = 1 and version = 1") == 4 and st.index.count() == n - 4
     assert [r.version for r in st.versions(1).collect()] == [2]
     assert st.compact() == 4  # old chunk, file and two directories
     again = store.extract(st.data, tiny.root.where("version = 2").select("version", F.col("root_hash").alias("hash")), scratch)
     assert {r.path: bytes(r.content) for r in again.collect()} == NEXT
 
 
+def test_store_counts_stage_lock_and_revive(spark, tiny, tmp_path):
+    st = store.GraphStore(spark, f"file://{tmp_path}/s")
+    roots = {r.version: bytes(r.root_hash) for r in tiny.root.collect()}
+    held = lambda v: tiny.body.join(tiny.node.where(F.col("version") == v).select("hash"), "hash", "left_semi")
+    st.begin(1)
+    with pytest.raises(store.Locked):
+        store.GraphStore(spark, st.path).begin(1)
+    st.put(held(1), 1)
+    assert st.staged(1).count() == held(1).count() and st.collect() == 0  # nothing staged goes
+    st.finalize(1, 1, "one", roots[1])
+    assert not st.staged().head(1) and st.collect() == 0
+    st.begin(1)  # an upload that is given up
+    st.put(held(2), 1)
+    st.end(1)
+    r = tiny.root.select(F.col("root_hash").alias("root"))
+    assert {x.complete for x in st.has_graph(r).collect()} == {True}
+    want = store.refcounts(edges(tiny.body), tiny.root.where("version = 1").select(F.col("root_hash").alias("hash")))
+    key = lambda df: {(bytes(x.hash), x.refs) for x in df.collect()}
+    assert key(st.refs) == key(want)
+    st.finalize(1, 2, "two", [roots[2], roots[1]])  # a version of two roots
+    assert st.versions().where("version = 2").count() == 2
+    assert st.delete("version = 1") == 0  # version 2 holds it as well
+    assert st.delete("version = 2") == tiny.body.count() and st.index.count() == 0 and not st.refs.head(1)
+    assert st.put(held(2)) == held(2).count()  # taken back from containers that were not compacted
+    assert st.compact() == 4 and st.data.count() == held(2).count() == st.index.count()
+    assert st.put(held(1)) == 4
+    assert st.collect() == tiny.body.count() and st.compact() == tiny.body.count() and st.data.count() == 0
+
+
+def test_compaction_that_breaks_off_loses_nothing(spark, tiny, tmp_path, monkeypatch):
+    st = store.GraphStore(spark, f"file://{tmp_path}/s")
+    st.put(tiny.body)
+    st.record(tiny.root.select("instance", "version", F.lit("x").alias("name"), "root_hash", F.lit("").alias("owner")))
+    st.delete("version = 1")
+    left = st.index.count()
+
+    def fail(*_):
+        raise OSError("no manifest")
+
+    with monkeypatch.context() as m:
+        m.setattr(st, "_claim", fail)
+        with pytest.raises(OSError, match="no manifest"):
+            st.compact()
+    (tmp_path / "s" / "manifest" / "000000000099").write_text('{"data": [')  # a writer that died within its manifest
+    assert st.index.count() == left and st.data.count() == tiny.body.count()
+    assert st.compact() == 4 and st.data.count() == left
+
+
 def test_release_equals_mark_and_sweep(spark, tiny, scratch):
     e = edges(tiny.body)
     roots = tiny.root.select("version", F.col("root_hash").alias("hash"))
