@@ -23,7 +23,8 @@ class Graph:
     node: DataFrame  # instance, version, hash, kind, level, n_children, data_bytes, n_bytes
     body: DataFrame  # hash, kind, children, data: each node once
     root: DataFrame  # instance, version, root_hash, snapshot_bytes, n_files
-    file_root: DataFrame  # instance, version, path, mtime, size, hash
+    file_root: DataFrame  # instance, version, path, mtime, size, hash, cid
+    below: DataFrame  # cid, hash: nodes under the files of a content
 
 
 def metadata(name: Column, kind: str, mtime: Column | None, size: Column | None) -> Column:
@@ -41,7 +42,7 @@ def encode(files: DataFrame, scratch: Scratch, chunker=FixedBlocks(1024), lists=
     f = f.withColumn("cid", F.md5("content")).withColumn("size", F.octet_length("content").cast("long"))
     contents = f.select("cid", "content").dropDuplicates(["cid"]).withColumnRenamed("cid", "file_id")
     names = scratch.save(f.select(*KEYS, "path", "mtime", "size", "cid"), "files")
-    chunks = chunk(contents, chunker).select("file_id", "ordinal", "data", node_hash("chunk", None, F.col("data")).alias("hash"))
+    chunks = chunk(contents, chunker).select("file_id", "ordinal", "data", node_hash("chunk", None, F.col("data")).alias("hash"), F.octet_length("data").alias("data_bytes"))
     chunks = scratch.save(chunks, "chunks")
     list_nodes, tops = build_lists(chunks.select("file_id", "ordinal", "hash"), lists, scratch)
     tops = scratch.save(tops, "tops")
@@ -76,9 +77,10 @@ def encode(files: DataFrame, scratch: Scratch, chunker=FixedBlocks(1024), lists=
     body = body.dropDuplicates(["hash"])
 
     # Which version holds which node: hashes and sizes alone, no payload.
-    own = chunks.select("file_id", "hash", F.lit("chunk").alias("kind"), F.lit(0).alias("n_children"), F.octet_length("data").alias("data_bytes"))
+    own = chunks.select("file_id", "hash", F.lit("chunk").alias("kind"), F.lit(0).alias("n_children"), "data_bytes")
     own = own.unionByName(list_nodes.select("file_id", "hash", F.lit("list").alias("kind"), F.size("children").alias("n_children"), F.lit(0).alias("data_bytes")))
-    held = names.select(*KEYS, F.col("cid").alias("file_id")).distinct().join(own.distinct(), "file_id").drop("file_id")
+    own = scratch.save(own.distinct(), "own")
+    held = names.select(*KEYS, F.col("cid").alias("file_id")).distinct().join(own, "file_id").drop("file_id")
     slim = lambda df, kind: df.select(*KEYS, "hash", F.lit(kind).alias("kind"), F.size("children").alias("n_children"), F.octet_length("data").alias("data_bytes"))
     held = held.unionByName(slim(files2, "file"))
     if made is not None:
@@ -88,7 +90,7 @@ def encode(files: DataFrame, scratch: Scratch, chunker=FixedBlocks(1024), lists=
     if made is not None:
         roots = made.where(F.col("parent") == "").select(*KEYS, F.col("hash").alias("root_hash"))
         totals = totals.join(roots, KEYS)
-    return Graph(scratch.save(held, "held"), body, totals, files2.select(*KEYS, "path", "mtime", "size", "hash", "cid"))
+    return Graph(scratch.save(held, "held"), body, totals, files2.select(*KEYS, "path", "mtime", "size", "hash", "cid"), own.select(F.col("file_id").alias("cid"), "hash"))
 
 
 def edges(body: DataFrame) -> DataFrame:

@@ -83,17 +83,22 @@ def with_cache(file_root: DataFrame, cache: DataFrame) -> DataFrame:
     return file_root.join(c, [*KEYS, "path", "mtime"], "left")
 
 
-def hybrid(held: DataFrame, file_root: DataFrame, below: DataFrame) -> DataFrame:
-    """The deployed strategy, by upload: untouched files cost one root query, every other node a query of its own.
+def hybrid(held: DataFrame, file_root: DataFrame, below: DataFrame, stored: DataFrame | None = None) -> DataFrame:
+    """The deployed strategy, by upload: a file whose root the cache knows costs one root query, every other node a query of its own.
 
-    below: instance, version, path, hash of the nodes under each file. A cached root is certain to be
-    complete in the store, as its version was uploaded whole, so nothing under it is looked at.
+    below: cid, hash of the nodes under the files of a content. stored: instance, version, hash of the file roots
+    that the store holds before each upload; without it every cached root is there, as nothing was deleted. A root
+    that the store lacks by now is a negative reply: the file is generated anew and its nodes are asked for.
     """
-    f = with_cache(file_root, path_cache(file_root))
-    hit = F.col("cached").isNotNull()
-    root_q = f.groupBy(*KEYS).agg(F.sum(hit.cast("long")).alias("root_queries"), F.sum(F.when(hit, 0).otherwise(F.col("size"))).cast("long").alias("bytes_scanned"))
-    misses = f.where(~hit).select(*KEYS, "path", "hash")
-    nodes = misses.select(*KEYS, "hash").unionByName(misses.select(*KEYS, "path").join(below, [*KEYS, "path"]).select(*KEYS, "hash"))
+    f = with_cache(file_root, path_cache(file_root)).withColumn("_asked", F.col("cached").isNotNull())
+    if stored is None:
+        f = f.withColumn("_hit", F.col("_asked"))
+    else:
+        s = stored.select(*KEYS, F.col("hash").alias("cached")).distinct().withColumn("_hit", F.lit(True))
+        f = f.join(s, [*KEYS, "cached"], "left").na.fill(False, ["_hit"])
+    root_q = f.groupBy(*KEYS).agg(F.sum(F.col("_asked").cast("long")).alias("root_queries"), F.sum(F.when(F.col("_hit"), 0).otherwise(F.col("size"))).cast("long").alias("bytes_scanned"))
+    misses = f.where(~F.col("_hit"))
+    nodes = misses.where(~F.col("_asked")).select(*KEYS, "hash").unionByName(misses.select(*KEYS, "cid").distinct().join(below, "cid").select(*KEYS, "hash"))
     dirs = held.where(F.col("kind") == "dir").select(*KEYS, "hash")
     node_q = nodes.unionByName(dirs).distinct().groupBy(*KEYS).agg(F.count(F.lit(1)).alias("node_queries"))
     return root_q.join(node_q, KEYS, "left").na.fill(0, ["node_queries"])
@@ -124,13 +129,14 @@ def wire_bytes(n_queries: Column, n_sent: Column, sent_bytes: Column) -> Column:
     return (n_queries * (QUERY_BYTES + REPLY_BYTES) + n_sent * ACK_BYTES + sent_bytes + head).cast("long")
 
 
-def upload_log(held: DataFrame, root: DataFrame, sent: DataFrame) -> DataFrame:
-    """One row for each upload: sizes, what was sent by kind, queries and wire bytes."""
+def upload_log(held: DataFrame, root: DataFrame, sent: DataFrame, asked: DataFrame) -> DataFrame:
+    """One row for each upload: sizes, what was sent by kind, queries and wire bytes; asked has root_queries and node_queries of each, as `hybrid` gives them."""
     per = held.groupBy(*KEYS).agg(F.count(F.lit(1)).alias("n_nodes"), F.sum("n_bytes").cast("long").alias("graph_bytes"))
     kind = lambda c, a: F.coalesce(F.sum(F.when(c, F.col("n_bytes"))), F.lit(0)).cast("long").alias(a)
     s = sent.groupBy(*KEYS).agg(kind(F.col("kind") == "chunk", "sent_data_bytes"), kind(F.col("kind") != "chunk", "sent_meta_bytes"), F.count(F.lit(1)).alias("n_sent"))
-    log = root.select(*KEYS, "snapshot_bytes", "n_files").join(per, KEYS).join(s, KEYS, "left").na.fill(0)
-    log = log.withColumn("n_queries", F.col("n_nodes")).withColumn("wire_bytes", wire_bytes(F.col("n_queries"), F.col("n_sent"), F.col("sent_data_bytes") + F.col("sent_meta_bytes")))
+    q = asked.select(*KEYS, (F.col("root_queries") + F.col("node_queries")).cast("long").alias("n_queries"))
+    log = root.select(*KEYS, "snapshot_bytes", "n_files").join(per, KEYS).join(s, KEYS, "left").join(q, KEYS, "left").na.fill(0)
+    log = log.withColumn("wire_bytes", wire_bytes(F.col("n_queries"), F.col("n_sent"), F.col("sent_data_bytes") + F.col("sent_meta_bytes")))
     return log.withColumn("is_full", F.col("version") == F.min("version").over(Window.partitionBy("instance")))
 
 

@@ -63,7 +63,7 @@ def sent(spark, sf, name: str = "w1", chunker: str = "fixed") -> DataFrame:
 def log(spark, sf, name: str = "w1", chunker: str = "fixed") -> DataFrame:
     def make():
         g = workload(spark, sf, name, chunker)
-        return Scratch(spark).save(protocol.upload_log(g.node, g.root, sent(spark, sf, name, chunker)), "log")
+        return Scratch(spark).save(protocol.upload_log(g.node, g.root, sent(spark, sf, name, chunker), protocol.hybrid(g.node, g.file_root, g.below)), "log")
 
     return remembered(spark, (sf, "log", name, chunker), make)
 
@@ -256,11 +256,10 @@ def cdc(how):
     return run
 
 
-QUERIES["c_window"] = cdc(chunking.ONE_DIVISOR["lab"])
-QUERIES["c_window_minmax"] = cdc(chunking.window_minmax(16, 115, 700, 135))
-QUERIES["c_ttd"] = cdc(PROFILES["lab"])
-QUERIES["c_ttd_mid"] = cdc(PROFILES["mid"])
-QUERIES["c_ttd_paper"] = cdc(PROFILES["paper"])
+DOC_CONTENT = f"content AS (SELECT doc_id AS cid, h FROM ({DOC_HEX}))"
+CUTTERS = {"c_window": chunking.ONE_DIVISOR["lab"], "c_window_minmax": chunking.window_minmax(16, 115, 700, 135), "c_ttd": PROFILES["lab"], "c_ttd_mid": PROFILES["mid"], "c_ttd_paper": PROFILES["paper"]}
+for _name, _how in CUTTERS.items():
+    query(_name, sql.query(sql.cdc_chunks(_how, DOC_CONTENT), select="SELECT cid AS file_id, CAST(ordinal AS INTEGER) AS ordinal, lo AS offset, length, hash FROM chunk_node"))(cdc(_how))
 
 STAT = "count(*) AS n, round(avg(length), 6) AS mean, round(var_pop(length), 6) AS variance, round(avg(length) + var_pop(length) / avg(length), 6) AS expected_change"
 
@@ -272,11 +271,19 @@ def c_stats(spark, sf):
     return measures.chunk_stats(parts, ["profile"]).select("profile", "n", *(r6(F.col(c), c) for c in ("mean", "variance", "expected_change")))
 
 
-@query("c_stats_profiles")
+PROFILE_CUTS = {**{f"two thresholds {p}": c for p, c in PROFILES.items()}, **{f"one divisor {p}": c for p, c in chunking.ONE_DIVISOR.items()}}
+
+
+def either(parts) -> str:
+    """The rows of several complete statements."""
+    return " UNION ALL ".join(f"SELECT * FROM ({p})" for p in parts)
+
+
+@query("c_stats_profiles", either(sql.query(sql.cdc_chunks(c, DOC_CONTENT), select=f"SELECT '{n}' AS profile, {STAT} FROM chunk_node") for n, c in PROFILE_CUTS.items()))
 def c_stats_profiles(spark, sf):
     """The content-defined profiles against one divisor of a similar mean."""
     f, out = contents(spark, sf), None
-    for name, how in [*((f"two thresholds {p}", c) for p, c in PROFILES.items()), *((f"one divisor {p}", c) for p, c in chunking.ONE_DIVISOR.items())]:
+    for name, how in PROFILE_CUTS.items():
         part = chunk(f, how).select(F.lit(name).alias("profile"), "length")
         out = part if out is None else out.unionByName(part)
     return measures.chunk_stats(out, ["profile"]).select("profile", "n", *(r6(F.col(c), c) for c in ("mean", "variance", "expected_change")))
@@ -311,9 +318,13 @@ def c_edit_locality_lines(spark, sf):
     return locality(w12_chunks(spark, sf, {"lines": Lines()}))
 
 
-@query("w12_locality")
+W12_CUTS = {"one divisor": chunking.ONE_DIVISOR["lab"], "min max": chunking.window_minmax(16, 115, 700, 135), "two thresholds": PROFILES["lab"]}
+W12_SQL = {"whole": "chunk_node AS (SELECT DISTINCT cid, cid AS hash FROM files WHERE text <> '')", "fixed": sql.fixed_chunks(256), "lines": sql.line_chunks(), **{n: sql.cdc_chunks(c) for n, c in W12_CUTS.items()}}
+
+
+@query("w12_locality", either(sql.query(sql.versions(always=True), c, select=f"SELECT '{n}' AS chunker, CAST(sum(greatest(new - old, 0)) AS BIGINT) AS changed, CAST(sum(new) AS BIGINT) AS n_chunks FROM {EDIT_SQL}") for n, c in W12_SQL.items()))
 def w12_locality(spark, sf):
-    return locality(w12_chunks(spark, sf, {"whole": WholeFile(), "fixed": FixedBlocks(256), "lines": Lines(), "one divisor": chunking.ONE_DIVISOR["lab"], "min max": chunking.window_minmax(16, 115, 700, 135), "two thresholds": PROFILES["lab"]}))
+    return locality(w12_chunks(spark, sf, {"whole": WholeFile(), "fixed": FixedBlocks(256), "lines": Lines(), **W12_CUTS}))
 
 
 # ---------------------------------------------------------------- chunk lists
@@ -326,16 +337,7 @@ def level0(spark, sf) -> DataFrame:
     return c.select("file_id", "ordinal", node_hash("chunk", None, F.col("data")).alias("hash"))
 
 
-def group_sql(src: str, k: int | None, n: int | None = None) -> str:
-    if n:
-        g = f"SELECT file_id, ordinal, hash, ordinal // {n} AS g FROM ({src})"
-    else:
-        g = f"""SELECT file_id, ordinal, hash, CASE WHEN max(g) OVER (PARTITION BY file_id) + 1 < count(*) OVER (PARTITION BY file_id) THEN g ELSE ordinal // 2 END AS g FROM (
-          SELECT *, coalesce(sum(c) OVER (PARTITION BY file_id ORDER BY ordinal ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS g FROM (
-          SELECT *, CAST(('0x' || substr(hash, -15)) AS BIGINT) % {k} = {(k or 0) - 1} AS c0, CASE WHEN CAST(('0x' || substr(hash, -15)) AS BIGINT) % {k} = {(k or 0) - 1} THEN 1 ELSE 0 END AS c FROM ({src})))"""
-    return f"SELECT file_id, CAST(g AS INTEGER) AS ordinal, '01' || md5(unhex('02' || printf('%08x', count(*)) || string_agg(hash, '' ORDER BY ordinal))) AS hash, count(*) AS n_children FROM ({g}) GROUP BY file_id, g"
-
-
+group_sql = sql.group
 LONG0 = f"SELECT * FROM ({LEVEL0}) WHERE file_id IN (SELECT file_id FROM ({LEVEL0}) GROUP BY file_id HAVING count(*) >= 2)"
 
 
@@ -497,26 +499,20 @@ def u_by_root3(spark, sf):
     return out.select(*KEYS, hex_of("hash").alias("hash"))
 
 
-HYBRID = """, hit AS (SELECT a.instance, a.version, a.path, a.size, a.hash, a.cid, b.path IS NOT NULL AS hit FROM file_node a LEFT JOIN file_node b ON b.instance = a.instance AND b.version = a.version - 1 AND b.path = a.path AND b.stamp = a.stamp),
-asked AS (SELECT instance, version, hash FROM hit WHERE NOT hit UNION SELECT h.instance, h.version, c.hash FROM hit h JOIN chunk_node c USING (cid) WHERE NOT hit UNION SELECT instance, version, hash FROM dir_node),
-nq AS (SELECT instance, version, count(*) AS node_queries FROM asked GROUP BY ALL)"""
-
-
-@query("u_hybrid", w1_more(HYBRID[2:], "SELECT instance, version, CAST(count(*) FILTER (hit) AS BIGINT) AS root_queries, CAST(coalesce(sum(size) FILTER (NOT hit), 0) AS BIGINT) AS bytes_scanned, any_value(node_queries) AS node_queries FROM hit JOIN nq USING (instance, version) GROUP BY ALL"))
+@query("u_hybrid", w1("SELECT instance, version, CAST(count(*) FILTER (hit) AS BIGINT) AS root_queries, CAST(coalesce(sum(size) FILTER (NOT hit), 0) AS BIGINT) AS bytes_scanned, any_value(node_queries) AS node_queries FROM hit JOIN nq USING (instance, version) GROUP BY ALL"))
 def u_hybrid(spark, sf):
     g = g1(spark, sf)
-    below = g.file_root.select(*KEYS, "path", F.col("hash").alias("parent")).join(edge(spark, sf), "parent").select(*KEYS, "path", F.col("child").alias("hash"))
-    return protocol.hybrid(g.node, g.file_root, below)
+    return protocol.hybrid(g.node, g.file_root, g.below)
 
 
-@query("u_cache", w1_more(HYBRID[2:], "SELECT instance, version, count(*) AS n_files, count(*) FILTER (hit) AS n_hits FROM hit GROUP BY ALL"))
+@query("u_cache", w1("SELECT instance, version, count(*) AS n_files, count(*) FILTER (hit) AS n_hits FROM hit GROUP BY ALL"))
 def u_cache(spark, sf):
     f = g1(spark, sf).file_root
     c = protocol.with_cache(f, protocol.path_cache(f))
     return c.groupBy(*KEYS).agg(F.count(F.lit(1)).alias("n_files"), F.count("cached").alias("n_hits"))
 
 
-@query("u_bytes_scanned", w1_more(HYBRID[2:], "SELECT instance, CAST(sum(size) FILTER (NOT hit) AS BIGINT) AS scanned, CAST(sum(size) AS BIGINT) AS whole FROM hit GROUP BY instance"))
+@query("u_bytes_scanned", w1("SELECT instance, CAST(sum(size) FILTER (NOT hit) AS BIGINT) AS scanned, CAST(sum(size) AS BIGINT) AS whole FROM hit GROUP BY instance"))
 def u_bytes_scanned(spark, sf):
     f = g1(spark, sf).file_root
     c = protocol.with_cache(f, protocol.path_cache(f))
@@ -558,14 +554,6 @@ def u_restart(spark, sf):
     return protocol.restart(sent(spark, sf), [F.col("hash")], 0.7)
 
 
-@query("u_finalize", w1("SELECT instance, version, root_hash, true AS complete FROM root"))
-def u_finalize(spark, sf):
-    """Every version is complete under its root when its upload ends."""
-    lacking = graph.missing(g1(spark, sf).body, edge(spark, sf))
-    bad = reached(spark, sf).join(lacking, "hash", "left_semi").select(F.col("root").alias("root_hash")).distinct().withColumn("_bad", F.lit(True))
-    return g1(spark, sf).root.join(bad, "root_hash", "left").select(*KEYS, hex_of("root_hash").alias("root_hash"), F.col("_bad").isNull().alias("complete"))
-
-
 def occurrences(spark, sf) -> DataFrame:
     """Chunks in traversal order, one row for each place they occur."""
     g = g1(spark, sf)
@@ -584,22 +572,6 @@ def u_dup_bug(spark, sf):
     return protocol.duplicate_sends(occurrences(spark, sf), [F.col("path"), F.col("ordinal")], 50)
 
 
-@query("u_staging", w1("SELECT instance, version, count(*) AS n FROM sent WHERE NOT (hash LIKE '%0') GROUP BY ALL"))
-def u_staging(spark, sf):
-    """What is left to send when nodes whose hash ends in 0 lie in the staging area of an upload that broke off."""
-    s = sent(spark, sf)
-    staged = s.where(F.substring(F.hex("hash"), -1, 1) == "0").select(*KEYS, "hash")
-    return s.join(staged, [*KEYS, "hash"], "left_anti").groupBy(*KEYS).agg(F.count(F.lit(1)).alias("n"))
-
-
-@query("u_multi_source", w1("SELECT instance, version, count(DISTINCT hash) AS n FROM held GROUP BY ALL"))
-def u_multi_source(spark, sf):
-    """A version's nodes gathered from two overlapping sources in any order."""
-    n = g1(spark, sf).node
-    a, b = n.where(F.substring(F.hex("hash"), -1, 1) < "A"), n.where(F.substring(F.hex("hash"), -1, 1) > "5")
-    return a.unionByName(b).dropDuplicates([*KEYS, "hash"]).groupBy(*KEYS).agg(F.count(F.lit(1)).alias("n"))
-
-
 def queries() -> dict:
     from . import catalog_more  # noqa: F401
 

@@ -6,12 +6,13 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..functions import linkmodel, measures
+from ..functions.chunking import PROFILES
 from ..functions.serde import hex_of
 from ..operators import baselines, encode, graph, lifecycle, protocol, store
 from ..scratch import Scratch
 from ..sources import snapshots
 from . import sql
-from .catalog import KEYS, OCC, ORACLES, QUERIES, edge, flagship, g1, log, long, occurrences, query, r6, ratios, reached, sent, tops, w1, w1_more, zipped
+from .catalog import KEYS, OCC, ORACLES, QUERIES, REACH, SIZED, edge, flagship, g1, log, long, occurrences, query, r6, ratios, reached, sent, tops, w1, w1_more, zipped
 from .workloads import files
 from .workloads import graph as workload
 
@@ -45,23 +46,45 @@ def k_has(spark, sf):
     return st.has(g1(spark, sf).body.select("hash")).select(hex_of("hash").alias("hash"), "held")
 
 
+def filled(spark, sf, nodes=None, versions=True) -> store.GraphStore:
+    """A store on disk with all nodes of the evolving tree (or the given ones) and its versions recorded."""
+    st = store.GraphStore(spark, Scratch(spark).root)
+    st.put(g1(spark, sf).body if nodes is None else nodes)
+    if versions:
+        st.record(recorded(spark, sf))
+    return st
+
+
+def recorded(spark, sf):
+    owner = F.when(F.col("instance") <= 5, "first").otherwise("second")
+    return g1(spark, sf).root.select(*KEYS, F.concat(F.lit("v"), "version").alias("name"), "root_hash", owner.alias("owner"))
+
+
 @query("k_has_graph", w1_more(E_CTE + ", lost AS (SELECT hash FROM body WHERE kind = 'chunk' AND hash LIKE '%00'), bad AS (SELECT hash FROM lost UNION SELECT e.parent FROM bad JOIN e ON e.child = bad.hash)", "SELECT instance, version, root_hash NOT IN (SELECT hash FROM bad) AS complete FROM root"))
 def k_has_graph(spark, sf):
-    """Roots whose graph is whole after chunks ending in a zero byte were lost."""
-    lost = g1(spark, sf).body.where("kind = 'chunk'").where(F.substring(F.hex("hash"), -2, 2) == "00").select("hash")
-    bad = graph.ancestors(edge(spark, sf), lost, Scratch(spark)).withColumn("_b", F.lit(True))
-    return g1(spark, sf).root.join(bad, F.col("root_hash") == F.col("hash"), "left").select(*KEYS, F.col("_b").isNull().alias("complete"))
+    """Roots whose graph is whole in a store that never got the chunks ending in a zero byte."""
+    body = g1(spark, sf).body
+    st = filled(spark, sf, body.where(~((F.col("kind") == "chunk") & (F.substring(F.hex("hash"), -2, 2) == "00"))), versions=False)
+    roots = g1(spark, sf).root.select(*KEYS, F.col("root_hash").alias("root"))
+    return roots.join(st.has_graph(roots), "root").select(*KEYS, "complete")
+
+
+@query("k_size", w1_more(REACH + ", " + SIZED, "SELECT root, count(*) AS n_nodes, CAST(sum(n_bytes) AS BIGINT) AS n_bytes FROM under JOIN b USING (hash) GROUP BY root"))
+def k_size(spark, sf):
+    """The store's own answer to the size of the graph under each root."""
+    out = filled(spark, sf, versions=False).size(g1(spark, sf).root.select(F.col("root_hash").alias("root")))
+    return out.select(hex_of("root").alias("root"), "n_nodes", "n_bytes")
 
 
 @query("k_versions", w1("SELECT instance, count(*) AS n, max(version) AS last FROM root GROUP BY instance"))
 def k_versions(spark, sf):
-    return g1(spark, sf).root.groupBy("instance").agg(F.count(F.lit(1)).alias("n"), F.max("version").alias("last"))
+    return filled(spark, sf).versions().groupBy("instance").agg(F.count(F.lit(1)).alias("n"), F.max("version").alias("last"))
 
 
 @query("k_refcounts", w1("SELECT hash, count(*) AS refs FROM (SELECT child AS hash FROM edge UNION ALL SELECT root_hash FROM root) GROUP BY hash"))
 def k_refcounts(spark, sf):
-    r = store.refcounts(edge(spark, sf), g1(spark, sf).root.select(F.col("root_hash").alias("hash")))
-    return r.select(hex_of("hash").alias("hash"), "refs")
+    """Reference counts that the store kept while nodes were put and versions recorded."""
+    return filled(spark, sf).refs.select(hex_of("hash").alias("hash"), "refs")
 
 
 KEPT = E_CTE + ", keep AS (SELECT root_hash AS hash FROM root WHERE version > 1), alive AS (SELECT hash FROM keep UNION SELECT e.child FROM alive a JOIN e ON e.parent = a.hash)"
@@ -70,13 +93,18 @@ KEPT = E_CTE + ", keep AS (SELECT root_hash AS hash FROM root WHERE version > 1)
 @query("k_release", w1_more(KEPT, "SELECT hash FROM body EXCEPT SELECT hash FROM alive"))
 def k_release(spark, sf):
     """Nodes that go by reference counts when every first version is deleted."""
-    roots = g1(spark, sf).root.select("version", F.col("root_hash").alias("hash"))
-    gone = store.release(edge(spark, sf), store.refcounts(edge(spark, sf), roots), roots.where("version = 1").select("hash"), Scratch(spark))
-    return gone.select(hex_of("hash").alias("hash"))
+    st = filled(spark, sf)
+    every = Scratch(spark).save(st.index.select("hash"), "before")
+    st.delete("version = 1")
+    return every.join(st.index.select("hash"), "hash", "left_anti").select(hex_of("hash").alias("hash"))
 
 
-QUERIES["k_delete"] = lambda spark, sf: g1(spark, sf).root.where("version > 1").groupBy("instance").agg(F.count(F.lit(1)).alias("n_left"))
-query("k_delete", w1("SELECT instance, count(*) AS n_left FROM root WHERE version > 1 GROUP BY instance"))(QUERIES["k_delete"])
+@query("k_delete", w1("SELECT instance, count(*) AS n_left FROM root WHERE version > 1 GROUP BY instance"))
+def k_delete(spark, sf):
+    """Versions that a store lists after every first one was deleted."""
+    st = filled(spark, sf)
+    st.delete("version = 1")
+    return st.versions().groupBy("instance").agg(F.count(F.lit(1)).alias("n_left"))
 
 
 @query("k_live", w1_more(KEPT, "SELECT hash FROM alive"))
@@ -85,23 +113,23 @@ def k_live(spark, sf):
     return store.live(edge(spark, sf), keep, Scratch(spark)).select(hex_of("hash").alias("hash"))
 
 
-@query("k_compact", w1_more(KEPT, "SELECT count(*) AS n_left FROM alive WHERE hash IN (SELECT hash FROM body)"))
+@query("k_compact", w1_more(KEPT, "SELECT count(*) AS n_left, count(*) AS n_payloads FROM alive WHERE hash IN (SELECT hash FROM body)"))
 def k_compact(spark, sf):
     """What a store on disk holds after first versions are deleted and space is reclaimed."""
-    st = store.GraphStore(spark, Scratch(spark).root)
-    st.put(g1(spark, sf).body)
-    r = g1(spark, sf).root.where("version > 1").select(*KEYS, F.lit("v").alias("name"), "root_hash", F.lit("stored").alias("state"), F.lit("").alias("owner"))
-    r.write.mode("append").parquet(f"{st.path}/registry")
+    st = filled(spark, sf)
+    st.delete("version = 1")
     st.compact()
-    return st.index.agg(F.count(F.lit(1)).alias("n_left"))
+    return st.index.agg(F.count(F.lit(1)).alias("n_left")).join(st.data.agg(F.count(F.lit(1)).alias("n_payloads")))
 
 
 @query("k_partial", w1("SELECT instance, version, count(*) AS n_roots FROM lang_dir_node GROUP BY ALL"))
 def k_partial(spark, sf):
-    """A version of which only the language directories arrived has as many roots as there are languages."""
+    """Versions recorded with the language directories for roots: as many roots as there are languages."""
     g = g1(spark, sf)
-    d = g.root.join(edge(spark, sf), F.col("root_hash") == F.col("parent")).select(*KEYS, "child")
-    return d.groupBy(*KEYS).agg(F.count(F.lit(1)).alias("n_roots"))
+    st = filled(spark, sf, g.body.join(g.root.select(F.col("root_hash").alias("hash")), "hash", "left_anti"), versions=False)
+    parts = recorded(spark, sf).join(edge(spark, sf), F.col("root_hash") == F.col("parent")).select(*KEYS, "name", F.col("child").alias("root_hash"), "owner")
+    st.record(parts)
+    return st.versions().groupBy(*KEYS).agg(F.count(F.lit(1)).alias("n_roots"))
 
 
 @query("k_extract", sql.query(sql.versions(), select="SELECT instance, version, path, md5(text) AS content FROM files"))
@@ -172,11 +200,51 @@ under AS (SELECT owner, hash FROM start UNION SELECT u.owner, e.child FROM under
     "SELECT owner, count(*) AS n_nodes, CAST(sum(n_bytes) AS BIGINT) AS n_bytes FROM under JOIN b USING (hash) GROUP BY owner"))
 def k_multiuser(spark, sf):
     """One store shared by two owners: what each one's versions hold."""
-    st = store.GraphStore(spark, Scratch(spark).root)
-    st.put(g1(spark, sf).body)
-    owner = F.when(F.col("instance") <= 5, "first").otherwise("second")
-    g1(spark, sf).root.select(*KEYS, F.lit("v").alias("name"), "root_hash", F.lit("stored").alias("state"), owner.alias("owner")).write.mode("append").parquet(f"{st.path}/registry")
-    return st.usage_by_owner()
+    return filled(spark, sf).usage_by_owner()
+
+
+@query("u_finalize", w1("SELECT instance, version, root_hash, true AS complete FROM root"))
+def u_finalize(spark, sf):
+    """Versions are recorded only when complete: first without a chunk of each file, which the store refuses, then with all."""
+    g = g1(spark, sf)
+    st = filled(spark, sf, g.body.where("kind <> 'chunk'"), versions=False)
+    try:
+        st.record(recorded(spark, sf))
+        refused = False
+    except ValueError:
+        refused = True
+    st.put(g.body)
+    st.record(recorded(spark, sf))
+    return st.versions().select(*KEYS, hex_of("root_hash").alias("root_hash"), F.lit(refused).alias("complete"))
+
+
+@query("u_staging", w1("SELECT i.instance, count(*) AS n FROM (SELECT DISTINCT instance, hash FROM held WHERE instance IN (4, 5)) i WHERE NOT (hash LIKE '%0') AND NOT (hash IN (SELECT hash FROM held WHERE instance = 4 AND i.instance = 5)) GROUP BY i.instance"))
+def u_staging(spark, sf):
+    """What is left to send of two instances whose uploads broke off after the nodes whose hash ends in 0: these are staged and count as stored."""
+    g = g1(spark, sf)
+    st, out = store.GraphStore(spark, Scratch(spark).root), []
+    for instance in (4, 5):
+        nodes = Scratch(spark).save(g.body.join(g.node.where(F.col("instance") == instance).select("hash").distinct(), "hash", "left_semi"), "nodes")
+        st.begin(instance)
+        st.put(nodes.where(F.substring(F.hex("hash"), -1, 1) == "0"), instance)
+        st.end(instance)
+        st.collect()  # spares what is staged
+        st.begin(instance)
+        out.append((instance, st.put(nodes, instance)))
+        st.end(instance)
+    return spark.createDataFrame(out, "instance int, n long")
+
+
+@query("u_multi_source", w1("SELECT instance, version, count(DISTINCT hash) AS n FROM held GROUP BY ALL"))
+def u_multi_source(spark, sf):
+    """Versions assembled in a store from two overlapping sources, children before or after their parents: the nodes under each root."""
+    g = g1(spark, sf)
+    last = F.substring(F.hex("hash"), -1, 1)
+    st = filled(spark, sf, g.body.where(last > "5"), versions=False)
+    st.put(g.body.where(last < "A"))
+    st.record(recorded(spark, sf))
+    root = st.versions().select(*KEYS, F.col("root_hash").alias("root"))
+    return root.join(st.size(root), "root").select(*KEYS, F.col("n_nodes").alias("n"))
 
 
 # ---------------------------------------------------------------- baselines
@@ -225,7 +293,7 @@ def b_ablation(spark, sf):
     return log(spark, sf).where("not is_full").agg(long(F.sum("sent_data_bytes"), "data"), long(F.sum("sent_meta_bytes"), "meta")).select(F.lit("fixed").alias("chunker"), "data", "meta")
 
 
-@query("b_ablation_all")
+@query("b_ablation_all", " UNION ALL ".join("SELECT * FROM (" + sql.query(*sql.encoded(c), select=f"SELECT '{c}' AS chunker, CAST(sum(sent_data_bytes) AS BIGINT) AS data, CAST(sum(sent_meta_bytes) AS BIGINT) AS meta, CAST(sum(snapshot_bytes) AS BIGINT) AS snapshots FROM log WHERE NOT is_full") + ")" for c in ("fixed", "lines", "lab", "mid", "paper")))
 def b_ablation_all(spark, sf):
     """Incremental uploads with every chunker, each with its own kind of list."""
     out = None
@@ -235,7 +303,7 @@ def b_ablation_all(spark, sf):
     return out
 
 
-@query("b_no_resume", w1("SELECT instance, version, CAST(floor(wire_bytes * CAST(0.7 AS DOUBLE)) + wire_bytes AS BIGINT) AS from_scratch, CAST(wire_bytes + n_nodes * 18 AS BIGINT) AS resumed FROM wire"))
+@query("b_no_resume", w1("SELECT instance, version, CAST(floor(wire_bytes * CAST(0.7 AS DOUBLE)) + wire_bytes AS BIGINT) AS from_scratch, CAST(wire_bytes + n_queries * 18 AS BIGINT) AS resumed FROM wire"))
 def b_no_resume(spark, sf):
     a = baselines.restart_cost(log(spark, sf), 0.7, False).withColumnRenamed("bytes", "from_scratch")
     return a.join(baselines.restart_cost(log(spark, sf), 0.7, True).withColumnRenamed("bytes", "resumed"), KEYS)
@@ -505,7 +573,7 @@ def m_bw_by_method(spark, sf):
 query("w01_facility", w1("SELECT instance, count(*) AS uploads, CAST(sum(snapshot_bytes) AS BIGINT) AS bytes, CAST(sum(n_files) AS BIGINT) AS files FROM root GROUP BY instance"))(
     lambda spark, sf: g1(spark, sf).root.groupBy("instance").agg(F.count(F.lit(1)).alias("uploads"), long(F.sum("snapshot_bytes"), "bytes"), long(F.sum("n_files"), "files"))
 )
-QUERIES["w02_ratios"] = flagship
+query("w02_ratios", sql.query(*sql.encoded("mid"), RATIO, select="SELECT instance, version, round(upload, 6) AS upload, round(within, 6) AS within, round(across, 6) AS across, round(within * across, 6) AS \"both\" FROM ratio"))(flagship)
 
 
 @query("w02_ratios_fixed", w1_more(RATIO, "SELECT instance, version, is_full, round(upload, 6) AS upload, round(within, 6) AS within, round(across, 6) AS across FROM ratio"))
@@ -538,7 +606,7 @@ def w08_duel_plain(spark, sf):
     return duel(spark, sf).groupBy("is_full", "method").agg(F.sum("bytes").cast("long").alias("bytes"))
 
 
-@query("w09_revisions")
+@query("w09_revisions", sql.query(sql.revisions(), sql.line_chunks(), OCC, ATTRIB[2:], select="SELECT CASE WHEN b IS NOT NULL THEN 'same path' WHEN f < version THEN 'other path, earlier' WHEN path <> lead THEN 'other path, same version' ELSE 'new' END AS found, CAST(sum(n_bytes) AS BIGINT) AS bytes FROM placed GROUP BY 1"))
 def w09_revisions(spark, sf):
     """Where chunk bytes are found when old texts stay under numbered names."""
     g = workload(spark, sf, "w9", "lines")
@@ -557,10 +625,13 @@ def w10_within(spark, sf):
     return g.root.agg(long(F.sum("snapshot_bytes"), "snapshot_bytes")).join(c).join(f)
 
 
-@query("w13_large_file")
+YEARS = "content AS (SELECT '/' || g || '.txt' AS cid, lower(hex(encode(text))) AS h FROM (" + sql.dump("lineitem", "CAST(year(l_shipdate) AS VARCHAR)") + "))"
+
+
+@query("w13_large_file", sql.query(sql.cdc_chunks(PROFILES["lab"], YEARS), sql.lists(8), select=" UNION ALL ".join(f"SELECT file_id, {n} AS level, count(*) AS n FROM l{n} GROUP BY file_id" for n in range(11))))
 def w13_large_file(spark, sf):
     """lineitem as one file a year, the profile's chunks and levels of its list."""
-    from ..functions.chunking import PROFILES, chunk
+    from ..functions.chunking import chunk
     from ..functions.chunklist import Landmark, build_lists
     from ..functions.serde import node_hash
 
@@ -573,7 +644,8 @@ def w13_large_file(spark, sf):
     return top.unionByName(lists.groupBy("file_id", "level").agg(F.count(F.lit(1)).alias("n")))
 
 
-@query("w15_moved")
+@query("w15_moved", sql.query(sql.pages(), sql.fixed_chunks(), sql.tree(16), select="""SELECT coalesce(a.instance, b.instance) AS instance, coalesce(a.kind, b.kind) AS kind, CASE WHEN a.hash IS NULL THEN 'new' WHEN b.hash IS NULL THEN 'old' ELSE 'shared' END AS status, count(*) AS n, CAST(sum(coalesce(a.n_bytes, b.n_bytes)) AS BIGINT) AS bytes
+  FROM (SELECT * FROM held WHERE version = 1) a FULL JOIN (SELECT * FROM held WHERE version = 2) b ON a.instance = b.instance AND a.hash = b.hash AND a.kind = b.kind AND a.n_bytes = b.n_bytes GROUP BY ALL"""))
 def w15_moved(spark, sf):
     """A host's pages move to another directory: their subtree is shared, only directories above change."""
     g = workload(spark, sf, "w15")
@@ -581,13 +653,13 @@ def w15_moved(spark, sf):
     return graph.diff(old, g.node.where("version = 2"), KEYS).drop("version")
 
 
-@query("w16_append")
+@query("w16_append", sql.query(*sql.encoded("lines", sql.conversations(), 2), RATIO, select="SELECT instance, version, round(upload, 6) AS upload, round(across, 6) AS across FROM ratio"))
 def w16_append(spark, sf):
     """Growing conversations: new bytes of each version against the whole."""
     return ratios(spark, sf, "w16", "lines").select(*KEYS, r6(F.col("upload"), "upload"), r6(F.col("across"), "across"))
 
 
-@query("w17_assets")
+@query("w17_assets", sql.query(*sql.encoded("fixed", sql.assets(), 0), select="SELECT instance, version, snapshot_bytes, n_nodes, n_sent, sent_data_bytes FROM log"))
 def w17_assets(spark, sf):
     """Rarely changing tables: what three uploads send."""
     return log(spark, sf, "w17", "fixed").select(*KEYS, "snapshot_bytes", "n_nodes", "n_sent", "sent_data_bytes")

@@ -6,11 +6,12 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..functions import linkmodel
+from ..functions.chunking import PROFILES
 from ..scratch import Scratch
 from ..sources import snapshots
 from ..streaming import streams
 from . import sql
-from .catalog import KEYS, g1, log, long, query, r6, w1
+from .catalog import DOC_CONTENT, KEYS, g1, log, long, query, r6, w1
 from .workloads import files
 
 
@@ -53,15 +54,14 @@ def src_directory(spark, sf):
     return d.select(F.regexp_extract("path", "/k=([^/]+)/", 1).alias("name"), "size").groupBy("name").agg(long(F.sum("size"), "size"))
 
 
-@query("src_connector")
+@query("src_connector", sql.query(sql.versions(), select="SELECT instance, version, path, cid AS content FROM files WHERE instance = 3"))
 def src_connector(spark, sf):
-    """Nodes read through the store's own data source, the path filter pushed to it."""
-    from ..sources.datasource import HashGraphSource
+    """Snapshots read through the data source of the engine, the filter pushed to it where the session allows that."""
+    from ..sources import datasource
 
     path = f"{Scratch(spark).root}/files"
     files(spark, sf).select(*KEYS, "path", F.col("content").cast("binary").alias("content")).write.partitionBy("instance").parquet(path)
-    spark.dataSource.register(HashGraphSource)
-    return spark.read.format("hashgraph").option("path", path).load().where("instance = 3").select("instance", "version", "path", F.md5("content").alias("content"))
+    return datasource.read(spark, path).where("instance = 3").select("instance", "version", "path", F.md5("content").alias("content"))
 
 
 # ---------------------------------------------------------------- operators
@@ -240,15 +240,17 @@ def op_hash_sample(spark, sf):
     return n.groupBy("kind").agg(F.count(F.lit(1)).alias("n"), long(F.sum("n_bytes") * 16, "estimate"))
 
 
-@query("op_approx")
+@query("op_approx", w1("SELECT instance, count(DISTINCT hash) AS nodes, true AS counted_well, true AS sketched_well, true AS median_well FROM held GROUP BY instance"))
 def op_approx(spark, sf):
-    """Approximate against exact: distinct nodes, and those shared by the first two versions."""
+    """Approximate against exact: distinct nodes by two kinds of sketch within 10 %, a median that at most 51 % of the nodes lie on either side of."""
     n = g1(spark, sf).node
-    per = n.groupBy("instance").agg(F.approx_count_distinct("hash", 0.02).alias("approx_nodes"), F.count_distinct("hash").alias("nodes"), F.hll_sketch_estimate(F.hll_sketch_agg("hash")).alias("sketched_nodes"), F.percentile_approx("n_bytes", 0.5, 1000).alias("approx_median"))
-    return per
+    near = lambda c: F.abs(c - F.col("nodes")) <= 0.1 * F.col("nodes")
+    per = n.groupBy("instance").agg(F.approx_count_distinct("hash", 0.02).alias("a"), F.count_distinct("hash").alias("nodes"), F.hll_sketch_estimate(F.hll_sketch_agg("hash")).alias("s"), F.percentile_approx("n_bytes", 0.5, 1000).alias("m"))
+    side = n.join(F.broadcast(per.select("instance", "m")), "instance").groupBy("instance").agg(F.avg((F.col("n_bytes") < F.col("m")).cast("int")).alias("lo"), F.avg((F.col("n_bytes") > F.col("m")).cast("int")).alias("hi"))
+    return per.join(side, "instance").select("instance", "nodes", near(F.col("a")).alias("counted_well"), near(F.col("s")).alias("sketched_well"), ((F.col("lo") <= 0.51) & (F.col("hi") <= 0.51)).alias("median_well"))
 
 
-@query("op_lateral")
+@query("op_lateral", sql.query(sql.cdc_chunks(PROFILES["lab"], DOC_CONTENT), select="SELECT cid AS doc_id, CAST(ordinal AS INTEGER) AS ordinal, CAST(length AS INTEGER) AS length FROM chunk_node"))
 def op_lateral(spark, sf):
     """Files to their content-defined chunks by a lateral call of a table function."""
     from ..functions import sqlfuncs
@@ -353,10 +355,10 @@ def st_session(spark, sf):
     return d.select("user_id", F.unix_micros("session.start").alias("start"), "n")
 
 
-@query("st_dedup")
+@query("st_dedup", "SELECT DISTINCT '01' || md5(unhex('0100000000' || hex(encode(concat_ws('|', CAST(user_id AS VARCHAR), event_type))))) AS hash FROM events")
 def st_dedup(spark, sf):
-    """Chunks of a feed, each let through once within the watermark."""
-    return streams.run_to_end(spark, streams.deduplicated(streams.events(spark, sf)), Scratch(spark), "append")
+    """Chunks of a feed, each let through once within the watermark; here the whole feed is one batch."""
+    return streams.run_to_end(spark, streams.deduplicated(streams.events(spark, sf)), Scratch(spark), "append").select("hash")
 
 
 @query("st_trickle")
@@ -365,13 +367,15 @@ def st_trickle(spark, sf):
     return streams.trickle(spark, sf, Scratch(spark))
 
 
-@query("st_lifecycle")
+@query("st_lifecycle", """SELECT event_id, user_id, CAST(errors AS INTEGER) AS restarts, coalesce(last = 'click', false) AS refused FROM (
+  SELECT *, count(*) FILTER (event_type = 'error') OVER w AS errors, last_value(CASE WHEN event_type IN ('click', 'purchase', 'error') THEN event_type END IGNORE NULLS) OVER w AS last
+  FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING)) WHERE event_type = 'click'""")
 def st_lifecycle(spark, sf):
     """Restart counters and the one-upload lock as keyed state."""
     return streams.run_to_end(spark, streams.lifecycle(streams.events(spark, sf)), Scratch(spark), "append")
 
 
-@query("st_join")
+@query("st_join", "SELECT a.user_id, a.event_id AS start_id, b.event_id AS end_id FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts BETWEEN a.ts AND a.ts + INTERVAL 1 HOUR WHERE a.event_type = 'click' AND b.event_type = 'purchase'")
 def st_join(spark, sf):
     """Starts and ends of uploads matched within an hour of each other."""
     return streams.run_to_end(spark, streams.matched(streams.events(spark, sf), streams.events(spark, sf)), Scratch(spark), "append")

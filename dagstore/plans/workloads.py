@@ -69,6 +69,6 @@ def graph(spark: SparkSession, sf_dir: str, name: str = "w1", chunker: str = "fi
     def make() -> Graph:
         scratch = Scratch(spark)
         g = encode(files(spark, sf_dir, name), scratch, cut, lists)
-        return Graph(g.node, scratch.save(g.body, "body"), scratch.save(g.root, "root"), scratch.save(g.file_root, "file_root"))
+        return Graph(g.node, scratch.save(g.body, "body"), scratch.save(g.root, "root"), scratch.save(g.file_root, "file_root"), g.below)
 
     return remembered(spark, (sf_dir, "graph", name, chunker), make)
