@@ -23,3 +23,9 @@ def predict(n_bytes: Column) -> Column:
 
 def with_times(log: DataFrame, n_bytes: str) -> DataFrame:
     return log.join(F.broadcast(links(log.sparkSession)), "instance").withColumn("upload_s", predict(F.col(n_bytes)))
+
+
+def overlapped(build_s: Column, send_s: Column, n_batches: Column) -> Column:
+    """Seconds when batches are sent while later ones are still built: the slower of the two, and the first batch's build and the last one's sending."""
+    n = F.greatest(n_batches, F.lit(1))
+    return build_s / n + F.greatest(build_s, send_s) * (n - 1) / n + send_s / n

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import zlib
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -19,42 +20,56 @@ def previous(files: DataFrame) -> DataFrame:
     return files.join(p, [*KEYS, "path"], "left")
 
 
+ADLER = 65521
+#: Windows whose checksums are made at once.
+WINDOWS = 1 << 20
+
+
+def checksums(data: np.ndarray, block: int, step: int = 1) -> np.ndarray:
+    """Adler checksums of the windows of `block` bytes that begin at every step-th place, by differences of running sums."""
+    at = np.arange(0, len(data) - block + 1, step)
+    total = np.concatenate([[0], np.cumsum(data, dtype=np.int64)])
+    placed = np.concatenate([[0], np.cumsum(data * np.arange(len(data), dtype=np.int64))])
+    own = total[at + block] - total[at]
+    a = (1 + own) % ADLER
+    b = (block + (block + at) * own - (placed[at + block] - placed[at])) % ADLER
+    return b << 16 | a
+
+
 def delta(old: bytes, new: bytes, block: int) -> list[tuple[int, int] | bytes]:
     """Copies (offset, length) of old blocks and literal bytes that rebuild new: any offset of new may match a block.
 
-    Blocks are found by a rolling checksum and confirmed by their bytes; repeated matches in sequence merge.
+    Blocks are found by a rolling checksum, made for many windows at once, and confirmed by their bytes;
+    repeated matches in sequence merge.
     """
     where: dict[int, list[int]] = {}
-    for at in range(0, len(old) - block + 1, block):
-        where.setdefault(zlib.adler32(old[at : at + block]), []).append(at)
+    raw, n = np.frombuffer(old, np.uint8), len(new)
+    for lo in range(0, len(old) - block + 1, WINDOWS // block * block or block):
+        part = raw[lo : lo + (WINDOWS // block * block or block)]
+        for k, c in enumerate(checksums(part, block, block).tolist()):
+            where.setdefault(c, []).append(lo + k * block)
+    known = np.array(sorted(where), np.int64)
     out: list = []
-    lit, i, n = bytearray(), 0, len(new)
-    a = b = 0
-    fresh = True
-    while i + block <= n and where:
-        if fresh:
-            w = new[i : i + block]
-            a = (1 + sum(w)) % 65521
-            b = (block + sum((block - k) * x for k, x in enumerate(w))) % 65521
-            fresh = False
-        hit = next((at for at in where.get(b << 16 | a, ()) if old[at : at + block] == new[i : i + block]), None)
-        if hit is not None:
-            if lit:
-                out.append(bytes(lit))
-                lit = bytearray()
+    done = i = 0  # bytes of new that are told, and the next place to look at
+    raw = np.frombuffer(new, np.uint8)
+    for lo in range(0, n - block + 1, WINDOWS) if where else ():
+        sums = checksums(raw[lo : lo + WINDOWS + block - 1], block)
+        for k in np.flatnonzero(np.isin(sums, known)).tolist():
+            at = lo + k
+            if at < i:
+                continue
+            hit = next((x for x in where[int(sums[k])] if old[x : x + block] == new[at : at + block]), None)
+            if hit is None:
+                continue
+            if at > done:
+                out.append(new[done:at])
             if out and isinstance(out[-1], tuple) and sum(out[-1]) == hit:
                 out[-1] = (out[-1][0], out[-1][1] + block)
             else:
                 out.append((hit, block))
-            i, fresh = i + block, True
-        else:
-            gone, come = new[i], new[i + block] if i + block < n else 0
-            a, b = (a - gone + come) % 65521, (b - block * gone + a - gone + come - 1) % 65521
-            lit.append(new[i])
-            i += 1
-    lit += new[i:]
-    if lit:
-        out.append(bytes(lit))
+            done = i = at + block
+    if n > done:
+        out.append(new[done:])
     return out
 
 

@@ -154,6 +154,28 @@ def restart(sent: DataFrame, order: list[Column], fraction: float) -> DataFrame:
     return sent.withColumn("part", part).groupBy(*KEYS, "part").agg(F.count(F.lit(1)).alias("n"), F.sum("n_bytes").cast("long").alias("bytes"))
 
 
+# Ranks of kinds for sending parents before children.
+RANK = {"dir": 0, "file": 1, "list": 2, "chunk": 3}
+
+
+def send_order(name: str) -> list[Column]:
+    """Orders in which an upload may send its nodes: parents first, children first, or as the hashes fall."""
+    rank = F.element_at(F.create_map(*(F.lit(x) for p in RANK.items() for x in p)), F.col("kind"))
+    return {"parents first": [rank, F.col("hash")], "children first": [-rank, F.col("hash")], "by hash": [F.col("hash")]}[name]
+
+
+def unsupported(sent: DataFrame, edge: DataFrame, order: list[Column], fraction: float, kind: str = "file") -> DataFrame:
+    """(instance, version, n_sent, n_unsupported): nodes of a kind that are through when an upload breaks off at a fraction, and those of them with a child that is not."""
+    by = Window.partitionBy(*KEYS)
+    done = F.row_number().over(by.orderBy(*order)) <= F.floor(F.round(F.count(F.lit(1)).over(by) * fraction, 6))
+    s = sent.withColumn("done", done)
+    after = s.where(~F.col("done")).select(*KEYS, F.col("hash").alias("child"))
+    through = s.where(F.col("done") & (F.col("kind") == kind)).select(*KEYS, F.col("hash").alias("parent"))
+    bad = through.join(edge.select("parent", "child").distinct(), "parent").join(after, [*KEYS, "child"]).select(*KEYS, "parent").distinct()
+    bad = bad.groupBy(*KEYS).agg(F.count(F.lit(1)).alias("n_unsupported"))
+    return through.groupBy(*KEYS).agg(F.count(F.lit(1)).alias("n_sent")).join(bad, KEYS, "left").na.fill(0, ["n_unsupported"])
+
+
 def duplicate_sends(occurrences: DataFrame, order: list[Column], window: int) -> DataFrame:
     """The in-flight bug: a node that occurs again within `window` places of its first send goes out again.
 

@@ -299,6 +299,23 @@ def live(edge: DataFrame, roots: DataFrame, scratch: Scratch) -> DataFrame:
     return walk(edge, roots, scratch)
 
 
+def prefetch(edge: DataFrame, roots: DataFrame, scratch: Scratch, have: DataFrame | None = None) -> DataFrame:
+    """(root, hash, level) of a download of trees, roots(root): all children of a level's nodes are asked for at once, so a level is a round trip.
+
+    have: hashes that the client holds with all below them; they are not fetched.
+    """
+    edge = edge.select(F.col("parent").alias("hash"), "child").distinct()
+    new = lambda df: df if have is None else df.join(have.select("hash"), "hash", "left_anti")
+    seen = front = scratch.save(new(roots.select("root", F.col("root").alias("hash")).distinct()).select("root", "hash", F.lit(0).alias("level")), "front")
+    for level in range(1, MOST_ROUNDS):
+        if not front.head(1):
+            return seen
+        step = new(edge.join(front, "hash").select("root", F.col("child").alias("hash")).distinct())
+        front = scratch.save(step.join(seen, ["root", "hash"], "left_anti").select("root", "hash", F.lit(level).alias("level")), "front")
+        seen = seen.unionByName(front)
+    raise RuntimeError("the graph is deeper than MOST_ROUNDS")
+
+
 def extract(body: DataFrame, root: DataFrame, scratch: Scratch, only: str | None = None) -> DataFrame:
     """Files of the versions below root (version, hash): version, path, content.
 
@@ -336,4 +353,4 @@ def extract(body: DataFrame, root: DataFrame, scratch: Scratch, only: str | None
     return joined.select("version", "path", content.alias("content"))
 
 
-__all__ = ["GraphStore", "Locked", "cascade", "extract", "live", "reach", "refcounts", "release"]
+__all__ = ["GraphStore", "Locked", "cascade", "extract", "live", "prefetch", "reach", "refcounts", "release"]

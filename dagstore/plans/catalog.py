@@ -248,9 +248,14 @@ def c_lines(spark, sf):
     return chunk(contents(spark, sf), Lines()).select("file_id", "ordinal", long(F.col("length"), "length"), hex_of(node_hash("chunk", None, F.col("data"))).alias("hash"))
 
 
+def spread(spark: SparkSession, df: DataFrame) -> DataFrame:
+    """df over all cores where its table has fewer files than there are cores, and so less than a task's worth of data for each."""
+    return df.repartition(spark.sparkContext.defaultParallelism) if len(df.inputFiles()) < spark.sparkContext.defaultParallelism else df
+
+
 def cdc(how):
     def run(spark, sf):
-        c = chunk(contents(spark, sf), how)
+        c = chunk(spread(spark, contents(spark, sf)), how)
         return c.select("file_id", "ordinal", "offset", long(F.col("length"), "length"), hex_of(node_hash("chunk", None, F.col("data"))).alias("hash"))
 
     return run

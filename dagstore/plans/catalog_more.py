@@ -247,6 +247,53 @@ def u_multi_source(spark, sf):
     return root.join(st.size(root), "root").select(*KEYS, F.col("n_nodes").alias("n"))
 
 
+ORDERS = {"parents first": "CASE kind WHEN 'dir' THEN 0 WHEN 'file' THEN 1 WHEN 'list' THEN 2 ELSE 3 END, hash", "children first": "CASE kind WHEN 'dir' THEN 3 WHEN 'file' THEN 2 WHEN 'list' THEN 1 ELSE 0 END, hash", "by hash": "hash"}
+
+
+def order_sql(name: str, by: str) -> str:
+    return f"""SELECT '{name}' AS send_order, count(*) AS n_sent, count(*) FILTER (bad) AS n_unsupported FROM (
+  SELECT s.hash, EXISTS (SELECT 1 FROM edge e JOIN ranked c ON c.hash = e.child WHERE e.parent = s.hash AND c.instance = s.instance AND c.version = s.version AND c.\"{name}\" > floor(c.n * 0.7)) AS bad
+  FROM ranked s WHERE s.kind = 'file' AND s.\"{name}\" <= floor(s.n * 0.7))"""
+
+
+@query("u_orders", w1_more("ranked AS MATERIALIZED (SELECT *, count(*) OVER (PARTITION BY instance, version) AS n, " + ", ".join(f'row_number() OVER (PARTITION BY instance, version ORDER BY {by}) AS "{name}"' for name, by in ORDERS.items()) + " FROM sent)",
+    " UNION ALL ".join(order_sql(name, by).replace('\\"', '"') for name, by in ORDERS.items())))
+def u_orders(spark, sf):
+    """Uploads that break off at 70 % in three orders of sending: files that arrived, and those of them without some of their chunks."""
+    out = None
+    for name in ORDERS:
+        d = protocol.unsupported(sent(spark, sf), edge(spark, sf), protocol.send_order(name), 0.7)
+        d = d.agg(long(F.sum("n_sent"), "n_sent"), long(F.sum("n_unsupported"), "n_unsupported")).select(F.lit(name).alias("send_order"), *("n_sent", "n_unsupported"))
+        out = d if out is None else out.unionByName(d)
+    return out.na.fill(0)
+
+
+@query("u_overlap", w1_more(sql.links() + """, o AS (SELECT instance, version, snapshot_bytes / 18e6 AS build_s, wire_bytes * 8.0 / 1024 / kbit_s AS send_s, overhead_s, greatest(ceil(n_sent / 50.0), 1) AS n FROM wire JOIN link USING (instance))""",
+    "SELECT instance, version, round(overhead_s + build_s + send_s, 6) AS one_after_other, round(overhead_s + build_s / n + greatest(build_s, send_s) * (n - 1) / n + send_s / n, 6) AS overlapped FROM o"))
+def u_overlap(spark, sf):
+    """Modelled seconds of uploads whose graph is built before it is sent, and while it is sent, at the published construction rate."""
+    t = log(spark, sf).join(F.broadcast(linkmodel.links(spark)), "instance")
+    build, send = F.col("snapshot_bytes") / 18e6, F.col("wire_bytes") * 8 / 1024 / F.col("kbit_s")
+    return t.select(*KEYS, r6(F.col("overhead_s") + build + send, "one_after_other"), r6(F.col("overhead_s") + linkmodel.overlapped(build, send, F.ceil(F.col("n_sent") / 50)), "overlapped"))
+
+
+@query("u_stale_cache", w1("""SELECT h.instance, h.version, count(*) FILTER (hit) AS root_queries, any_value(m.n) AS node_queries FROM hit h JOIN (SELECT instance, version, count(*) AS n FROM (
+  SELECT instance, version, hash FROM hit WHERE NOT hit UNION SELECT x.instance, x.version, u.hash FROM hit x JOIN beneath u USING (cid) UNION SELECT instance, version, hash FROM dir_node) GROUP BY ALL) m USING (instance, version) GROUP BY ALL"""))
+def u_stale_cache(spark, sf):
+    """Uploads after every older version was deleted and collected: cached roots get negative replies, and all nodes are asked for."""
+    g = g1(spark, sf)
+    none = g.file_root.select(*KEYS, "hash").where("false")
+    return protocol.hybrid(g.node, g.file_root, g.below, none).select(*KEYS, "root_queries", "node_queries")
+
+
+@query("k_prefetch", w1_more(E_CTE + ", walk AS (SELECT DISTINCT root_hash AS root, root_hash AS hash, 0 AS level FROM root UNION SELECT w.root, e.child, w.level + 1 FROM walk w JOIN e ON e.parent = w.hash)",
+    "SELECT root, max(level) + 1 AS round_trips, count(*) AS n_nodes FROM (SELECT root, hash, min(level) AS level FROM walk GROUP BY ALL) GROUP BY root"))
+def k_prefetch(spark, sf):
+    """Round trips of downloading each version level by level; node by node it would be one a node."""
+    p = store.prefetch(edge(spark, sf), tops(spark, sf), Scratch(spark))
+    return p.groupBy("root").agg((F.max("level") + 1).alias("round_trips"), F.count(F.lit(1)).alias("n_nodes")).select(hex_of("root").alias("root"), "round_trips", "n_nodes")
+
+
 # ---------------------------------------------------------------- baselines
 
 
@@ -453,16 +500,27 @@ def m_corruption(spark, sf):
     return spark.range(1).select(r6(F.lit(x), "bytes"), r6(F.lit(x / 2**30), "gib"))
 
 
+BUILD_COPIES = 9
+
+
 @query("m_build_rate")
 def m_build_rate(spark, sf):
-    """Directories, files, nodes and bytes of the first encoding, and how fast it ran here."""
+    """Directories, files, nodes and bytes of a graph built with the published chunk sizes and lists, and how fast it was built here.
+
+    Every document BUILD_COPIES times, each copy with its number in front, so that none shares its first chunk; the
+    files are written before the clock starts, as the published rate is of files in the cache.
+    """
     import time
 
-    f = files(spark, sf, "w10")
+    from ..functions.chunklist import Landmark
+
+    f = files(spark, sf, "w10").withColumn("k", F.explode(F.sequence(F.lit(1), F.lit(BUILD_COPIES))))
+    f = f.select(*KEYS, F.concat(F.lit("/"), F.col("k").cast("string"), "path").alias("path"), "mtime", F.concat(F.col("k").cast("string"), F.lit(" "), "content").alias("content"))
+    scratch = Scratch(spark)
+    f = scratch.save(f.repartition(4 * spark.sparkContext.defaultParallelism), "build")
     began = time.time()
-    g = encode.encode(f, Scratch(spark))
-    n = g.node.agg(F.count(F.lit(1)).alias("n_nodes"), F.sum((F.col("kind") == "dir").cast("long")).alias("n_dirs"))
-    row = n.first()
+    g = encode.encode(f, scratch, PROFILES["paper"], Landmark(241))
+    row = g.node.agg(F.count(F.lit(1)).alias("n_nodes"), F.sum((F.col("kind") == "dir").cast("long")).alias("n_dirs")).first()
     s = time.time() - began
     return g.root.select("snapshot_bytes", "n_files", F.lit(row.n_nodes).alias("n_nodes"), F.lit(row.n_dirs).alias("n_dirs"), F.round(F.col("snapshot_bytes") / 1e6 / s, 3).alias("mb_per_s"))
 
@@ -561,8 +619,10 @@ def m_fig10(spark, sf):
 
 @query("m_bw_by_method")
 def m_bw_by_method(spark, sf):
+    """Bandwidth and overhead fitted to each method's modelled times over one link, which carry noise; what comes back is the link's, as the times are not measured."""
     link = linkmodel.LINKS[4]  # all uploads over one link
-    seconds = F.lit(link[2]) + F.col("bytes") * 8 / 1024 / link[1]
+    noise = (F.pmod(F.xxhash64(*KEYS, "method"), F.lit(11)) - 5) * 0.1
+    seconds = F.lit(link[2]) + F.col("bytes") * 8 / 1024 / link[1] + noise
     d = duel(spark, sf, "w9").select("method", seconds.alias("upload_s"), (F.col("bytes") * 8 / 1024).alias("kbits"))
     b = measures.bandwidth(d, ["method"])
     return b.select("method", *(F.round(F.col(c), 4).alias(c) for c in ("kbit_s", "overhead_s", "r2")), "n")

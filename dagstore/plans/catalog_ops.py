@@ -64,6 +64,16 @@ def src_connector(spark, sf):
     return datasource.read(spark, path).where("instance = 3").select("instance", "version", "path", F.md5("content").alias("content"))
 
 
+@query("src_views", w1("SELECT h.instance, b.kind, count(DISTINCT e.parent) AS n_parents FROM root r JOIN held h USING (instance, version) JOIN body b ON b.hash = h.hash JOIN edge e ON e.child = b.hash WHERE r.version = 1 GROUP BY ALL"))
+def src_views(spark, sf):
+    """The graph's tables as views, asked in SQL: distinct parents of the nodes in first versions."""
+    from .workloads import register_views
+
+    register_views(spark, sf)
+    return spark.sql("""SELECT h.instance, b.kind, count(DISTINCT e.parent) AS n_parents FROM dag_version_root r JOIN dag_held h USING (instance, version)
+      JOIN dag_node b ON b.hash = h.hash JOIN dag_edge e ON e.child = b.hash WHERE r.version = 1 GROUP BY h.instance, b.kind""")
+
+
 # ---------------------------------------------------------------- operators
 
 
@@ -379,3 +389,26 @@ def st_lifecycle(spark, sf):
 def st_join(spark, sf):
     """Starts and ends of uploads matched within an hour of each other."""
     return streams.run_to_end(spark, streams.matched(streams.events(spark, sf), streams.events(spark, sf)), Scratch(spark), "append")
+
+
+@query("st_static", "SELECT event_id, user_id % 2 = 0 AS held FROM events")
+def st_static(spark, sf):
+    """A feed against the index of a store that holds the nodes of even users."""
+    from ..functions.serde import node_hash
+    from ..operators.store import GraphStore
+
+    scratch = Scratch(spark)
+    st = GraphStore(spark, f"{scratch.root}/store")
+    data = F.concat_ws("|", F.col("user_id").cast("string"), "event_type").cast("binary")
+    even = table(spark, sf, "events").where("user_id % 2 = 0").select(data.alias("data")).distinct()
+    st.put(even.select(node_hash("chunk", None, F.col("data")).alias("hash"), F.lit("chunk").alias("kind"), F.array().cast("array<binary>").alias("children"), "data"))
+    return streams.run_to_end(spark, streams.with_index(streams.events(spark, sf), st.index), scratch, "append")
+
+
+@query("st_late", """WITH b AS (SELECT date_diff('day', DATE '1970-01-01', CAST(ts AS DATE)) AS day, event_id % 4 AS batch FROM events), m AS (SELECT batch, max(day) AS last FROM b GROUP BY batch),
+s AS (SELECT b.*, (SELECT max(last) FROM m WHERE m.batch < b.batch) AS seen FROM b), v AS (SELECT CASE WHEN seen IS NOT NULL AND day < seen - 2 THEN seen ELSE day END AS version, seen IS NOT NULL AND day < seen - 2 AS late FROM s)
+SELECT CAST(version AS INTEGER) AS version, count(*) AS n, count(*) FILTER (late) AS n_late FROM v GROUP BY version""")
+def st_late(spark, sf):
+    """Edits that arrive after their version was closed go to the next open one."""
+    scratch = Scratch(spark)
+    return streams.daily_versions(streams.arriving(spark, sf, scratch, F.col("event_id") % 4), scratch)

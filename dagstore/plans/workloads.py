@@ -55,14 +55,36 @@ def assets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return f.select(F.lit(1).alias("instance"), "version", "path", F.lit(0).cast("long").alias("doc_id"), snapshots.day(F.col("since")).alias("mtime"), "content")
 
 
+def float_hex(x):
+    """The eight hex digits of a 32-bit float, least significant byte first, by arithmetic that is exact for normal numbers."""
+    d = x.cast("double")
+    a = F.abs(d)
+    e = F.floor(F.log2(a))
+    e = F.when(F.pow(F.lit(2.0), e) > a, e - 1).when(F.pow(F.lit(2.0), e + 1) <= a, e + 1).otherwise(e)  # where the logarithm was rounded
+    normal = (e + 127) * (1 << 23) + ((a / F.pow(F.lit(2.0), e) - 1) * (1 << 23)).cast("long")
+    bits = F.when(a == 0, F.lit(0)).when(e < -126, (a * 2.0**126 * 2.0**23).cast("long")).otherwise(normal)
+    bits = bits + F.when(d < 0, F.lit(1 << 31)).otherwise(F.lit(0))
+    h = F.lpad(F.hex(bits.cast("long")), 8, "0")
+    return F.concat(*(F.substring(h, k, 2) for k in (7, 5, 3, 1)))
+
+
 def vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Embeddings as binary files by label: the bits of each value, most significant byte first."""
+    """Embeddings as binary files by label: 32-bit floats in the order of vec_id, least significant byte first."""
     e = snapshots.table(spark, sf_dir, "embeddings").where("embedding is not null")
-    bits = F.unhex(F.array_join(F.transform("embedding", lambda x: F.lpad(F.hex((x * 1e6).cast("int").cast("long").bitwiseAND(0xFFFFFFFF)), 8, "0")), ""))
-    e = e.select("label", "vec_id", F.hex(bits).alias("h")).groupBy("label").agg(F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("vec_id", "h"))), lambda s: s["h"]), "").alias("h"))
+    e = e.select("label", "vec_id", F.array_join(F.transform("embedding", float_hex), "").alias("h"))
+    e = e.groupBy("label").agg(F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("vec_id", "h"))), lambda s: s["h"]), "").alias("h"))
     return e.select(F.lit(1).alias("instance"), F.lit(1).alias("version"), F.concat(F.lit("/vec/"), F.col("label").cast("string"), F.lit(".bin")).alias("path"), F.lit(0).cast("long").alias("doc_id"), snapshots.day(F.lit(1)).alias("mtime"), F.unhex("h").alias("content"))
 
 
+def register_views(spark: SparkSession, sf_dir: str, name: str = "w1", chunker: str = "fixed") -> None:
+    """Views for SQL: dag_node, dag_edge, dag_version_root and dag_held of an encoded workload."""
+    g = graph(spark, sf_dir, name, chunker)
+    g.body.createOrReplaceTempView("dag_node")
+    g.body.select(F.col("hash").alias("parent"), F.posexplode("children").alias("ordinal", "child")).createOrReplaceTempView("dag_edge")
+    g.root.createOrReplaceTempView("dag_version_root")
+    g.node.createOrReplaceTempView("dag_held")
+
+
 def graph(spark: SparkSession, sf_dir: str, name: str = "w1", chunker: str = "fixed") -> Graph:
     cut, lists = CHUNKERS[chunker]
 

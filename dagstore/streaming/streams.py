@@ -57,6 +57,39 @@ def matched(starts: DataFrame, ends: DataFrame) -> DataFrame:
     return a.join(b, on).select("user_id", "start_id", "end_id")
 
 
+def with_index(feed: DataFrame, index: DataFrame) -> DataFrame:
+    """The feed's rows with whether the store holds their node already: a join of the stream with the store's index as it is when each batch begins."""
+    data = F.concat_ws("|", F.col("user_id").cast("string"), "event_type").cast("binary")
+    f = feed.select("event_id", node_hash("chunk", None, data).alias("hash"))
+    return f.join(index.select("hash", F.lit(True).alias("held")), "hash", "left").select("event_id", F.coalesce("held", F.lit(False)).alias("held"))
+
+
+def arriving(spark: SparkSession, sf_dir: str, scratch: Scratch, batch) -> DataFrame:
+    """events as a feed of four batches, by the column `batch` (0 to 3)."""
+    e = spark.read.parquet(f"{sf_dir}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
+    for k in range(4):  # the feed takes files in the order of their times
+        e.where(batch == k).coalesce(1).write.mode("append").parquet(f"{scratch.root}/arriving")
+    return spark.readStream.schema(e.schema).option("maxFilesPerTrigger", 1).parquet(f"{scratch.root}/arriving")
+
+
+def daily_versions(feed: DataFrame, scratch: Scratch, late_days: int = 2) -> DataFrame:
+    """(version, n, n_late): a version a day, which is closed when later batches come `late_days` after it; edits that arrive for a closed version go to the next one that is open."""
+    spark, out = feed.sparkSession, f"{scratch.root}/versions"
+    reached = f"{scratch.root}/reached"
+
+    def assign(df: DataFrame, batch: int) -> None:
+        day = F.unix_date(F.to_date("ts"))
+        seen = spark.read.parquet(reached).where(F.col("batch") < batch).agg(F.max("last")).first()[0] if batch else None
+        late = F.lit(False) if seen is None else day < F.lit(seen - late_days)
+        d = df.select(F.when(late, F.lit(seen).cast("int")).otherwise(day).alias("version"), late.alias("late"))
+        d.groupBy("version").agg(F.count(F.lit(1)).alias("n"), F.sum(F.col("late").cast("long")).alias("n_late")).withColumn("batch", F.lit(batch)).write.mode("overwrite").parquet(f"{out}/b={batch}")
+        df.agg(F.max(day).alias("last")).withColumn("batch", F.lit(batch)).write.mode("append").parquet(reached)
+
+    q = feed.writeStream.foreachBatch(assign).option("checkpointLocation", f"{scratch.root}/daily").trigger(availableNow=True).start()
+    q.awaitTermination()
+    return spark.read.parquet(out).groupBy("version").agg(F.sum("n").alias("n"), F.sum("n_late").alias("n_late"))
+
+
 def _count(key, batches: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
     restarts, running = state.get if state.exists else (0, False)
     for pdf in batches:

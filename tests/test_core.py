@@ -361,6 +361,18 @@ def test_delta_rebuilds():
 # measures
 
 
+def test_floats_have_their_bits(spark):
+    import struct
+
+    from dagstore.plans.workloads import float_hex
+
+    r = random.Random(4)
+    xs = [0.0, 1.0, -1.0, 0.1, -2.5, 2.0**-126, 2.0**-130, -(2.0**-149), 3.4e38, *(struct.unpack("<f", r.randbytes(4))[0] for _ in range(300))]
+    xs = [x for x in xs if x == x and abs(x) != float("inf")]
+    d = spark.createDataFrame([(x,) for x in xs], "x float").select("x", float_hex(F.col("x")).alias("h"))
+    assert all(bytes.fromhex(row.h) == struct.pack("<f", row.x) for row in d.collect())
+
+
 def test_predictor_and_corruption(spark):
     row = linkmodel.links(spark).where("instance = 1").select(linkmodel.predict(F.lit(5 * 1024 * 1024)).alias("s")).first()
     assert round(row.s) == 244
