@@ -441,10 +441,13 @@ res AS (SELECT n.*, n.t - f.i - f.s * n.kbits AS r FROM noisy n JOIN fit f USING
 @query("m_bandwidth", w1_more(TIMES + NOISY, "SELECT instance, round(1 / regr_slope(t, kbits), 4) AS kbit_s, round(regr_intercept(t, kbits), 4) AS overhead_s, round(regr_r2(t, kbits), 4) AS r2, count(*) AS n FROM kept GROUP BY instance"))
 def m_bandwidth(spark, sf):
     """Link parameters recovered from times with noise and planted outliers."""
+    return m_bandwidth_raw(spark, sf).select("instance", *(F.round(F.col(c), 4).alias(c) for c in ("kbit_s", "overhead_s", "r2")), "n")
+
+
+def m_bandwidth_raw(spark, sf):
     t = timed(spark, sf).withColumn("seq", F.row_number().over(Window.orderBy(*KEYS)))  # one row an upload
     t = t.withColumn("upload_s", F.col("upload_s") + ((F.col("seq") * 37) % 11 - 5) * 0.1 + F.when(F.col("seq") % 50 == 0, 600).otherwise(0))
-    b = measures.bandwidth(t.select("instance", "upload_s", "kbits"), ["instance"])
-    return b.select("instance", *(F.round(F.col(c), 4).alias(c) for c in ("kbit_s", "overhead_s", "r2")), "n")
+    return measures.bandwidth(t.select("instance", "upload_s", "kbits"), ["instance"])
 
 
 @query("m_predict", w1_more(TIMES, "SELECT instance, version, round(upload_s, 6) AS seconds FROM timed UNION ALL SELECT instance, 0, round(overhead_s + 5 * 1024 * 1024 * 8.0 / 1024 / kbit_s, 6) FROM link"))
@@ -655,8 +658,79 @@ def w03_deletion(spark, sf):
     return out
 
 
+def boxes_sql(value: str, src: str, names: str) -> str:
+    return f"SELECT {names}, count(*) AS n, round(min({value}), 6) AS least, round(quantile_cont({value}, 0.25), 6) AS q1, round(quantile_cont({value}, 0.5), 6) AS median, round(quantile_cont({value}, 0.75), 6) AS q3, round(max({value}), 6) AS most FROM {src} GROUP BY ALL"
+
+
+def boxes(df, value: str, keys: list[str]):
+    n = df.groupBy(*keys).agg(F.count(F.lit(1)).alias("n"))
+    return measures.boxplot(df, value, keys).join(n, keys).select(*keys, "n", *(r6(F.col(c), c) for c in ("least", "q1", "median", "q3", "most")))
+
+
+@query("w04_times", w1_more(TIMES + MEDIANS.replace("SELECT instance, version,", "SELECT instance, version, is_full,"), " UNION ALL ".join(boxes_sql(c, "both_t", f"'{n}' AS what, is_full") for c, n in (("upload_s", "upload"), ("total_s", "upload and extraction")))))
+def w04_times(spark, sf):
+    """Modelled seconds of first and later uploads, with and without extraction, as box plots over all instances."""
+    t = timed(spark, sf)
+    t = t.select("is_full", F.explode(F.create_map(F.lit("upload"), "upload_s", F.lit("upload and extraction"), F.col("upload_s") + F.col("snapshot_bytes") * 8 / 1024 / 10000)).alias("what", "s"))
+    return boxes(t, "s", ["what", "is_full"])
+
+
+@query("w05_sent", w1(boxes_sql("CAST(sent_data_bytes + sent_meta_bytes AS DOUBLE)", "wire", "is_full")))
+def w05_sent(spark, sf):
+    """Bytes sent by first and later uploads over all instances."""
+    return boxes(log(spark, sf).withColumn("v", (F.col("sent_data_bytes") + F.col("sent_meta_bytes")).cast("double")), "v", ["is_full"])
+
+
+FITTED = NOISY + ", fitted AS (SELECT instance, 1 / regr_slope(t, kbits) AS k, regr_intercept(t, kbits) AS o FROM kept GROUP BY instance)"
+
+
+@query("w06_bandwidth", w1_more(TIMES + FITTED, "SELECT instance, round(o + 40960 / k, 3) AS predicted_s, round(abs(o + 40960 / k - overhead_s - 40960 / kbit_s), 3) AS off_by_s FROM fitted JOIN link USING (instance)"))
+def w06_bandwidth(spark, sf):
+    """Seconds for 5 MB as predicted from the fitted link of each instance, and how far that is from the link that the times were made with."""
+    b = m_bandwidth_raw(spark, sf).withColumnRenamed("kbit_s", "k").withColumnRenamed("overhead_s", "o")
+    b = b.join(F.broadcast(linkmodel.links(spark)), "instance").withColumn("p", F.col("o") + 40960 / F.col("k"))
+    return b.select("instance", F.round("p", 3).alias("predicted_s"), F.round(F.abs(F.col("p") - linkmodel.predict(F.lit(5 * 1024 * 1024))), 3).alias("off_by_s"))
+
+
+@query("w07_reliability", f"""WITH {ATTEMPT}, n AS (SELECT *, lead(outcome) OVER (PARTITION BY instance ORDER BY ts, event_id) AS nxt FROM attempt)
+SELECT count(*) AS n, round(avg(CASE WHEN outcome = 'ok' THEN 1.0 ELSE 0.0 END), 6) AS ok_share, round(avg(CASE WHEN outcome = 'abort' THEN 1.0 ELSE 0.0 END), 6) AS abort_share, CAST(sum(restarts) AS BIGINT) AS n_restarts,
+round(avg(CASE WHEN outcome = 'ok' OR (outcome = 'abort' AND coalesce(nxt = 'ok', false)) THEN 1.0 ELSE 0.0 END), 6) AS ok_superseded FROM n""")
+def w07_reliability(spark, sf):
+    """Outcomes of all attempts of all instances together."""
+    o = measures.outcomes(attempts(spark, sf), ["ts", "event_id"])
+    share = lambda c: F.sum(F.col(c) * F.col("n")) / F.sum("n")
+    return o.agg(long(F.sum("n"), "n"), r6(share("ok_share"), "ok_share"), r6(F.sum("n_abort") / F.sum("n"), "abort_share"), long(F.sum("n_restarts"), "n_restarts"), r6(share("ok_superseded"), "ok_superseded"))
+
+
+@query("w20_crash", w1("""SELECT instance, CAST(sum(sent_data_bytes + sent_meta_bytes) AS BIGINT) AS unbroken, CAST(sum(sent_data_bytes + sent_meta_bytes + n_queries * 18) AS BIGINT) AS resumed, CAST(sum(sent_data_bytes + sent_meta_bytes + before) AS BIGINT) AS from_scratch
+  FROM wire JOIN (SELECT instance, version, coalesce(sum(n_bytes) FILTER (r <= floor(n * 0.7)), 0) AS before FROM (SELECT *, row_number() OVER (PARTITION BY instance, version ORDER BY hash) AS r, count(*) OVER (PARTITION BY instance, version) AS n FROM sent) GROUP BY ALL) USING (instance, version) GROUP BY instance"""))
+def w20_crash(spark, sf):
+    """Bytes of uploads that all break off at 70 %: resumed, where present nodes are only asked for again, and begun anew."""
+    before = protocol.restart(sent(spark, sf), [F.col("hash")], 0.7).where("part = 'before'").select(*KEYS, F.col("bytes").alias("before"))
+    whole = F.col("sent_data_bytes") + F.col("sent_meta_bytes")
+    d = log(spark, sf).where("n_sent > 0").join(before, KEYS, "left").na.fill(0, ["before"])
+    return d.groupBy("instance").agg(long(F.sum(whole), "unbroken"), long(F.sum(whole + F.col("n_queries") * 18), "resumed"), long(F.sum(whole + F.col("before")), "from_scratch"))
+
+
+@query("w21_concurrent", """WITH j AS (SELECT event_id % 7 AS version, epoch_us(ts) AS a, epoch_us(ts) + CAST(floor(value * 60000000) AS BIGINT) AS b FROM events WHERE value IS NOT NULL),
+k AS (SELECT version, a, b, coalesce(a > max(b) OVER (PARTITION BY version ORDER BY a, b ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), true) AS fresh FROM j),
+g AS (SELECT *, sum(CASE WHEN fresh THEN 1 ELSE 0 END) OVER (PARTITION BY version ORDER BY a, b ROWS UNBOUNDED PRECEDING) AS run FROM k), m AS (SELECT version, min(a) AS a, max(b) AS b FROM g GROUP BY version, run),
+s AS (SELECT t, sum(d) AS s FROM (SELECT a AS t, 1 AS d FROM m UNION ALL SELECT b, -1 FROM m) GROUP BY t)
+SELECT (SELECT count(*) FROM m) AS n_stays, CAST(max(n) AS BIGINT) AS most_versions FROM (SELECT sum(s) OVER (ORDER BY t ROWS UNBOUNDED PRECEDING) AS n FROM s)""")
+def w21_concurrent(spark, sf):
+    """Render jobs need their version expanded: how often one is expanded, if it is dropped when its last job ends, and how many lie in the cache at once."""
+    e = snapshots.table(spark, sf, "events").where("value is not null")
+    a = F.unix_micros(F.col("ts").cast("timestamp"))
+    j = e.select((F.col("event_id") % 7).alias("version"), a.alias("a"), (a + F.floor(F.col("value") * 60000000).cast("long")).alias("b"))
+    by = Window.partitionBy("version").orderBy("a", "b")
+    j = j.withColumn("run", F.sum(F.coalesce(F.col("a") > F.max("b").over(by.rowsBetween(Window.unboundedPreceding, -1)), F.lit(True)).cast("int")).over(by.rowsBetween(Window.unboundedPreceding, 0)))
+    m = j.groupBy("version", "run").agg(F.min("a").alias("a"), F.max("b").alias("b"))
+    most = lifecycle.max_concurrent(m.select(F.lit(0).alias("all"), F.col("a").alias("started"), F.col("b").alias("ended")), ["all"])
+    return m.agg(F.count(F.lit(1)).alias("n_stays")).join(most.select(long(F.col("most"), "most_versions")))
+
+
 # Workloads that are one measure, under both names.
-for _w, _m in {"w04_times": "m_medians", "w05_sent": "m_boxplot_bytes", "w06_bandwidth": "m_bandwidth", "w07_reliability": "m_outcomes", "w08_duel": "m_fig9", "w11_gzip": "b_gzip_ablation", "w14_build": "m_build_rate", "w20_crash": "u_restart", "w21_concurrent": "k_concurrent"}.items():
+for _w, _m in {"w08_duel": "m_fig9", "w11_gzip": "b_gzip_ablation", "w14_build": "m_build_rate"}.items():
     query(_w, ORACLES.get(_m))(QUERIES[_m])
 
 
