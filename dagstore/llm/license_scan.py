@@ -2,8 +2,10 @@
 
 Rolling word 2-grams of every text are joined by hash to the positions of the same grams
 in license templates. Each hit votes for the diagonal `text position - template position`;
-votes are summed by diagonal, diagonals within a template's slack of each other are merged,
-and a merged span counts only after its covered words have been verified.
+votes are summed by diagonal, every diagonal gathers its neighbours within the template's slack, and
+one that has the most votes among these stands for a span, which counts only after its covered words
+have been verified. A span is thus never longer than its template and twice the slack, and hits
+elsewhere, however many, don't change it.
 
 Defined results: null and empty texts have 0 words and no label; a repeated row gives a
 repeated result; columns other than doc_id and text are ignored; an empty table gives an
@@ -17,7 +19,6 @@ from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from .common import positions
 
@@ -102,18 +103,17 @@ def find_spans(docs: DataFrame, templates=TEMPLATES, min_coverage: float = 0.8)
         *(F.first(c).alias(c) for c in ("doc_id", "n_words", "label", "base", "t_len", "slack")),
         F.count("pos").alias("n_votes"), F.min("pos").alias("p0"), F.max("pos").alias("p1"), F.collect_set("t_pos").alias("t_set"),
     )
-    by = Window.partitionBy("rid", "tid").orderBy("diagonal")
-    fresh = (F.col("diagonal") - F.lag("diagonal").over(by) > F.col("slack")) | F.lag("diagonal").over(by).isNull()
-    diagonals = diagonals.withColumn("run", F.sum(fresh.cast("int")).over(by.rowsBetween(Window.unboundedPreceding, 0)))
-    spans = diagonals.groupBy("rid", "tid", "run").agg(
+    # Every diagonal lends its votes to the anchors within its slack; null diagonals are documents without a hit.
+    near = F.when(F.col("diagonal").isNull(), F.array(F.lit(None).cast("int"))).otherwise(F.sequence(F.col("diagonal") - F.col("slack"), F.col("diagonal") + F.col("slack")))
+    diagonals = diagonals.withColumn("anchor", F.explode(near))
+    spans = diagonals.groupBy("rid", "tid", "anchor").agg(
         *(F.first(c).alias(c) for c in ("doc_id", "n_words", "label", "base", "t_len")),
-        F.max(F.col("n_votes") == F.col("t_len") - (GRAM - 1)).alias("exact"),
+        F.max(F.struct("n_votes", (-F.col("diagonal")).alias("less"))).alias("top"), F.max(F.col("n_votes") == F.col("t_len") - (GRAM - 1)).alias("exact"),
         F.min("p0").alias("first_word"), F.max("p1").alias("p1"), F.array_distinct(F.flatten(F.collect_list("t_set"))).alias("t_set"),
-    )
+    ).where("anchor is null or top.less = -anchor")
     covered = F.size(F.array_union("t_set", F.transform("t_set", lambda p: p + 1)))
     spans = spans.withColumn("coverage", F.when(F.col("tid").isNotNull(), covered / F.col("t_len")))
-    stretch = F.col("p1") + GRAM - F.col("first_word")
-    good = (F.col("coverage") >= min_coverage) & (~F.col("base") | F.col("exact")) & (stretch <= 2 * F.col("t_len"))
+    good = (F.col("coverage") >= min_coverage) & (~F.col("base") | F.col("exact"))
     keep = F.coalesce(good, F.lit(False))
     return spans.select(
         "rid", "doc_id", "n_words", *(F.when(keep, F.col(c)).alias(c) for c in ("label", "base", "first_word", "coverage", "exact")),

@@ -61,6 +61,15 @@ def test_license_near_templates(odd):
     assert not license_scan.scan_documents(odd.limit(0)).collect()
 
 
+def test_license_among_repeated_grams(spark):
+    """Hits on far diagonals change no span, and two copies of a template are two spans."""
+    text = "licensed under the apache license version 2 0"
+    d = spark.createDataFrame([(1, text + " 2 0" * 10), (2, "2 0 " * 10 + text), (3, f"{text} {text}"), (4, "2 0 " * 30), (5, text.replace("version", "big version"))], "doc_id long, text string")
+    got = {r["doc_id"]: (r["labels"], r["score"]) for r in rows(license_scan.scan_documents(d))}
+    assert got == {1: ("apache-2.0", 1.0), 2: ("apache-2.0", 1.0), 3: ("apache-2.0", 1.0), 4: ("", 0.0), 5: ("apache-2.0", 1.0)}
+    assert license_scan.find_spans(d).where("doc_id = 3 and label is not null").count() == 2
+
+
 # mixing
 
 
