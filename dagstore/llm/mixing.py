@@ -3,9 +3,12 @@
 Every source gets a word budget: a share of all words by its weight, capped at `cap` times its
 own size, the excess going to the others by weight until none is above. The budget is met with
 whole documents: all of them `floor(target / size)` times, and for the remaining budget a subset
-chosen by length alone. Documents are counted by exact length; each length class first gives the
-same fraction, then a bounded-knapsack dynamic program over the spare counts fills what is left.
-Which documents of a length are taken follows a seeded hash, so reruns agree.
+chosen by length alone. Documents are counted by exact length; all lengths first give the same
+fraction, rounded so that running totals keep to it, up to one longest document short of the budget;
+then a bounded-knapsack dynamic program over the spare counts fills what is left. Only where that
+misses the budget is a half, then all of the first step given back to the program, which decides as
+much as it has room for. The rule is the same at every size. Which documents of a length are taken
+follows a seeded hash, so reruns agree.
 
 Defined results: a null text has size 0, and a document of size 0 is never taken; a null source is
 a source of its own, sorted last; rows that agree in every used column are told apart by a counter;
@@ -25,7 +28,7 @@ from .common import WORD, small
 
 #: Hash buckets into which documents of one source and length are dealt, so that a hot class is ranked in many tasks.
 BUCKETS = 1024
-#: Largest remaining budget that the dynamic program fits exactly; greedy filling brings the rest below it.
+#: Largest remaining budget that the dynamic program fits; where a longest document is above it, longest spare ones bring the rest below it.
 DP_WORDS = 1 << 18
 
 
@@ -62,27 +65,35 @@ def fit_budget(lengths: np.ndarray, counts: np.ndarray, budget: int) -> np.ndarr
         return np.zeros(len(lengths), np.int64)
     if budget >= whole:
         return counts.copy()
-    if budget <= DP_WORDS:
-        return knapsack(lengths, counts, budget)
-    # in whole numbers: the products fit Python's integers at any size
-    taken = np.array([int(c) * budget // whole for c in counts], np.int64)
-    left = budget - int((taken * lengths).sum())
-    for i in np.argsort(-lengths, kind="stable"):  # longest first, until the program can take over
-        if left <= DP_WORDS:
-            break
-        k = min(int(counts[i] - taken[i]), (left - DP_WORDS // 2) // int(lengths[i]))
-        if k > 0:
+    at, best, gap = np.argsort(lengths, kind="stable"), np.zeros(len(lengths), np.int64), budget
+    longest = int(lengths[counts > 0].max())
+    for aim in (max(0, budget - longest), budget // 2, 0):
+        taken = _evenly(lengths, counts, at, aim, whole)
+        left = budget - int((taken * lengths).sum())
+        if left < 0:
+            continue
+        for i in at[::-1] if left > DP_WORDS else ():
+            k = min(int(counts[i] - taken[i]), max(0, left - DP_WORDS // 2) // max(1, int(lengths[i])))
             taken[i] += k
             left -= k * int(lengths[i])
-    for i in np.argsort(-lengths, kind="stable"):
         if left <= DP_WORDS:
+            taken = taken + knapsack(lengths, counts - taken, left)
+        left = budget - int((taken * lengths).sum())
+        if left < gap:
+            best, gap = taken, left
+        if not gap:
             break
-        k = min(int(counts[i] - taken[i]), left // int(lengths[i]))
-        taken[i] += k
-        left -= k * int(lengths[i])
-    if left <= 0 or left > DP_WORDS:
-        return taken
-    return taken + knapsack(lengths, counts - taken, left)
+    return best
+
+
+def _evenly(lengths: np.ndarray, counts: np.ndarray, at: np.ndarray, aim: int, whole: int) -> np.ndarray:
+    """Documents of each length so that, going through lengths in the order `at`, the number taken so far keeps to the fraction aim / whole."""
+    taken, seen, before = np.zeros(len(lengths), np.int64), 0, 0
+    for i in at:  # in whole numbers, which fit Python's integers at any size
+        seen += int(counts[i])
+        so_far = (2 * seen * aim + whole) // (2 * whole)
+        taken[i], before = so_far - before, so_far
+    return taken
 
 
 def knapsack(lengths: np.ndarray, spare: np.ndarray, budget: int) -> np.ndarray:
@@ -91,7 +102,7 @@ def knapsack(lengths: np.ndarray, spare: np.ndarray, budget: int) -> np.ndarray:
     reached = np.zeros(budget + 1, bool)
     reached[0] = True
     items: list[tuple[int, int]] = []
-    for i in np.argsort(lengths, kind="stable"):
+    for i in np.argsort(-lengths, kind="stable"):  # long ones first, so that few documents make up the rest
         size, n, copies = int(lengths[i]), int(spare[i]), 1
         if size > budget or size == 0:
             continue

@@ -107,6 +107,18 @@ def test_mixing(docs, odd):
             assert {(r["doc_id"], r["taken"]) for r in got} == {(r["doc_id"], r["taken"]) for r in rows(again)}
 
 
+@pytest.mark.parametrize("copies", [2, 20, 2000])
+def test_mixing_prefers_no_length(copies):
+    import numpy as np
+
+    lengths, counts = np.arange(10, 2000, 10), np.full(199, copies)
+    budget = int((lengths * counts).sum()) * 3 // 5 // 10 * 10
+    taken = mixing.fit_budget(lengths, counts, budget)
+    assert int((taken * lengths).sum()) == budget and (taken >= 0).all() and (taken <= counts).all()
+    share = [taken[pick].sum() / counts[pick].sum() for pick in (lengths <= 1000, lengths > 1000)]
+    assert abs(share[0] - share[1]) < 0.06
+
+
 def test_knapsack_is_exact():
     import numpy as np
 
