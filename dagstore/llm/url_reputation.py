@@ -19,6 +19,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..scratch import Scratch
 from .common import small
 
 # Suffixes of two labels under which domains are registered.
@@ -95,9 +96,11 @@ def reputation(pages: DataFrame, outcomes: DataFrame, z: float = 2.0) -> DataFra
     p = with_host(pages.select("page_id", "url")).select("page_id", "host")
     o = outcomes.where(F.col("bad").isNotNull()).groupBy(F.col("page_id").alias("_id")).agg(F.max("bad").alias("bad"))
     p = p.join(o, F.col("page_id") == F.col("_id"), "left")
+    # Pages are counted once; all levels are made from the saved counts.
+    scratch = Scratch(pages.sparkSession)
     hosts = p.groupBy("host").agg(F.count("bad").alias("n"), F.coalesce(F.sum("bad"), F.lit(0)).alias("bad"))
-    hosts = with_domain(hosts)
-    domains = hosts.groupBy("domain").agg(F.first("suffix").alias("suffix"), F.sum("n").alias("n"), F.sum("bad").alias("bad"))
+    hosts = scratch.save(with_domain(hosts), "hosts")
+    domains = scratch.save(hosts.groupBy("domain").agg(F.first("suffix").alias("suffix"), F.sum("n").alias("n"), F.sum("bad").alias("bad")), "domains")
     suffixes = domains.groupBy("suffix").agg(F.sum("n").alias("n"), F.sum("bad").alias("bad"))
     n, bad = suffixes.agg(F.sum("n"), F.sum("bad")).first()
     suffixes = _shrink(suffixes, "suffix", None, None, (bad + 0.5) / (n + 1) if n else 0.0)
@@ -109,7 +112,7 @@ def reputation(pages: DataFrame, outcomes: DataFrame, z: float = 2.0) -> DataFra
 
 def judge(pages: DataFrame, outcomes: DataFrame, rules=RULES, block_above: float = 0.4, z: float = 2.0) -> DataFrame:
     """page_id, host, path, rule, verdict, and the host's mean and lower bound."""
-    rep = reputation(pages, outcomes, z).select(F.col("host").alias("_h"), "mean", "lower")
+    rep = Scratch(pages.sparkSession).save(reputation(pages, outcomes, z).select(F.col("host").alias("_h"), "mean", "lower"), "reputation")
     d = with_host(pages.select("page_id", "url")).drop("url")
     name, verdict = matching_rule(rules)
     d = d.withColumn("rule", name).withColumn("_rule_verdict", verdict)
