@@ -18,7 +18,8 @@ from __future__ import annotations
 import html
 import json
 import re
-from collections import deque
+from bisect import bisect_left
+from collections import Counter, deque
 
 import pandas as pd
 import pyarrow as pa
@@ -47,6 +48,8 @@ BLOCK = frozenset("address article aside blockquote body center dd details dialo
 NEVER = frozenset("script style noscript template iframe svg canvas object nav footer aside form button select option input textarea label dialog head title menu".split())
 HEADINGS = frozenset(("h1", "h2", "h3"))
 CLOSES_P = BLOCK - {"body", "html"}
+CLOSES_SAME = (("li", ("ul", "ol", "menu")), ("dt", ("dl",)), ("dd", ("dl",)), ("tr", ("table", "tbody", "thead", "tfoot")), ("td", ("tr",)), ("th", ("tr",)), ("option", ("select",)))
+RAW_END = {t: re.compile(rf"</{t}\s*>", re.I) for t in RAW}
 # Words in class, id or role that mark what is not content.
 MARKS = re.compile(
     r"(?:^|[\s_-])(?:ad|ads|advert\w*|adverts|banner|sponsor\w*|promo\w*|cookie\w*|consent|notice\w*|alert|popup|modal|newsletter|subscribe|sidebar|side|"
@@ -55,7 +58,7 @@ MARKS = re.compile(
 )
 
 _TOP = re.compile(r"(?:^|[\s_-])header(?:$|[\s_-])", re.I)
-_TOKEN = re.compile(r"<!--.*?(?:-->|$)|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S)
+_NAME = re.compile(r"</?[a-zA-Z][^\s/>]*")
 _ATTR = re.compile(r"([a-zA-Z-]+)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>\"']+))|\b(hidden)\b")
 
 
@@ -73,63 +76,114 @@ class Node:
         self.kind = f"{tag}.{'.'.join(sorted(found.get('class', '').split()))}"
 
 
+class Scanner:
+    """The tags of a text. Every quote and every > is looked at a bounded number of times, whatever is left open."""
+
+    def __init__(self, text: str):
+        self.text, self.marks, self.last = text, [m.start() for m in re.finditer("[>\"']", text)], text.rfind(">")
+        self.mate, seen = [-1] * len(self.marks), {}
+        for k in range(len(self.marks) - 1, -1, -1):  # the next equal quote
+            c = text[self.marks[k]]
+            self.mate[k] = seen.get(c, -1)
+            seen[c] = k
+        self.dead: set[int] = set()  # from these marks on, outside quotes, no > is left outside quotes
+
+    def close(self, start: int) -> int:
+        """Place of the > that ends the tag whose attributes begin at start, or -1."""
+        k, been = bisect_left(self.marks, start), []
+        while k < len(self.marks) and k not in self.dead:
+            if self.text[self.marks[k]] == ">":
+                return self.marks[k]
+            been.append(k)
+            k = self.mate[k] + 1 if self.mate[k] >= 0 else len(self.marks)
+        self.dead.update(been)
+        return -1
+
+    def tag(self, at: int) -> tuple[int, int, str, bool, str]:
+        """Start and end of the next tag from `at`, its name, whether it closes, its attributes. Comments have no name; a < that begins no tag is text."""
+        text, start = self.text, self.text.find("<", at)
+        while start >= 0:
+            if text.startswith("<!--", start):
+                end = text.find("-->", start + 4)
+                return start, len(text) if end < 0 else end + 3, "", False, ""
+            if text.startswith(("<!", "<?"), start):
+                if start < self.last:
+                    return start, text.find(">", start) + 1, "", False, ""
+            elif name := _NAME.match(text, start):
+                close = self.close(name.end())
+                if close >= 0:
+                    return start, close + 1, name[0].lstrip("</").lower(), text[start + 1] == "/", text[name.end() : close]
+            start = text.find("<", start + 1)
+        return len(text), len(text), "", False, ""
+
+
 def parse(text: str) -> Node:
     """A DOM tree; text nodes are plain strings with references decoded."""
-    root = Node("html")
-    stack, at, n = [root], 0, len(text)
-    while at < n:
-        m = _TOKEN.search(text, at)
-        chunk = text[at : m.start()] if m else text[at:]
-        if chunk:
-            stack[-1].children.append(html.unescape(chunk))
-        if not m:
-            break
-        at = m.end()
-        tag = (m[2] or "").lower()
-        if not tag:
-            continue
-        if m[1]:
-            for k in range(len(stack) - 1, 0, -1):
-                if stack[k].tag == tag:
-                    del stack[k:]
-                    break
-            continue
-        if tag in ("html", "body") and tag == "html":
-            continue
-        if tag in CLOSES_P:
-            k = next((i for i in range(len(stack) - 1, 0, -1) if stack[i].tag == "p"), 0)
-            # a paragraph ends where a block begins, but not through a table cell or the like
-            if k and not any(s.tag in BLOCK and s.tag != "p" for s in stack[k + 1 :]):
-                del stack[k:]
-        for same, stop in (("li", ("ul", "ol", "menu")), ("dt", ("dl",)), ("dd", ("dl",)), ("tr", ("table", "tbody", "thead", "tfoot")), ("td", ("tr",)), ("th", ("tr",)), ("option", ("select",))):
-            if tag == same or (tag in ("dt", "dd") and same in ("dt", "dd")) or (tag in ("td", "th") and same in ("td", "th")):
-                for i in range(len(stack) - 1, 0, -1):
-                    if stack[i].tag in stop:
-                        break
-                    if stack[i].tag == same:
-                        del stack[i:]
-                        break
-        node = Node(tag, m[3])
-        stack[-1].children.append(node)
-        if tag in RAW:
-            end = re.compile(rf"</{tag}\s*>", re.I).search(text, at)
-            if tag in ("textarea", "title"):
-                node.children.append(html.unescape(text[at : end.start() if end else n]))
-            at = end.end() if end else n
-        elif tag not in VOID and not m[3].endswith("/"):
-            stack.append(node)
+    root, scanner = Node("html"), Scanner(text)
+    stack, at = [root], 0
+    opened: Counter[str] = Counter()  # how many elements of a name are open
+
+    def close(k: int) -> None:
+        for x in stack[k:]:
+            opened[x.tag] -= 1
+        del stack[k:]
+
+    while at < len(text):
+        start, end, tag, closing, attrs = scanner.tag(at)
+        if start > at:
+            stack[-1].children.append(html.unescape(text[at:start]))
+        at = end
+        if tag:
+            at = _place(text, tag, closing, attrs, at, stack, opened, close) or at
     return root
 
 
-def below(path: str, node: Node) -> str:
-    return path if node.tag == "html" else f"{path}/{node.kind}"
+def _place(text: str, tag: str, closing: bool, attrs: str, at: int, stack: list[Node], opened: Counter, close) -> int | None:
+    """Puts a tag into the tree; returns where to go on, if not behind the tag."""
+    if closing:
+        for k in range(len(stack) - 1, 0, -1) if opened[tag] else ():
+            if stack[k].tag == tag:
+                close(k)
+                break
+        return None
+    if tag == "html":
+        return None
+    if tag in CLOSES_P and opened["p"]:
+        k = next(i for i in range(len(stack) - 1, 0, -1) if stack[i].tag == "p")
+        # a paragraph ends where a block begins, but not through a table cell or the like
+        if not any(s.tag in BLOCK and s.tag != "p" for s in stack[k + 1 :]):
+            close(k)
+    for same, stop in CLOSES_SAME:
+        if opened[same] and (tag == same or (tag in ("dt", "dd") and same in ("dt", "dd")) or (tag in ("td", "th") and same in ("td", "th"))):
+            for i in range(len(stack) - 1, 0, -1):
+                if stack[i].tag in stop:
+                    break
+                if stack[i].tag == same:
+                    close(i)
+                    break
+    node = Node(tag, attrs)
+    stack[-1].children.append(node)
+    if tag in RAW:
+        end = RAW_END[tag].search(text, at)
+        if tag in ("textarea", "title"):
+            node.children.append(html.unescape(text[at : end.start() if end else len(text)]))
+        return end.end() if end else len(text)
+    if tag not in VOID and not attrs.endswith("/"):
+        stack.append(node)
+        opened[tag] += 1
+    return None
+
+
+def below(path: str, node: Node, depth: int) -> str:
+    """Path of a node on a level; it ends at the deepest one that is aligned."""
+    return path if node.tag == "html" or depth > DEEPEST else f"{path}/{node.kind}"
 
 
 def squeeze(text: str) -> str:
     return " ".join(text.split())
 
 
-def blocks(node: Node, at: str = "") -> list[tuple[str, str]]:
+def blocks(node: Node, at: str = "", depth: int = 0) -> list[tuple[str, str]]:
     """(path, text) of every block of a tree below path `at` in page order, without elements that never are content.
 
     Of a header inside a main region only the headings count; other headers are left out.
@@ -144,9 +198,9 @@ def blocks(node: Node, at: str = "") -> list[tuple[str, str]]:
             if text:
                 out.append((path, text))
 
-    todo: list = [(node, at, False, False)]  # an own stack: broken pages nest deeply
+    todo: list = [(node, at, depth, False, False)]  # an own stack: broken pages nest deeply
     while todo:
-        item, path, leaving, only = todo.pop()
+        item, path, depth, leaving, only = todo.pop()
         if isinstance(item, str):
             if not only:
                 line.append(item)
@@ -156,96 +210,108 @@ def blocks(node: Node, at: str = "") -> list[tuple[str, str]]:
             if item.tag == "br":
                 line.append(" ")
                 continue
-            here = path
+            here, level = path, depth
             if item.tag in BLOCK:
                 flush(path)
-                here = below(path, item)
-                todo.append((item, here, True, False))
+                level += item.tag != "html"
+                here = below(path, item, level)
+                todo.append((item, here, level, True, False))
             elif item.tag == "img":
                 continue
             only = (only or item.top) and item.tag not in HEADINGS
             for child in reversed(item.children if node.main or not item.top else []):
-                todo.append((child, here, False, only))
+                todo.append((child, here, level, False, only))
     flush(at)
     return out
 
 
-def region(root: Node) -> list[tuple[Node, str]]:
-    """The main regions of a page with the paths they lie in: outermost article or main elements, else the whole body."""
-    found, todo = [], [(root, "")]
+def region(root: Node) -> list[tuple[Node, str, int]]:
+    """The main regions of a page with the paths and levels they lie in: outermost article or main elements, else the whole body."""
+    found, todo = [], [(root, "", 0)]
     while todo:
-        node, path = todo.pop()
+        node, path, depth = todo.pop()
         if node.main and not node.skip:
-            found.append((node, path))
+            found.append((node, path, depth))
         elif not node.skip:
-            here = below(path, node) if node.tag in BLOCK else path
-            todo.extend((c, here) for c in reversed(node.children) if isinstance(c, Node))
-    return found or [(root, "")]
+            level = depth + (node.tag in BLOCK and node.tag != "html")
+            here = below(path, node, level) if node.tag in BLOCK else path
+            todo.extend((c, here, level) for c in reversed(node.children) if isinstance(c, Node))
+    return found or [(root, "", 0)]
 
 
 def content(page: str) -> list[tuple[str, str]]:
-    return [b for node, path in region(parse(page)) for b in blocks(node, path)]
+    return [b for node, path, depth in region(parse(page)) for b in blocks(node, path, depth)]
 
 
 class Shape:
-    """A tree for alignment: block elements only, runs of equal siblings collapsed, (path, text) of a node's blocks gathered."""
+    """A tree for alignment: block elements only, siblings of one kind as one, (path, text) of a node's blocks gathered."""
 
     __slots__ = ("kind", "texts", "children", "path")
 
     def __init__(self, kind: str, path: str):
-        self.kind, self.path, self.texts, self.children = kind, path, [], []
+        self.kind, self.path, self.texts, self.children = kind, path, [], {}
 
 
 def shape(root: Node) -> Shape:
     top = Shape("html", "")
-    at: dict[str, list[Shape]] = {"": [top]}
+    at = {"": top}
     todo = deque([(root, top, 0)])
     while todo:
         node, into, depth = todo.popleft()
         for child in node.children:
             if isinstance(child, str) or child.skip:
                 continue
-            if child.tag in BLOCK and depth < DEEPEST:
-                last = into.children[-1] if into.children else None
-                if last is None or last.kind != child.kind:
-                    last = Shape(child.kind, f"{into.path}/{child.kind}")
-                    into.children.append(last)
-                    at.setdefault(last.path, []).append(last)
-                todo.append((child, last, depth + 1))
+            if child.tag in BLOCK and child.tag != "html" and depth < DEEPEST:
+                own = into.children.get(child.kind)
+                if own is None:
+                    own = into.children[child.kind] = Shape(child.kind, f"{into.path}/{child.kind}")
+                    at[own.path] = own
+                todo.append((child, own, depth + 1))
             elif depth < DEEPEST:
                 todo.append((child, into, depth))
-    for node, path in region(root):
-        for b in blocks(node, path):
+    for node, path, depth in region(root):
+        for b in blocks(node, path, depth):
             place = b[0]
             while place not in at:
                 place = place.rpartition("/")[0]
-            for x in at[place]:
-                x.texts.append(b)
+            at[place].texts.append(b)
     return top
 
 
-def match(a: Shape, b: Shape, pairs: list | None = None) -> int:
-    """Simple tree matching: the largest number of nodes that correspond in order; equal kinds only."""
+def match(a: Shape, b: Shape) -> tuple[int, list[tuple[Shape, Shape]]]:
+    """Simple tree matching: the largest number of nodes that correspond in order, equal kinds only, and these nodes.
+
+    Siblings differ in kind, so each has one possible partner, and the best selection in order is a heaviest
+    increasing subsequence of the partners' places: time grows as the children times their logarithm.
+    """
     if a.kind != b.kind:
-        return 0
-    m, n = len(a.children), len(b.children)
-    score = [[0] * (n + 1) for _ in range(m + 1)]
-    own = [[match(x, y) for y in b.children] for x in a.children]
-    for i in range(m):
-        for j in range(n):
-            score[i + 1][j + 1] = max(score[i][j + 1], score[i + 1][j], score[i][j] + own[i][j])
-    if pairs is not None:
-        pairs.append((a, b))
-        i, j = m, n
-        while i and j:
-            if own[i - 1][j - 1] and score[i][j] == score[i - 1][j - 1] + own[i - 1][j - 1]:
-                match(a.children[i - 1], b.children[j - 1], pairs)
-                i, j = i - 1, j - 1
-            elif score[i][j] == score[i - 1][j]:
-                i -= 1
-            else:
-                j -= 1
-    return score[m][n] + 1
+        return 0, []
+    place = {kind: j for j, kind in enumerate(b.children)}
+    best = [(0, None)] * (len(place) + 1)  # a Fenwick tree of the heaviest chains by the place of their last partner
+    top: tuple = (0, None)
+    for kind, x in a.children.items():
+        j = place.get(kind)
+        if j is None:
+            continue
+        weight, below_them = match(x, b.children[kind])
+        before, k = (0, None), j
+        while k > 0:
+            if best[k][0] > before[0]:
+                before = best[k]
+            k -= k & -k
+        chain = (before[0] + weight, (below_them, before[1]))
+        if chain[0] > top[0]:
+            top = chain
+        k = j + 1
+        while k < len(best):
+            if chain[0] > best[k][0]:
+                best[k] = chain
+            k += k & -k
+    pairs, link = [(a, b)], top[1]
+    while link:
+        pairs += link[0]
+        link = link[1]
+    return top[0] + 1, pairs
 
 
 def induce(pages: list[str]) -> list[tuple[str, str]]:
@@ -256,9 +322,7 @@ def induce(pages: list[str]) -> list[tuple[str, str]]:
     out: set[tuple[str, str]] = set()
     for k, seed in enumerate(shapes):
         for s in shapes[k + 1 :]:
-            pairs: list = []
-            match(seed, s, pairs)
-            for x, y in pairs:
+            for x, y in match(seed, s)[1]:
                 out |= set(x.texts) & set(y.texts)
     return sorted(out)
 

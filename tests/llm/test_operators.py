@@ -4,6 +4,7 @@ import hashlib
 import itertools
 import math
 import re
+import time
 import zlib
 from collections import Counter, defaultdict
 
@@ -494,9 +495,29 @@ def test_wrapper_removes_texts_only_at_their_path(spark):
     assert got == {k: f"{'News' if k == 3 else 'Follow' if k == 4 else f'head {k}'}\n\nown {k}" for k in range(9)}
 
 
+@pytest.mark.parametrize("page", ['<a "' * 250_000, "<a '\" " * 150_000, "<!x" * 300_000, "<div>" * 100_000 + "</p>" * 50_000 + "<p>x", "<div>" * 60_000 + "<li>" * 60_000, "<a <" * 200_000 + ">", "<script" * 100_000 + "<b>x</b>"])
+def test_broken_pages_take_linear_time(page):
+    began = time.time()
+    wrapper.content(page)
+    assert time.time() - began < 20
+
+
+def test_wide_pages_are_aligned_in_time():
+    kinds = "".join(f'<div class="k{k}"><p>text {k % 7}</p></div><h2 class="k{k}">h</h2>' for k in range(3000))
+    began = time.time()
+    got = wrapper.induce([f"<body>{kinds}<p>own {x}</p></body>" for x in range(8)])
+    assert len(got) > 3000 and time.time() - began < 60
+
+
+def test_quotes_end_tags_as_browsers_do():
+    page = "<body><p title='a > b'>one</p><p title=\"x>two</p><p>3 < 4 <5 & more</p><p class=\"y\">four</p></body>"
+    assert [t for _, t in wrapper.content(page)] == ["one", '<p title="x>two', "3 < 4 <5 & more", "four"]
+    assert [t for _, t in wrapper.content("<p>3 < 4 <5 &amp; more</p><p>open <b")] == ["3 < 4 <5 & more", "open <b"]
+
+
 def test_simple_tree_matching():
     a, b = (wrapper.shape(wrapper.parse(x)) for x in ("<div><p>a</p><ul><li>x</ul><p>b</p></div>", "<div><p>c</p><p>d</p></div>"))
-    assert wrapper.match(a, b) == 3 and wrapper.match(a, a) == 6  # html, div, p, ul, li, p
+    assert wrapper.match(a, b)[0] == 3 and wrapper.match(a, a)[0] == 5  # html, div, p, ul, li; the second p lies with the first
 
 
 # language model
