@@ -44,9 +44,9 @@ def one_of_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) ->
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents as often as the mix takes them: not at all, once or twice."""
     own = _with_row(spark, docs)
-    copies = Scratch(spark).save(mixing.mix(own, row="_row").where("copies > 0").select(F.col("_row").alias("_r"), "copies"), "copies")
+    copies = Scratch(spark).save(mixing.mix(own, row="_row").where("copies > 0").select(F.col("_row").alias("_r"), F.col("copies").alias("_copies")), "copies")
     d = own.join(common.small(copies), F.col("_row") == F.col("_r"))
-    return d.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int")))).select(*docs.columns)
+    return d.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies").cast("int")))).select(*docs.columns)
 
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -76,6 +76,14 @@ def test_stages_decide_by_row(spark, sf):
     assert want == 3 and corpus_pipeline.mix_sources(spark, docs, sf).count() == want
 
 
+def test_clashing_columns_pass_through(spark, sf):
+    rows = [(k, " ".join(f"w{k}x{i}" for i in range(20)), "s", 7, "r", -1, 2.5) for k in range(6)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string, copies int, row string, component int, size double")
+    mixed = corpus_pipeline.mix_sources(spark, docs, sf)
+    assert mixed.schema == docs.schema and {tuple(r) for r in mixed.collect()} <= set(rows) and mixed.count() == 9
+    assert {tuple(r) for r in corpus_pipeline.one_of_near_duplicates(spark, docs, sf).collect()} == set(rows)
+
+
 def test_mix_stage(stages):
     want = {r.doc_id: r.copies for r in mixing.mix(stages[3]).where("copies > 0").select("doc_id", "copies").collect()}
     assert ids(stages[4]) == Counter(want)
