@@ -546,3 +546,40 @@ def test_interpolation_beats_base_and_sums_to_one(spark):
     probe = [(k, w) for k, w in zip(ask, ("a", "b", "c", "zz"))]
     got = {r["doc_id"]: r["score"] for r in rows(interpolation.score(spark.createDataFrame(train + probe, "doc_id long, text string")))}
     assert got[ask[0]] > got[ask[1]] and got[ask[3]] < got[ask[0]]
+
+
+def test_interpolated_probabilities_equal_counting_and_sum_to_one():
+    """Scores of a block against plain dictionaries, and for every context the probabilities of all known words and an unknown one."""
+    import random
+
+    import numpy as np
+    import pandas as pd
+
+    r = random.Random(9)
+    texts = [" ".join(r.choice("a b c d e f g".split()) for _ in range(r.randrange(0, 12))) for _ in range(60)]
+    held = [k % 7 == 2 for k in range(60)]
+    texts[2], texts[9] = "a never b", "seen nowhere else"
+    packer = interpolation._Packer()
+    for k, t in enumerate(texts):
+        packer.add(k, t.encode(), held[k], False)
+    row = packer.row().to_pylist()[0]
+    answers = pd.DataFrame({c: [] for c in ("part", "order", "places", "counts")})
+    seqs = [[*t.split(), "</s>"] for t in texts]
+    train = [s for s, h in zip(seqs, held) if not h]
+    uni, bi = Counter(w for s in train for w in s), Counter(p for s in train for p in zip(["<s>", *s], s))
+    n, v = sum(uni.values()), len(uni)
+    g = {"train_docs": len(train), "dev_docs": 0, "train_tokens": n, "dev_tokens": 0, "n_words": v, "n_ranges": 8}
+    weights = interpolation.learn_weights(pd.DataFrame({"cell": [5 * interpolation.CELLS**2 + 40 * interpolation.CELLS + 30], "n": [50.0], "s2": [20.0], "s1": [4.0]}), v)
+    assert np.allclose(weights.sum(1), 1) and (weights >= 0).all() and weights[0, 0] == 0
+
+    def prob(c, w):
+        times = len(train) if c == "<s>" else uni[c]
+        a, b, u = weights[interpolation.bucket(np.array([times]))[0]]
+        return a * (bi[c, w] / times if times else 0) + b * uni[w] / n + u / (v + 1)
+
+    assert all(math.isclose(sum(prob(c, w) for w in [*uni, "unknown"]), 1) for c in [*uni, "<s>", "unknown"] if c != "</s>")
+    got = interpolation._scores(g, weights)(None, pd.DataFrame([row]), answers)
+    want = [sum(math.log10(prob(c, w)) for c, w in zip(["<s>", *s], s)) for s in seqs]
+    base = [sum(math.log10((uni[w] + 1) / (n + v + 1)) for w in s) for s in seqs]
+    assert np.allclose(got["score"], want) and np.allclose(got["n_known"], [sum(uni[w] > 0 for w in s) for s in seqs])
+    assert np.allclose(got["base_score"], base)
