@@ -606,6 +606,25 @@ def m_fig9(spark, sf):
     return d.select("method", "bytes", r6(F.col("bytes") / base, "normalized"))
 
 
+BLOCKS = """hexed AS (SELECT instance, version, path, lower(hex(encode(text))) AS h FROM files),
+blk AS (SELECT instance, version, path, i, substr(h, CAST(i * 1400 + 1 AS BIGINT), 1400) AS b FROM (SELECT *, unnest(range(0, CAST(ceil(length(h) / 1400.0) AS BIGINT))) AS i FROM hexed)),
+told AS (SELECT 'plain upload' AS method, sum(wire_bytes) AS bytes FROM wire
+  UNION ALL SELECT 'none', sum(snapshot_bytes) FROM root
+  UNION ALL SELECT 'hard links', sum(a.size) FROM files a LEFT JOIN files p ON p.instance = a.instance AND p.version = a.version - 1 AND p.path = a.path AND p.cid = a.cid WHERE p.cid IS NULL
+  UNION ALL SELECT 'file dedup', sum(size) FROM (SELECT instance, cid, any_value(size) AS size FROM files GROUP BY ALL)
+  UNION ALL SELECT 'same-path blocks', sum(length(a.b) // 2) FROM blk a LEFT JOIN blk p ON p.instance = a.instance AND p.version = a.version - 1 AND p.path = a.path AND p.i = a.i WHERE p.b IS NULL OR p.b <> a.b)"""
+
+
+@query("m_fig9_blocks", sql.query(*sql.encoded("fixed", sql.revisions(), 2), BLOCKS, select="SELECT method, CAST(bytes AS BIGINT) AS bytes, round(bytes / (SELECT bytes FROM told WHERE method = 'same-path blocks'), 6) AS normalized FROM told"))
+def m_fig9_blocks(spark, sf):
+    """The comparison of methods without compression, on fixed blocks and the tree with numbered revisions; changed blocks of the same path are 1."""
+    f, out = plain_files(spark, sf, "w9"), log(spark, sf, "w9", "fixed").select(F.lit("plain upload").alias("method"), F.col("wire_bytes").alias("bytes"))
+    for m, d in (("none", protocol.sent_whole(f)), ("hard links", baselines.hard_links(f)), ("file dedup", baselines.file_dedup(f)), ("same-path blocks", baselines.pathwise_blocks(f))):
+        out = out.unionByName(d.select(F.lit(m).alias("method"), F.col("sent").alias("bytes")))
+    d = out.groupBy("method").agg(long(F.sum("bytes"), "bytes"))
+    return d.select("method", "bytes", r6(F.col("bytes") / F.max(F.when(F.col("method") == "same-path blocks", F.col("bytes"))).over(Window.partitionBy()), "normalized"))
+
+
 @query("m_full_incr")
 def m_full_incr(spark, sf):
     return duel(spark, sf, "w9").groupBy("is_full", "method").agg(F.sum("bytes").cast("long").alias("bytes"))

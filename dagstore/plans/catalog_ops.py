@@ -371,7 +371,9 @@ def st_dedup(spark, sf):
     return streams.run_to_end(spark, streams.deduplicated(streams.events(spark, sf)), Scratch(spark), "append").select("hash")
 
 
-@query("st_trickle")
+@query("st_trickle", """WITH l AS (SELECT event_id % 4 AS batch, user_id, CAST(ts AS DATE) AS d, concat_ws('|', CAST(event_id AS VARCHAR), strftime(ts, '%Y-%m-%d %H:%M:%S'), event_type) AS line FROM events),
+n AS (SELECT batch, string_agg(line, chr(10) ORDER BY line) AS data FROM l GROUP BY batch, user_id, d), f AS (SELECT data, min(batch) AS batch FROM n GROUP BY data)
+SELECT b.batch, count(f.data) AS added, CAST(0 AS BIGINT) AS again FROM (SELECT DISTINCT batch FROM l) b LEFT JOIN f USING (batch) GROUP BY b.batch""")
 def st_trickle(spark, sf):
     """The change feed uploaded batch by batch: what each batch added to the store."""
     return streams.trickle(spark, sf, Scratch(spark))

@@ -127,7 +127,7 @@ def run_to_end(spark: SparkSession, stream: DataFrame, scratch: Scratch, mode: s
 
 
 def trickle(spark: SparkSession, sf_dir: str, scratch: Scratch) -> DataFrame:
-    """Files are users' logs by day; every micro-batch puts its new chunks. Replaying a batch adds nothing."""
+    """Files are users' logs by day; every one of four micro-batches puts its new chunks. Replaying a batch adds nothing."""
     st = GraphStore(spark, f"{scratch.root}/store")
     log = f"{scratch.root}/log"
 
@@ -138,7 +138,7 @@ def trickle(spark: SparkSession, sf_dir: str, scratch: Scratch) -> DataFrame:
         added, again = st.put(nodes), st.put(nodes)
         spark.createDataFrame([(batch, added, again)], "batch long, added long, again long").write.mode("append").parquet(log)
 
-    feed = events(spark, sf_dir, 1)
+    feed = arriving(spark, sf_dir, scratch, F.col("event_id") % 4)
     q = feed.writeStream.foreachBatch(upload).option("checkpointLocation", f"{scratch.root}/trickle").trigger(availableNow=True).start()
     q.awaitTermination()
     return spark.read.parquet(log)
