@@ -29,8 +29,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import give_back, trimmed
+
 #: Words that the lexicon holds at most; others are merged, with the same result.
 LEXICON_WORDS = 80_000
+#: Pieces of text whose ids a worker remembers.
+KNOWN_PIECES = 300_000
 
 # Unicode White_Space.
 SPACES = "\x09-\x0d\x20\x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
@@ -283,7 +287,7 @@ def _counter(pattern: str):
 
 def frequent_words(docs: DataFrame, limit: int = LEXICON_WORDS) -> list[str]:
     """The most frequent words of the whole table; at most `limit` reach the driver."""
-    counts = docs.select("text").mapInArrow(_counter(word_pattern()), "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
+    counts = docs.select("text").mapInArrow(trimmed(_counter(word_pattern())), "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
     top = counts.where((F.col("n") > 1) & (F.length("word") <= 64)).orderBy(F.col("n").desc(), "word").limit(limit)
     return [r.word for r in top.select("word").toLocalIterator()]
 
@@ -298,7 +302,7 @@ class _Encoder:
 
     def prepare(self, wanted: set[str]) -> None:
         """Afterwards every wanted piece is known."""
-        if len(self.ids) > 300_000:
+        if len(self.ids) > KNOWN_PIECES:
             self.ids.clear()
             self.tokens.clear()
         find, name, number, merge = self.find, self.vocabulary.names, self.vocabulary.written, self.vocabulary.tokens
@@ -351,6 +355,7 @@ def _encoder(vocabulary_json, lexicon_bytes, pattern: str, keep_ids: bool):
 
     def run(batches):
         vocabulary = Vocabulary(json.loads(vocabulary_json.value))
+        give_back()  # what parsing left
         data = lexicon_bytes.value
         encoder = _Encoder(vocabulary, _mapped(data, digest(data).hexdigest()[:16]) if data else None, pattern)
         cut, special = vocabulary.split_special.split, {t: (str(i), t) for t, i in vocabulary.special.items()}
@@ -392,7 +397,7 @@ def encode(docs: DataFrame, tokenizer_path: str, keep_ids: bool = True, lexicon_
         shared = sc.broadcast(f.read())  # a vocabulary file, and a lexicon of at most lexicon_words words
     run = _encoder(shared, sc.broadcast(lexicon), word_pattern(), keep_ids)
     schema = f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * keep_ids
-    return docs.select("doc_id", "text").mapInArrow(run, schema)
+    return docs.select("doc_id", "text").mapInArrow(trimmed(run), schema)
 
 
 def decode(ids: list[int], vocabulary: Vocabulary) -> str:

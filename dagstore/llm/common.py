@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+import ctypes
+from collections.abc import Callable
+
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -30,3 +34,21 @@ def crc_mod(doc_id: Column, n: int) -> Column:
 def positions(n: Column, width: int = 1) -> Column:
     """[0 .. n - width], empty if n is less than width."""
     return F.when(n >= width, F.sequence(F.lit(0), n - F.lit(width))).otherwise(F.array().cast("array<int>"))
+
+
+def give_back() -> None:
+    """Freed memory goes back to the system."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # glibc has it
+    if trim:
+        trim(0)
+
+
+def trimmed(run: Callable) -> Callable:
+    """A function over Arrow batches that gives freed memory back at its end: Spark keeps its workers, and an idle one counts like a busy one."""
+
+    def whole(*args):
+        yield from run(*args)
+        give_back()
+
+    return whole

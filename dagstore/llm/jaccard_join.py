@@ -43,7 +43,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..scratch import Scratch
-from .common import small
+from .common import small, trimmed
 from .components import connected_components
 
 GROUPS = 4
@@ -57,6 +57,9 @@ FREQUENT, FREQUENT_LEAST = 4, 256
 #: Members of a pivot that are verified in one slice.
 SLICE = 2000
 
+#: Words whose hashes a worker remembers.
+KNOWN_WORDS = 100_000
+
 _K = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -82,7 +85,7 @@ class Shingler:
 
     def __call__(self, texts: list[bytes | None]) -> list[np.ndarray]:
         """Sets of many texts; their words are hashed and combined in one array."""
-        if len(self.known) > 300_000:
+        if len(self.known) > KNOWN_WORDS:
             self.known.clear()
         hashed, find = [], self.known.__getitem__
         for t in texts:
@@ -111,15 +114,15 @@ class Shingler:
         return out
 
 
-def in_pieces(texts: list[bytes | None], most: int = 4_000_000) -> Iterator[tuple[int, list[bytes | None]]]:
-    """Consecutive texts of about `most` bytes together, with the place of the first."""
+def in_pieces(texts: pa.Array, most: int = 4_000_000) -> Iterator[tuple[int, list[bytes | None]]]:
+    """Consecutive texts of about `most` bytes together, with the place of the first; only a piece at a time is copied out of the batch."""
+    texts = texts.cast(pa.binary())
+    sizes = np.cumsum(np.asarray(pc.fill_null(pc.binary_length(texts), 0), np.int64))
     lo = 0
     while lo < len(texts):
-        hi, size = lo, 0
-        while hi < len(texts) and (hi == lo or size < most):
-            size += len(texts[hi] or b"")
-            hi += 1
-        yield lo, texts[lo:hi]
+        before = sizes[lo - 1] if lo else 0
+        hi = max(lo + 1, int(np.searchsorted(sizes, before + most)))
+        yield lo, texts.slice(lo, hi - lo).to_pylist()
         lo = hi
 
 
@@ -147,7 +150,7 @@ def _classes(clash: frozenset[int], bits: int):
 
     def run(batches):
         for batch in batches:
-            pairs = [class_key(t, clash, bits) for t in batch.column("text").cast(pa.binary()).to_pylist()]
+            pairs = [class_key(t, clash, bits) for _, texts in in_pieces(batch.column("text")) for t in texts]
             keys, checks = pa.array([k for k, _ in pairs], pa.int64()), pa.array([c for _, c in pairs], pa.int64())
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("row"), keys, checks], ["doc_id", "row", "key", "check"])
 
@@ -168,7 +171,7 @@ def _profile(width: int, cells: int, clash: frozenset[int], bits: int):
         make, sketch, shift = Shingler(width), np.zeros(cells, np.uint32), np.uint64(64 - cells.bit_length() + 1)
         for batch in batches:
             keys, ns, maps = [], [], []
-            for _, texts in in_pieces(batch.column("text").cast(pa.binary()).to_pylist()):
+            for _, texts in in_pieces(batch.column("text")):
                 sets = make(texts)
                 for t, s in zip(texts, sets):
                     if len(s):
@@ -265,7 +268,7 @@ def _signatures(width: int, percent: int, cells: int, often_bits, clash: frozens
 
         sigs, packed, keys, size = [], [], [], 0
         for batch in batches:
-            for _, texts in in_pieces(batch.column("text").cast(pa.binary()).to_pylist()):
+            for _, texts in in_pieces(batch.column("text")):
                 for t, s in zip(texts, make(texts)):
                     if not len(s):
                         continue
@@ -322,7 +325,7 @@ def _keyed(clash: frozenset[int], bits: int):
 
     def run(batches):
         for batch in batches:
-            keys = [class_key(t, clash, bits)[0] for t in batch.column("text").cast(pa.binary()).to_pylist()]
+            keys = [class_key(t, clash, bits)[0] for _, texts in in_pieces(batch.column("text")) for t in texts]
             yield pa.RecordBatch.from_arrays([pa.array(keys, pa.int64()), batch.column("text").cast(pa.string())], ["key", "text"])
 
     return run
@@ -334,9 +337,8 @@ def _tokens(width: int, clash: frozenset[int], bits: int):
     def run(batches):
         make = Shingler(width)
         for batch in batches:
-            asked, lo = batch.column("key").to_pylist(), 0
-            texts = batch.column("text").cast(pa.binary()).to_pylist()
-            for lo, piece in in_pieces(texts):
+            asked = batch.column("key").to_pylist()
+            for lo, piece in in_pieces(batch.column("text")):
                 known: dict[bytes, tuple[int | None, bytes]] = {}
                 new = list(dict.fromkeys(t for t in piece if t))
                 for t, s in zip(new, make(new)):
@@ -354,11 +356,11 @@ def _verify(percent: int):
     def run(batches):
         at, pivot = None, None
         for batch in batches:
-            a, b = [], []
-            for where, head, key, raw in zip(*(batch.column(c).to_pylist() for c in ("at", "head", "key", "tokens"))):
-                tokens = np.frombuffer(raw, np.uint64)
+            a, b, column = [], [], batch.column("tokens")
+            for k, (where, head, key) in enumerate(zip(*(batch.column(c).to_pylist() for c in ("at", "head", "key")))):
+                tokens = np.frombuffer(column[k].as_buffer(), np.uint64)  # a view of the batch
                 if head:
-                    at, pivot = where, tokens
+                    at, pivot = where, tokens.copy()
                 elif at == where:
                     both = len(np.intersect1d(pivot, tokens, assume_unique=True))
                     if 100 * both >= percent * (len(pivot) + len(tokens) - both):
@@ -380,7 +382,7 @@ def link(docs: DataFrame, width: int = 4, percent: int = 85, row: str | None = N
     d = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", (F.col(row) if row else F.lit(None)).cast("long").alias("row"))
     clash: frozenset[int] = frozenset()
     while True:
-        profile = scratch.save(d.mapInArrow(_classes(clash, bits), "doc_id long, row long, key long, check long"), "classes_of")
+        profile = scratch.save(d.mapInArrow(trimmed(_classes(clash, bits)), "doc_id long, row long, key long, check long"), "classes_of")
         classes = profile.where("key is not null").groupBy("key").agg(F.min("doc_id").alias("rep"), F.min("check").alias("c0"), F.max("check").alias("c1"), F.count(F.lit(1)).alias("copies"))
         classes = scratch.save(classes, "classes")
         # With 64 bits some three keys clash among 10^10 classes, so the driver gets a handful.
@@ -397,12 +399,12 @@ def link(docs: DataFrame, width: int = 4, percent: int = 85, row: str | None = N
     texts = d.select("doc_id", "text").join(small(copies), "doc_id", "left_anti")
 
     cells = min(max(1 << max(1, 16 * n_classes).bit_length(), CELLS[0]), CELLS[1])
-    seen = scratch.save(texts.mapInArrow(_profile(width, cells, clash, bits), "key long, n long, bitmap binary, chunk int, cells binary"), "profile")
+    seen = scratch.save(texts.mapInArrow(trimmed(_profile(width, cells, clash, bits)), "key long, n long, bitmap binary, chunk int, cells binary"), "profile")
     sized = scratch.save(seen.where("chunk is null").groupBy("key").agg(F.first("n").alias("n"), F.first("bitmap").alias("bitmap")), "sized")
     often = spark.sparkContext.broadcast(frequency_bits(seen.where("chunk is not null"), cells))  # at most CELLS[1] / 8 bytes
     scratch.drop(seen)
 
-    every = scratch.save(texts.mapInArrow(_signatures(width, percent, cells, often, clash, bits), "sig long, key long, np long"), "signatures")
+    every = scratch.save(texts.mapInArrow(trimmed(_signatures(width, percent, cells, often, clash, bits)), "sig long, key long, np long"), "signatures")
     shared = every.groupBy("sig").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select(F.col("sig").alias("_s"))
     sigs = every.join(shared, F.col("sig") == F.col("_s"), "left_semi")
     part = lambda low, mask: F.shiftright("np", low).bitwiseAND(F.lit(mask)).cast("int")
@@ -418,7 +420,7 @@ def link(docs: DataFrame, width: int = 4, percent: int = 85, row: str | None = N
         """The pairs whose bitmaps leave a link possible."""
         side = lambda key, n, b: sized.select(F.col("key").alias(key), F.col("n").alias(n), F.col("bitmap").alias(b))
         p = pairs.join(side("b", "nb", "bb"), "b").join(side("a", "na", "ba"), "a")
-        return scratch.save(p.select("a", "b", "na", "nb", "ba", "bb").mapInArrow(_may_link(percent), "a long, b long"), name)
+        return scratch.save(p.select("a", "b", "na", "nb", "ba", "bb").mapInArrow(trimmed(_may_link(percent)), "a long, b long"), name)
 
     def verified(pairs: DataFrame, name: str) -> DataFrame:
         """Pairs of classes (a, b) that link; the one in fewer pairs goes to the other, in slices, each with the other's tokens."""
@@ -433,13 +435,13 @@ def link(docs: DataFrame, width: int = 4, percent: int = 85, row: str | None = N
         heads = slices.select(F.col("a").alias("at"), F.explode(F.sequence(F.lit(0), F.col("slices") - 1)).alias("slice"), F.lit(True).alias("head"), F.col("a").alias("key"))
         asked = scratch.save(members.unionByName(heads).join(rep_of, "key"), "asked")
         # A class is read by its smallest doc_id; those without any doc_id are found among the texts without one, by key.
-        sent = texts.join(small(asked.where("_r is not null")), F.col("doc_id") == F.col("_r")).select("at", "slice", "head", "key", "text").mapInArrow(_tokens(width, clash, bits), asked_schema)
+        sent = texts.join(small(asked.where("_r is not null")), F.col("doc_id") == F.col("_r")).select("at", "slice", "head", "key", "text").mapInArrow(trimmed(_tokens(width, clash, bits)), asked_schema)
         lost = asked.where("_r is null")
         if lost.head(1):
-            nameless = texts.where("doc_id is null").mapInArrow(_keyed(clash, bits), "key long, text string").dropDuplicates(["key"])
-            sent = sent.unionByName(nameless.join(lost, "key").select("at", "slice", "head", "key", "text").mapInArrow(_tokens(width, clash, bits), asked_schema))
+            nameless = texts.where("doc_id is null").mapInArrow(trimmed(_keyed(clash, bits)), "key long, text string").dropDuplicates(["key"])
+            sent = sent.unionByName(nameless.join(lost, "key").select("at", "slice", "head", "key", "text").mapInArrow(trimmed(_tokens(width, clash, bits)), asked_schema))
         met = sent.repartition("at", "slice").sortWithinPartitions("at", "slice", F.col("head").desc())
-        found = met.mapInArrow(_verify(percent), "a long, b long").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+        found = met.mapInArrow(trimmed(_verify(percent)), "a long, b long").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
         return scratch.save(found.distinct(), name)
 
     overlap = F.floor((percent * (F.col("n") + F.col("pn")) + 99 + percent) / (100 + percent))

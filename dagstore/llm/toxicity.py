@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import crc_mod
+from .common import crc_mod, give_back, trimmed
 
 BINS = 1 << 15
 DIM = 12
@@ -98,6 +98,40 @@ def pooled(parts: list[np.ndarray], ids: np.ndarray, starts: np.ndarray) -> tupl
     return np.concatenate(values, 1), places
 
 
+class Corpus:
+    """Texts as arrays of word numbers, with the features of every word: some bytes a word of text instead of an object each."""
+
+    def __init__(self, texts: list[bytes]):
+        seen: dict[bytes, int] = {}
+        self.docs = [np.fromiter((seen.setdefault(w, len(seen)) for w in tokens(t)), np.int32) for t in texts]
+        self.sizes = np.zeros(len(seen), np.int64)
+        parts, some = [], []
+        for k, w in enumerate(seen):
+            own = word_bins(w)
+            self.sizes[k] = len(own)
+            some += own
+            if len(some) > 100_000:
+                parts.append(np.array(some, np.int32))
+                some = []
+        self.bins = np.concatenate([*parts, np.array(some, np.int32)])
+        self.starts = np.cumsum(self.sizes) - self.sizes
+
+    def number(self, rows: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Words of some texts in the order of first use, the texts in these words' numbers, and where each text starts."""
+        whole = np.concatenate([self.docs[k] for k in rows])
+        words, first, place = np.unique(whole, return_index=True, return_inverse=True)
+        order = np.argsort(first)
+        rank = np.empty(len(order), np.int64)
+        rank[order] = np.arange(len(order))
+        return words[order], rank[place], np.cumsum([0, *(len(self.docs[k]) for k in rows)])
+
+    def flat(self, words: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """All features of these words in one array, and how many each word has."""
+        sizes = self.sizes[words]
+        at = np.repeat(self.starts[words] - (np.cumsum(sizes) - sizes), sizes) + np.arange(sizes.sum())
+        return self.bins[at].astype(np.int64), sizes
+
+
 def _flat(bins: list[list[int]]) -> tuple[np.ndarray, np.ndarray]:
     """All features of many words in one array, and how many each word has."""
     sizes = np.fromiter(map(len, bins), np.int64, len(bins))
@@ -141,14 +175,13 @@ def train(texts: list[bytes], labels: list[int], seed: int = 7, epochs: int = 6,
     """Adam on the logistic loss; a fifth of the rows is kept for thresholds."""
     net, r = Net.fresh(seed), np.random.default_rng(seed)
     y = np.array(labels, np.float32)
-    docs = [tokens(t) for t in texts]
-    keep = [k for k, d in enumerate(docs) if d]
+    corpus = Corpus(texts)
+    keep = [k for k, d in enumerate(corpus.docs) if len(d)]
     held = [k for n, k in enumerate(keep) if n % 5 == 4]
     fit = np.array([k for n, k in enumerate(keep) if n % 5 != 4], np.int64)
     if not len(fit) or len(set(y[fit])) < 2:
         net.shift, net.out = -30.0, np.zeros_like(net.out)
         return net
-    bins: dict[bytes, list[int]] = {w: word_bins(w) for d in docs for w in d}
     params = [net.emb, *net.conv, net.bias, net.out]
     m, v, step = [np.zeros_like(p) for p in params], [np.zeros_like(p) for p in params], 0
     weight = np.where(y > 0, 0.5 / max(y[fit].mean(), 1e-6), 0.5 / max(1 - y[fit].mean(), 1e-6)).astype(np.float32)
@@ -156,8 +189,8 @@ def train(texts: list[bytes], labels: list[int], seed: int = 7, epochs: int = 6,
         r.shuffle(fit)
         for lo in range(0, len(fit), batch):
             rows = fit[lo : lo + batch]
-            vocab, ids, starts = _number([docs[k] for k in rows])
-            flat, sizes = _flat([bins[w] for w in vocab])
+            vocab, ids, starts = corpus.number(rows)
+            flat, sizes = corpus.flat(vocab)
             kept = (r.random(len(flat)) < 0.85).astype(np.float32)  # so that no word leans on one feature
             x = _sum_bins(net.emb, flat, sizes, kept)
             best, places = pooled(net.responses(x), ids, starts)
@@ -188,13 +221,18 @@ def train(texts: list[bytes], labels: list[int], seed: int = 7, epochs: int = 6,
                 m[k] += 0.1 * (d - m[k])
                 v[k] += 0.01 * (d * d - v[k])
                 params[k] -= rate * (m[k] / (1 - 0.9**step)) / (np.sqrt(v[k] / (1 - 0.99**step)) + 1e-6)
-    net.cut = _calibrate(net, [docs[k] for k in (held or fit)], y[held or fit], bins)
+    net.cut = _calibrate(net, [texts[k] for k in (held or fit)], y[held or fit])
     return net
 
 
-def _calibrate(net: Net, docs: list[list[bytes]], y: np.ndarray, bins: dict) -> dict[str, float]:
+def _calibrate(net: Net, texts: list[bytes], y: np.ndarray) -> dict[str, float]:
     """By language, the logit cut that errs least on rows kept from training, shrunk to the cut for all languages."""
-    z, langs = logits(net, docs, bins), np.array([guess_language(d) for d in docs])
+    z, langs = [], []
+    for lo in range(0, len(texts), 100):
+        docs = [tokens(t) for t in texts[lo : lo + 100]]
+        z.append(logits(net, docs, {}))
+        langs += map(guess_language, docs)
+    z, langs = np.concatenate(z), np.array(langs)
 
     def cut(pick: np.ndarray, prior: float) -> float:
         zs, ys = z[pick], y[pick]
@@ -241,8 +279,11 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS, seed: in
     known = known.groupBy(F.col("doc_id").alias("_id")).agg(F.max(F.col("toxic").cast("int")).alias("_y")).withColumn("_h", F.xxhash64(F.lit(seed), "_id"))
     pick = known.where("_y = 0").orderBy("_h", "_id").limit(per_class).unionByName(known.where("_y = 1").orderBy("_h", "_id").limit(per_class))
     rows = docs.select("doc_id", "text").join(F.broadcast(pick), F.col("doc_id") == F.col("_id")).select("_h", "_id", "text", "_y")
-    rows = sorted({(r._h, r._id, r.text or "", r._y) for r in rows.toLocalIterator()})
-    return train([r[2].encode() for r in rows], [r[3] for r in rows], seed)
+    rows = sorted({(r._h, r._id, (r.text or "").encode(), r._y) for r in rows.toLocalIterator()})
+    net = train([r[2] for r in rows], [r[3] for r in rows], seed)
+    del rows
+    give_back()
+    return net
 
 
 def score(docs: DataFrame, net: Net, keep: list[str] | None = None) -> DataFrame:
@@ -250,7 +291,7 @@ def score(docs: DataFrame, net: Net, keep: list[str] | None = None) -> DataFrame
     keep = ["doc_id"] if keep is None else keep
     model = docs.sparkSession.sparkContext.broadcast(net)  # its size is fixed by BINS and DIM
     schema = T.StructType([*(docs.schema[c] for c in keep), T.StructField("score", T.DoubleType())])
-    return docs.select(*keep, "text").mapInArrow(_score(model), schema)
+    return docs.select(*keep, "text").mapInArrow(trimmed(_score(model)), schema)
 
 
 def reject(docs: DataFrame, net: Net, cut: float = 0.5) -> DataFrame:
@@ -265,4 +306,4 @@ def reject(docs: DataFrame, net: Net, cut: float = 0.5) -> DataFrame:
             kept = batch.filter(pa.array(scored.column("score").to_numpy() < cut))
             yield kept.select(names)
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(trimmed(run), docs.schema)
