@@ -2,8 +2,9 @@
 
 The words of the corpus are counted; the most frequent ones are compiled, with their id
 sequences as outputs, into a minimal acyclic automaton that shares suffixes as well as
-prefixes. It is one file that executors map into memory. A word in it costs one walk; any
-other word is merged exactly, pair by pair, and both give the ids that the tokenizer gives.
+prefixes. It is broadcast, and executors read it where it lies in memory; they write no files.
+A word in it costs one walk; any other word is merged exactly, pair by pair, and both give the
+ids that the tokenizer gives.
 
 Defined results: null and empty texts have no ids and decode to the empty text; texts of any
 length are encoded whole; repeated rows give repeated results; an empty table gives an empty
@@ -16,10 +17,8 @@ import hashlib
 import heapq
 import json
 import mmap
-import os
 import re
 import sys
-import tempfile
 import unicodedata
 from collections import Counter
 from collections.abc import Iterator
@@ -209,9 +208,13 @@ class Lexicon:
 
     @classmethod
     def map(cls, path: str) -> Lexicon:
-        """The automaton over a read-only memory map, shared by the processes of a machine."""
+        """The automaton over a read-only memory map of a file."""
         with open(path, "rb") as f:
-            data = mmap.mmap(f.fileno(), 0, access=mmap.ACCESS_READ)
+            return cls.view(mmap.mmap(f.fileno(), 0, access=mmap.ACCESS_READ))
+
+    @classmethod
+    def view(cls, data: bytes | mmap.mmap) -> Lexicon:
+        """The automaton over what dump() gave, without copying it."""
         n = int.from_bytes(data[:8], "little")
         at, fields = 8 + n, {}
         for name, kind, size in json.loads(data[8 : 8 + n]):
@@ -324,21 +327,6 @@ class _Encoder:
                 self.ids[p], self.tokens[p] = " ".join([ids_of[w] for w in ws]), " ".join([tokens_of[w] for w in ws])
 
 
-_open: dict[str, Vocabulary | Lexicon] = {}
-
-
-def _mapped(data: bytes, name: str) -> Lexicon:
-    """The lexicon of this process, over a file that the processes of a machine share."""
-    if name not in _open:
-        path = os.path.join(tempfile.gettempdir(), f"lexicon-{name}.bin")
-        if not os.path.exists(path):
-            with tempfile.NamedTemporaryFile(dir=tempfile.gettempdir(), delete=False) as f:
-                f.write(data)
-            os.replace(f.name, path)
-        _open[name] = Lexicon.map(path)
-    return _open[name]
-
-
 #: Rows that are held as Python strings at once.
 ROWS = 256
 
@@ -357,7 +345,7 @@ def _encoder(vocabulary_json, lexicon_bytes, pattern: str, keep_ids: bool):
         vocabulary = Vocabulary(json.loads(vocabulary_json.value))
         give_back()  # what parsing left
         data = lexicon_bytes.value
-        encoder = _Encoder(vocabulary, _mapped(data, digest(data).hexdigest()[:16]) if data else None, pattern)
+        encoder = _Encoder(vocabulary, Lexicon.view(data) if data else None, pattern)
         cut, special = vocabulary.split_special.split, {t: (str(i), t) for t, i in vocabulary.special.items()}
         for batch in _slices(batches):
             n, ids_out, ids_sha, text_sha = [], [], [], []

@@ -4,9 +4,11 @@ import hashlib
 import itertools
 import math
 import re
+import tempfile
 import time
 import zlib
 from collections import Counter, defaultdict
+from types import SimpleNamespace
 
 import pyarrow as pa
 import pytest
@@ -161,6 +163,34 @@ def test_lexicon_is_minimal_and_exact(tmp_path):
         assert (lex.ids[lex.offsets[p] : lex.offsets[p + 1]].tolist() == words[w]) if w in words else p == -1
 
 
+def encoded(lexicon, texts):
+    """Ids by what a worker runs, over a dumped lexicon."""
+    with open(queries.tokenizer_path(), "rb") as f:
+        run = bpe._encoder(SimpleNamespace(value=f.read()), SimpleNamespace(value=lexicon), bpe.word_pattern(), True)
+    batch = pa.RecordBatch.from_arrays([pa.array(range(len(texts))), pa.array(texts)], ["doc_id", "text"])
+    return [i for out in run([batch]) for i in out.column("ids").to_pylist()]
+
+
+def test_encoder_keeps_no_files_on_its_machine(tmp_path, monkeypatch):
+    from tokenizers import Tokenizer
+
+    lib, v = Tokenizer.from_file(queries.tokenizer_path()), bpe.Vocabulary.load(queries.tokenizer_path())
+    monkeypatch.setattr(tempfile, "tempdir", str(tmp_path))
+    texts = ["strawberry pancakes strawberry", "unheardofword", None]
+    want = [lib.encode(t or "", add_special_tokens=False).ids for t in texts]
+    for words in (["strawberry", "pancakes"], ["strawberry", "unheardofword"]):  # a process sees one lexicon after the other
+        assert encoded(bpe.Lexicon.compile({w: v.merge(w) for w in words}).dump(), texts) == want
+    assert not list(tmp_path.iterdir())
+
+
+def test_encoder_takes_no_lexicon_that_others_left(tmp_path, monkeypatch):
+    v = bpe.Vocabulary.load(queries.tokenizer_path())
+    monkeypatch.setattr(tempfile, "tempdir", str(tmp_path))
+    lexicon = bpe.Lexicon.compile({w: v.merge(w) for w in ("waffle", "maple")}).dump()
+    (tmp_path / f"lexicon-{hashlib.sha256(lexicon).hexdigest()[:16]}.bin").write_bytes(bpe.Lexicon.compile({"waffle": [0], "maple": [0]}).dump())
+    assert encoded(lexicon, ["waffle maple"]) == [[*v.merge("waffle"), *v.merge("maple")]]
+
+
 def test_long_words_merge_alike():
     v = bpe.Vocabulary.load(queries.tokenizer_path())
     from tokenizers import Tokenizer
