@@ -239,8 +239,11 @@ def op_subquery(spark, sf):
 
 @query("op_recursive", "WITH RECURSIVE d AS (SELECT doc_id, doc_id AS x, 0 AS k FROM documents UNION ALL SELECT doc_id, x // 2, k + 1 FROM d WHERE x > 0) SELECT doc_id, CAST(max(k) AS INTEGER) AS steps FROM d GROUP BY doc_id")
 def op_recursive(spark, sf):
-    table(spark, sf, "documents").createOrReplaceTempView("dag_documents")
-    return spark.sql("WITH RECURSIVE d(doc_id, at, k) AS (SELECT doc_id, doc_id, 0 FROM dag_documents UNION ALL SELECT doc_id, at div 2, k + 1 FROM d WHERE at > 0) SELECT doc_id, max(k) AS steps FROM d GROUP BY doc_id")
+    """Steps of halving until nothing is left. The recursion gives the least number that takes k steps: 63 rows for whatever table, since Spark ends a recursion at a million rows."""
+    least = spark.sql("WITH RECURSIVE p(k, least) AS (SELECT 1, 1L UNION ALL SELECT k + 1, least * 2 FROM p WHERE k < 63) SELECT k, least FROM p")
+    d = table(spark, sf, "documents").select("doc_id")
+    d = d.join(F.broadcast(least), F.expr("doc_id >= least AND doc_id div 2 < least"), "left")
+    return d.groupBy("doc_id").agg(F.coalesce(F.max("k"), F.lit(0)).alias("steps"))
 
 
 @query("op_hash_sample", w1("SELECT kind, count(*) AS n, CAST(sum(n_bytes) * 16 AS BIGINT) AS estimate FROM (SELECT DISTINCT kind, hash, n_bytes FROM held) WHERE substr(hash, 3, 1) = '5' GROUP BY kind"))
