@@ -50,7 +50,8 @@ def unpack(serialized: Column, width: int = 17) -> Column:
     names = F.create_map(*(F.lit(x) for k, v in KINDS.items() for x in (v, k)))
     kind = F.element_at(names, F.conv(F.hex(F.substring(s, 1, 1)), 16, 10).cast("int"))
     at = F.when(n > 0, F.sequence(F.lit(0), n - 1)).otherwise(F.array().cast("array<int>"))
-    kids = F.transform(at, lambda i: F.substring(s, F.lit(6) + i * width, F.lit(width)))
+    # The bytes are bound once, as an element: naming the column inside would copy the whole node for each child.
+    kids = F.transform(F.array(s), lambda b: F.transform(at, lambda i: F.substring(b, F.lit(6) + i * width, F.lit(width))))[0]
     return F.struct(kind.alias("kind"), kids.alias("children"), F.substring(s, F.lit(6) + n * width, F.octet_length(s)).alias("data"))
 
 

@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.serde import node_hash, serialize, unpack
+from ..functions.serde import digest, node_hash, serialize, unpack
 from ..scratch import Scratch
 from .loops import MOST_ROUNDS, walk
 
@@ -48,8 +48,8 @@ def is_acyclic(edge: DataFrame, scratch: Scratch) -> bool:
 
 def assemble(serialized: DataFrame, width: int = 17) -> DataFrame:
     """Edges (parent, ordinal, child) from a bag of serialized nodes in any order: identity is recomputed, nothing else is told."""
-    s = serialized.select(unpack(F.col("bytes"), width).alias("n"))
-    s = s.select(node_hash(F.col("n.kind"), F.col("n.children"), F.col("n.data")).alias("parent"), F.col("n.children").alias("children"))
+    n = unpack(F.col("bytes"), width)
+    s = serialized.select(F.when(n["kind"].isNotNull(), digest(F.col("bytes"))).alias("parent"), n["children"].alias("children"))
     known = s.select(F.col("parent").alias("child")).distinct()
     e = s.dropDuplicates(["parent"]).select("parent", F.posexplode("children").alias("ordinal", "child"))
     return e.join(known, "child", "left_semi").select("parent", "ordinal", "child")
