@@ -21,7 +21,7 @@ import re
 import sys
 import unicodedata
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -32,8 +32,8 @@ from .common import give_back, trimmed
 
 #: Words that the lexicon holds at most; others are merged, with the same result.
 LEXICON_WORDS = 80_000
-#: Pieces of text whose ids a worker remembers.
-KNOWN_PIECES = 300_000
+#: Words whose ids a worker remembers.
+KNOWN_WORDS = 300_000
 
 # Unicode White_Space.
 SPACES = "\x09-\x0d\x20\x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
@@ -140,6 +140,70 @@ class Vocabulary:
         return [p for p in parts if p is not None]
 
 
+class Merger:
+    """Exact merging of many words at once: each round merges one pair, the one of lowest rank and leftmost, in every word that has one."""
+
+    #: Longer words are merged one by one.
+    LONGEST = 47
+    NEVER = 1 << 30
+
+    def __init__(self, vocabulary: Vocabulary):
+        self.vocabulary = vocabulary
+        symbols, end, ranks = vocabulary.symbols, vocabulary.end, vocabulary.ranks
+        self.names = list(dict.fromkeys([*symbols, *(s + end for s in symbols), *(t for a, b in ranks for t in (a, b, a + b))]))
+        number = {t: i for i, t in enumerate(self.names)}
+        self.inner, self.last = np.array([number[s] for s in symbols], np.int32), np.array([number[s + end] for s in symbols], np.int32)
+        keys = np.array([number[a] * len(number) + number[b] for a, b in ranks], np.int64)
+        order = np.argsort(keys)
+        self.keys, self.ranks = keys[order], np.array(list(ranks.values()), np.int32)[order]
+        self.made = np.zeros(max(ranks.values(), default=0) + 1, np.int32)  # by rank
+        self.made[list(ranks.values())] = [number[a + b] for a, b in ranks]
+
+    def _rank(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        out = np.full(a.shape, self.NEVER, np.int32)
+        there = (a >= 0) & (b >= 0)
+        key = a[there].astype(np.int64) * len(self.names) + b[there]
+        at = np.searchsorted(self.keys, key)
+        at[at == len(self.keys)] = 0
+        out[there] = np.where(self.keys[at] == key, self.ranks[at], self.NEVER) if len(self.keys) else self.NEVER
+        return out
+
+    def tokens(self, words: list[str]) -> list[list[str]]:
+        coded = [w.encode("utf-8", "surrogatepass") for w in words]
+        sizes = np.fromiter(map(len, coded), np.int64, len(coded))
+        out: list[list[str]] = [self.vocabulary.tokens(w) if len(c) > self.LONGEST else [] for w, c in zip(words, coded)]
+        for least, most in ((1, 8), (9, 16), (17, self.LONGEST)):
+            which = np.flatnonzero((sizes >= least) & (sizes <= most))
+            if len(which):
+                self._merge(which, [coded[k] for k in which.tolist()], sizes[which], most, out)
+        return out
+
+    def _merge(self, which: np.ndarray, coded: list[bytes], sizes: np.ndarray, width: int, out: list[list[str]]) -> None:
+        column = np.arange(width + 1)
+        text = np.frombuffer(b"".join(c.ljust(width + 1, b"\0") for c in coded), np.uint8).reshape(len(coded), width + 1)
+        parts = np.where(column < sizes[:, None], self.inner[text], -1)
+        parts[np.arange(len(coded)), sizes - 1] = self.last[text[np.arange(len(coded)), sizes - 1]]
+        near = self._rank(parts, np.pad(parts[:, 1:], ((0, 0), (0, 1)), constant_values=-1))  # the last column has no pair
+        names = self.names
+        while len(which):
+            at = near.argmin(1)
+            best = near[np.arange(len(which)), at]
+            done = best == self.NEVER
+            for k, row in zip(which[done].tolist(), parts[done].tolist()):
+                out[k] = [names[i] for i in row if i >= 0]
+            live = ~done
+            which, at, best, parts, near = which[live], at[live], best[live], parts[live], near[live]
+            row, spot = np.arange(len(which)), at[:, None]
+            parts[row, at] = self.made[best]
+            # The columns after the pair move up by one; the last one is always empty.
+            parts = np.take_along_axis(parts, np.minimum(column + (column > spot), width), 1)
+            near = np.take_along_axis(near, np.minimum(column + (column >= spot), width), 1)
+            here, after = parts[row, at], parts[row, np.minimum(at + 1, width)]
+            near[row, at] = self._rank(here, after)
+            inner = np.flatnonzero(at > 0)
+            near[inner, at[inner] - 1] = self._rank(parts[inner, at[inner] - 1], here[inner])
+
+
 class Lexicon:
     """A minimal acyclic automaton over UTF-8 bytes; the outputs on a word's arcs add up to its place in the id table."""
 
@@ -254,32 +318,25 @@ def _texts(batch: pa.RecordBatch, name: str) -> list[str]:
     return ["" if t is None else t for t in batch.column(name).to_pylist()]
 
 
-def pieces(text: str) -> list[str]:
-    """A text cut at white space, which no word crosses."""
-    if _CONTROL.search(text):  # split() also cuts at these, which are no white space here
-        return [x for x in _SPACE.split(text) if x]
-    return text.split()
-
-
-_CONTROL = re.compile("[\x1c-\x1f]")
-_SPACE = re.compile(f"[{SPACES}]+")
+def finder(pattern: str) -> Callable[[str], list[str]]:
+    """All words of a normal text. Ranges beyond the 16-bit plane are searched one by one for each character that ends a word, so they are left out for texts that hold no such character."""
+    whole, beyond = re.compile(pattern).findall, re.compile("[\U00010000-\U0010ffff]").search
+    plane = re.compile(re.sub(r"\\U(?!0000)[0-9a-f]{8}-\\U[0-9a-f]{8}", "", pattern)).findall
+    return lambda text: plane(text) if text.isascii() or not beyond(text) else whole(text)
 
 
 def _counter(pattern: str):
     def run(batches):
-        find, total = re.compile(pattern).findall, Counter()
+        find, total = finder(pattern), Counter()
 
         def rows():
-            words = Counter()
-            for piece, n in total.items():
-                for w in find(normal(piece)):
-                    words[w] += n
+            out = pa.RecordBatch.from_arrays([pa.array(list(total), pa.string()), pa.array(list(total.values()), pa.int64())], ["word", "n"])
             total.clear()
-            return pa.RecordBatch.from_arrays([pa.array(list(words), pa.string()), pa.array(list(words.values()), pa.int64())], ["word", "n"])
+            return out
 
         for batch in _slices(batches):
             for text in _texts(batch, "text"):
-                total.update(pieces(text))
+                total.update(find(normal(text)))
                 if len(total) > 200_000:
                     yield rows()
         if total:
@@ -296,35 +353,35 @@ def frequent_words(docs: DataFrame, limit: int = LEXICON_WORDS) -> list[str]:
 
 
 class _Encoder:
-    """Pieces of text to (ids, tokens) as joined text. Filled from the lexicon and by merging; emptied when it grows."""
+    """Words to (ids, tokens) as joined text. Filled from the lexicon and by merging; emptied when it grows."""
 
-    def __init__(self, vocabulary: Vocabulary, lexicon: Lexicon | None, pattern: str):
-        self.vocabulary, self.lexicon, self.find = vocabulary, lexicon, re.compile(pattern).findall
+    def __init__(self, vocabulary: Vocabulary, lexicon: Lexicon | None):
+        self.vocabulary, self.lexicon, self.merger = vocabulary, lexicon, Merger(vocabulary)
         self.ids: dict[str, str] = {}
         self.tokens: dict[str, str] = {}
 
     def prepare(self, wanted: set[str]) -> None:
-        """Afterwards every wanted piece is known."""
-        if len(self.ids) > KNOWN_PIECES:
+        """Afterwards every wanted word is known."""
+        if len(self.ids) > KNOWN_WORDS:
             self.ids.clear()
             self.tokens.clear()
-        find, name, number, merge = self.find, self.vocabulary.names, self.vocabulary.written, self.vocabulary.tokens
-        new = {p: find(normal(p)) for p in wanted if p not in self.ids}
-        words = list({w for ws in new.values() for w in ws})
-        place = self.lexicon.look_up([w.encode("utf-8", "surrogatepass") for w in words]).tolist() if self.lexicon else [-1] * len(words)
-        ids_of, tokens_of = {}, {}
-        ids_at, begins = (self.lexicon.ids, self.lexicon.offsets) if self.lexicon else (None, None)
-        for w, p in zip(words, place):
-            parts = [name[i] for i in ids_at[begins[p] : begins[p + 1]].tolist()] if p >= 0 else merge(w)
-            if len(parts) == 1:
-                ids_of[w], tokens_of[w] = number[parts[0]], parts[0]
-            else:
-                ids_of[w], tokens_of[w] = " ".join([number[t] for t in parts]), " ".join(parts)
-        for p, ws in new.items():
-            if len(ws) == 1:
-                self.ids[p], self.tokens[p] = ids_of[ws[0]], tokens_of[ws[0]]
-            else:
-                self.ids[p], self.tokens[p] = " ".join([ids_of[w] for w in ws]), " ".join([tokens_of[w] for w in ws])
+        name, number = self.vocabulary.names, self.vocabulary.written
+        words = [w for w in wanted if w not in self.ids]
+        if self.lexicon:
+            place = self.lexicon.look_up([w.encode("utf-8", "surrogatepass") for w in words]).tolist()
+            ids, begins = self.lexicon.ids, self.lexicon.offsets
+            for w, p in zip(words, place):
+                if p >= 0:
+                    self._keep(w, [name[i] for i in ids[begins[p] : begins[p + 1]].tolist()], number)
+            words = [w for w, p in zip(words, place) if p < 0]
+        for w, parts in zip(words, self.merger.tokens(words)):
+            self._keep(w, parts, number)
+
+    def _keep(self, word: str, parts: list[str], number: dict[str, str]) -> None:
+        if len(parts) == 1:
+            self.ids[word], self.tokens[word] = number[parts[0]], parts[0]
+        else:
+            self.ids[word], self.tokens[word] = " ".join([number[t] for t in parts]), " ".join(parts)
 
 
 #: Rows that are held as Python strings at once.
@@ -345,12 +402,12 @@ def _encoder(vocabulary_json, lexicon_bytes, pattern: str, keep_ids: bool):
         vocabulary = Vocabulary(json.loads(vocabulary_json.value))
         give_back()  # what parsing left
         data = lexicon_bytes.value
-        encoder = _Encoder(vocabulary, Lexicon.view(data) if data else None, pattern)
+        encoder, find = _Encoder(vocabulary, Lexicon.view(data) if data else None), finder(pattern)
         cut, special = vocabulary.split_special.split, {t: (str(i), t) for t, i in vocabulary.special.items()}
         for batch in _slices(batches):
             n, ids_out, ids_sha, text_sha = [], [], [], []
-            parts = [[(p, None) if p in special else (None, pieces(p)) for p in cut(t) if p] if "<|" in t else [(None, pieces(t))] for t in _texts(batch, "text")]
-            encoder.prepare({w for doc in parts for _, ws in doc if ws for w in ws})
+            parts = [[(p, None) if p in special else (None, find(normal(p))) for p in cut(t) if p] if "<|" in t else [(None, find(normal(t)))] for t in _texts(batch, "text")]
+            encoder.prepare(set().union(*(ws for doc in parts for _, ws in doc if ws)))
             for doc in parts:
                 ids, tokens = [], []
                 for mark, ws in doc:

@@ -191,6 +191,24 @@ def test_encoder_takes_no_lexicon_that_others_left(tmp_path, monkeypatch):
     assert encoded(lexicon, ["waffle maple"]) == [[*v.merge("waffle"), *v.merge("maple")]]
 
 
+def test_words_outside_the_lexicon_are_merged_together(monkeypatch):
+    from random import Random
+
+    from tokenizers import Tokenizer
+
+    lib, r = Tokenizer.from_file(queries.tokenizer_path()), Random(7)
+    texts = [" ".join("".join(r.choices("abcdefghinorstuéñßЖ中𐐷0", k=r.randint(1, 15))) for _ in range(300)) for _ in range(4)]
+    texts += ["a\u2028b\u3000c\x1cd\x85e", "ΣΑΣ it's e\u0301 \U0001d400x1\ufacfy", "!" * 47, "x" * 48]
+    want = [lib.encode(t, add_special_tokens=False).ids for t in texts]
+
+    def one_by_one(self, word):
+        raise AssertionError(word)
+
+    whole = bpe.Vocabulary.tokens
+    monkeypatch.setattr(bpe.Vocabulary, "tokens", lambda self, w: whole(self, w) if len(w.encode()) > 47 else one_by_one(self, w))
+    assert encoded(b"", texts) == want
+
+
 def test_long_words_merge_alike():
     v = bpe.Vocabulary.load(queries.tokenizer_path())
     from tokenizers import Tokenizer
