@@ -50,7 +50,8 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return bpe.encode(docs, queries.tokenizer_path(), keep_ids=False)
+    with common.small_batches(spark):  # saved here, as batches are sized when a query is run
+        return Scratch(spark).save(bpe.encode(docs, queries.tokenizer_path(), keep_ids=False), "encoded")
 
 
 _left: list[str] = []  # folders of intermediate tables that stages of this process have left

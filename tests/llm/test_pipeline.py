@@ -4,10 +4,11 @@ import hashlib
 from collections import Counter
 
 import corpus_pipeline
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from dagstore.llm import mixing, outliers, queries, toxicity
+from dagstore.llm import bpe, mixing, outliers, queries, toxicity
 from dagstore.scratch import Scratch
 
 from .test_operators import brute_components, brute_counts
@@ -105,3 +106,20 @@ def test_empty_input(spark, sf, stages):
     for k, (_, stage) in enumerate(corpus_pipeline.STAGES):
         docs = scratch.save(stage(spark, docs, sf), f"empty{k}")
         assert not docs.head(1)
+
+
+def test_encoding_hands_few_rows_at_once_to_python(spark, monkeypatch):
+    def sizes(*_):
+        def run(batches):
+            for b in batches:
+                n = pa.array([b.num_rows] * b.num_rows, pa.int64())
+                yield pa.RecordBatch.from_arrays([b.column("doc_id"), n, n.cast(pa.string()), n.cast(pa.string())], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
+
+        return run
+
+    monkeypatch.setattr(bpe, "_encoder", sizes)
+    before = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    docs = spark.range(3000).select(F.col("id").alias("doc_id"), F.lit("one text").alias("text")).coalesce(1)
+    got = corpus_pipeline.encode(spark, docs, "").collect()
+    assert len(got) == 3000 and max(r.n_tokens for r in got) <= 1000
+    assert spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch") == before
